@@ -10,12 +10,32 @@ from pyspark.sql import functions as F
 from nicherank.llm.common import table
 
 
+def op2_html_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nicherank.llm.html_extract import extract_main_text
+
+    return extract_main_text(table(spark, sf_dir, "pages"))
+
+
+def op3_inverted_multi_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nicherank.llm.multi_index import IndexSettings, MultiIndex
+
+    vectors = table(spark, sf_dir, "embeddings")
+    # the vectors have no clusters (recall 0.6 with a tenth of them): half of the entries are reranked
+    return MultiIndex(vectors, IndexSettings(share=500)).search(vectors.where(F.col("vec_id") % 100 == 0))
+
+
 def op4_bpe_backtracking(spark: SparkSession, sf_dir: str) -> DataFrame:
     from nicherank.llm.bpe import encode_documents
 
     return encode_documents(table(spark, sf_dir, "documents"))
 
 
+def op6_quality_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nicherank.llm.quality_cnn import score_quality
+
+    return score_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op7_packing_differencing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from nicherank.llm.packing import pack_documents
 
@@ -45,7 +65,7 @@ def op10_repetition_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_bpe_backtracking, op7_packing_differencing, op8_url_filters, op9_chat_formatting, op10_repetition_quality)}
+    return {f.__name__: f for f in (op2_html_crf, op3_inverted_multi_index, op4_bpe_backtracking, op6_quality_cnn, op7_packing_differencing, op8_url_filters, op9_chat_formatting, op10_repetition_quality)}
 
 
 def oracle_sql() -> dict[str, str]:
