@@ -30,6 +30,12 @@ def op4_bpe_backtracking(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"))
 
 
+def op5_superminhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nicherank.llm.near_dedup import group_near_duplicates
+
+    return group_near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op6_quality_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
     from nicherank.llm.quality_cnn import score_quality
 
@@ -65,7 +71,7 @@ def op10_repetition_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_html_crf, op3_inverted_multi_index, op4_bpe_backtracking, op6_quality_cnn, op7_packing_differencing, op8_url_filters, op9_chat_formatting, op10_repetition_quality)}
+    return {f.__name__: f for f in (op2_html_crf, op3_inverted_multi_index, op4_bpe_backtracking, op5_superminhash_dedup, op6_quality_cnn, op7_packing_differencing, op8_url_filters, op9_chat_formatting, op10_repetition_quality)}
 
 
 def oracle_sql() -> dict[str, str]:
