@@ -172,12 +172,16 @@ def training_sample(docs: DataFrame, labels: DataFrame, settings: CnnSettings, k
         rows = rows.where(F.pmod(F.crc32(F.col("key").cast("string")), F.lit(3)) != fold)
     rows = rows.groupBy("key").agg(F.max("label").alias("label"))
     counts = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
-    order = F.xxhash64("key")
-    chosen = [rows.where(F.col("label") == y).orderBy(order, "key").limit(settings.sample) for y in (0, 1)]
-    ids = F.broadcast(chosen[0].unionAll(chosen[1]))  # at most twice the sample
-    got = keyed_text(docs, key, text).join(ids, "key").groupBy("key").agg(F.min("label").alias("label"), F.min("text").alias("text")).orderBy("key").collect()
-    taken = {y: max(1, sum(r["label"] == y for r in got)) for y in (0, 1)}
-    return [r["text"].encode() for r in got], [r["label"] for r in got], [counts[r["label"]] / taken[r["label"]] for r in got]
+    chosen: dict[int, int] = {}
+    for y in (0, 1):  # at most twice the sample of ids and texts reach the driver
+        chosen |= {r["key"]: y for r in rows.where(F.col("label") == y).orderBy(F.xxhash64("key"), "key").limit(settings.sample).select("key").collect()}
+    if not chosen:
+        return [], [], []
+    got = keyed_text(docs, key, text).where(F.col("key").isin(list(chosen))).collect()
+    first = {r["key"]: r["text"] for r in sorted(got, key=lambda r: (r["key"], r["text"]), reverse=True)}
+    taken = [(k, t, chosen[k]) for k, t in sorted(first.items())]
+    share = {y: max(1, sum(r[2] == y for r in taken)) for y in (0, 1)}
+    return [t.encode() for _, t, _ in taken], [y for _, _, y in taken], [counts[y] / share[y] for _, _, y in taken]
 
 
 def score_quality(docs: DataFrame, labels: DataFrame, settings: CnnSettings | None = None, key: str = "doc_id", text: str = "text", label: str = "quality", fold: int | None = 1) -> DataFrame:
