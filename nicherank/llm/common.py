@@ -9,6 +9,7 @@ longer text makes a slice of its own).
 from __future__ import annotations
 
 import tempfile
+import uuid
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -25,16 +26,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def checkpoint(df: DataFrame) -> DataFrame:
-    """Cut the lineage with a reliable checkpoint in the shared folder.
-
-    The folder is the session's ``spark.checkpoint.dir``; only where no folder
-    is configured (tests, notebooks) a temporary one is set.
-    """
-    sc = df.sparkSession.sparkContext
+def checkpoint_dir(spark: SparkSession) -> None:
+    """Use the session's ``spark.checkpoint.dir``; only where no folder is
+    configured (tests, notebooks) set a temporary one."""
+    sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         configured = sc.getConf().get("spark.checkpoint.dir")
         sc.setCheckpointDir(configured or tempfile.mkdtemp(prefix="nicherank-checkpoint-"))
+
+
+def checkpoint(df: DataFrame) -> DataFrame:
+    """Cut the lineage with a reliable checkpoint in the shared folder."""
+    checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
@@ -83,3 +86,23 @@ def splitmix64(x: np.ndarray) -> np.ndarray:
     x *= np.uint64(0x94D049BB133111EB)
     x ^= x >> np.uint64(31)
     return x
+
+
+class Written:
+    """Parquet copies of intermediate tables in the shared checkpoint folder:
+    they cut lineage, survive lost executors, and can be dropped when they have
+    served."""
+
+    def __init__(self, spark: SparkSession):
+        sc = spark.sparkContext
+        checkpoint_dir(spark)
+        self.spark = spark
+        self.root = f"{sc._jsc.sc().getCheckpointDir().get()}/tables-{uuid.uuid4().hex}"
+
+    def table(self, name: str, df: DataFrame) -> DataFrame:
+        df.write.parquet(f"{self.root}/{name}", compression="snappy")
+        return self.spark.read.parquet(f"{self.root}/{name}")
+
+    def drop(self, name: str) -> None:
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
+        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

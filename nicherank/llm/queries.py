@@ -10,6 +10,12 @@ from pyspark.sql import functions as F
 from nicherank.llm.common import table
 
 
+def op1_bwt_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nicherank.llm.suffix_dedup import repeat_digests
+
+    return repeat_digests(table(spark, sf_dir, "documents"))
+
+
 def op2_html_crf(spark: SparkSession, sf_dir: str) -> DataFrame:
     from nicherank.llm.html_extract import extract_main_text
 
@@ -71,7 +77,7 @@ def op10_repetition_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_html_crf, op3_inverted_multi_index, op4_bpe_backtracking, op5_superminhash_dedup, op6_quality_cnn, op7_packing_differencing, op8_url_filters, op9_chat_formatting, op10_repetition_quality)}
+    return {f.__name__: f for f in (op1_bwt_suffix_dedup, op2_html_crf, op3_inverted_multi_index, op4_bpe_backtracking, op5_superminhash_dedup, op6_quality_cnn, op7_packing_differencing, op8_url_filters, op9_chat_formatting, op10_repetition_quality)}
 
 
 def oracle_sql() -> dict[str, str]:
