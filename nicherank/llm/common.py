@@ -10,7 +10,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -106,3 +106,16 @@ class Written:
     def drop(self, name: str) -> None:
         path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
         path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def keep_rows(df: DataFrame, text: str, judge: Callable[[list[bytes]], list[bool]]) -> DataFrame:
+    """The rows of ``df``, with all columns, whose text ``judge`` keeps (one map
+    stage; a null text is judged as empty)."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches, "__text"):
+            kept = part.filter(pa.array(judge(byte_texts(part.column("__text"))), pa.bool_()))
+            if kept.num_rows:
+                yield kept.select(kept.schema.names[:-1])
+
+    return df.withColumn("__text", F.coalesce(F.col(text), F.lit(""))).mapInArrow(run, df.schema)

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nicherank.llm.common import byte_texts, keyed_text, record, slices
+from nicherank.llm.common import byte_texts, keep_rows, keyed_text, record, slices
 
 
 @dataclass(frozen=True)
@@ -197,3 +197,10 @@ def score_quality(docs: DataFrame, labels: DataFrame, settings: CnnSettings | No
     scored = keyed_text(docs, key, text).mapInArrow(run, "key long, score double")
     held = F.coalesce(F.pmod(F.crc32(F.col("key").cast("string")), F.lit(3)) == (fold if fold is not None else -1), F.lit(False))
     return scored.select(F.col("key").alias(key), held.alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def keep_by_classifier(docs: DataFrame, labels: DataFrame, settings: CnnSettings | None = None, key: str = "doc_id", text: str = "text", label: str = "quality", fold: int | None = 1) -> DataFrame:
+    """The rows of ``docs`` predicted to be good, with all columns."""
+    settings = settings or CnnSettings()
+    model = train(*training_sample(docs, labels, settings, key, text, label, fold), settings)
+    return keep_rows(docs, text, lambda texts: [model.score(t) >= 0.5 for t in texts])

@@ -21,7 +21,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from nicherank.llm.common import byte_texts, keyed_text, record, slices
+from nicherank.llm.common import byte_texts, keep_rows, keyed_text, record, slices
 
 WHITE = b"\t\n\v\f\r "
 SYMBOLS = b"#*$%&|<>"
@@ -113,37 +113,53 @@ def measure(data: bytes, numbers: np.ndarray, chars: np.ndarray, lengths: Iterab
     return [n_words, word_chars, int(tally[_MARKS].sum()), n_dup_lines, repeat], [*spans, line_chars]
 
 
+class RepetitionJudge:
+    """Measures texts; keeps one word numbering for each worker task."""
+
+    def __init__(self, limits: RepetitionLimits | None = None):
+        self.limits = limits or RepetitionLimits()
+        self.shares = sorted(self.limits.ngram_shares)
+        self.lengths = [n for n, _ in self.shares]
+        self.most = [*(m for _, m in self.shares), self.limits.line_share]
+        self.numbers = _Numbers()
+
+    def __call__(self, texts: list[bytes]) -> Iterator[tuple[list[int], list[int], bool, bool]]:
+        """Counts, coverage in thousandths, base failure and verdict of each."""
+        if len(self.numbers) > 1_000_000:
+            self.numbers = _Numbers()
+        ids = [np.fromiter(map(self.numbers.__getitem__, words), np.int64, len(words)) for words in (t.split() for t in texts)]
+        chars = np.array(self.numbers.chars, np.int64)
+        for data, own in zip(texts, ids):
+            exact, spans = measure(data, own, chars[own], self.lengths)
+            n_words, total = exact[0], max(1, exact[1])
+            failed = n_words < self.limits.min_words or 100 * exact[4] > self.limits.max_repeat_words * n_words
+            over = any(100 * s > most * total for s, most in zip(spans, self.most))
+            yield exact, [1000 * s // total for s in spans], failed, not failed and not over
+
+
 def repetition_quality(df: DataFrame, key: str = "doc_id", text: str = "text", limits: RepetitionLimits | None = None) -> DataFrame:
     """Counts, coverage in thousandths and verdict of each row (one map stage,
     no shuffle)."""
-    limits = limits or RepetitionLimits()
-    shares = sorted(limits.ngram_shares)
-    lengths = [n for n, _ in shares]
     counts = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-    covers = [f"covered_{n}_gram" for n in lengths] + ["covered_lines"]
+    covers = [f"covered_{n}_gram" for n in RepetitionJudge(limits).lengths] + ["covered_lines"]
     schema = pa.schema([pa.field(key, pa.int64()), *(pa.field(c, pa.int64()) for c in counts), pa.field("base_failed", pa.bool_()), pa.field("kept", pa.bool_()), *(pa.field(c, pa.int64()) for c in covers)])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        numbers = _Numbers()
+        judge = RepetitionJudge(limits)
         for part in slices(batches, "text"):
-            if len(numbers) > 1_000_000:
-                numbers = _Numbers()
-            texts = byte_texts(part.column("text"))
-            ids = [np.fromiter(map(numbers.__getitem__, words), np.int64, len(words)) for words in (t.split() for t in texts)]
-            chars = np.array(numbers.chars, np.int64)
             rows: dict[str, list] = {f.name: [] for f in schema}
-            for data, own in zip(texts, ids):
-                exact, spans = measure(data, own, chars[own], lengths)
-                n_words, total = exact[0], max(1, exact[1])
-                failed = n_words < limits.min_words or 100 * exact[4] > limits.max_repeat_words * n_words
-                over = any(100 * s > most * total for s, most in zip(spans, [*(m for _, m in shares), limits.line_share]))
-                for name, value in zip(counts, exact):
+            for exact, spans, failed, kept in judge(byte_texts(part.column("text"))):
+                for name, value in zip([*counts, *covers], [*exact, *spans]):
                     rows[name].append(value)
-                for name, value in zip(covers, spans):
-                    rows[name].append(1000 * value // total)
                 rows["base_failed"].append(failed)
-                rows["kept"].append(not failed and not over)
+                rows["kept"].append(kept)
             rows[key] = part.column("key").to_pylist()
             yield record(schema, **rows)
 
     return keyed_text(df, key, text).mapInArrow(run, ", ".join(f"`{f.name}` {'boolean' if pa.types.is_boolean(f.type) else 'long'}" for f in schema))
+
+
+def keep_by_rules(df: DataFrame, text: str = "text", limits: RepetitionLimits | None = None) -> DataFrame:
+    """The rows of ``df`` that the rules keep, with all columns."""
+    judge = RepetitionJudge(limits)
+    return keep_rows(df, text, lambda texts: [kept for *_, kept in judge(texts)])
