@@ -9,19 +9,19 @@ and the estimate has less variance than with independent hashes. Signatures are
 cut into bands; classes that share a band are candidates.
 
 Candidates are not all paired: in each bucket the members are first held
-against the smallest one. Verified links are contracted by union-find, and only
-members of one bucket that are still in different components, and whose sizes
-allow the similarity, are paired and verified after that. Every pair of one
-bucket is therefore either verified, or refuted, or already in one component.
-Verification computes exact intersections of full sets.
+against the smallest one, by exact intersections of full sets, and verified
+links are contracted by union-find. Only members of one bucket that are still in
+different components are compared after that, again on full sets: such members
+are gathered in families, a family is cut into chunks of bounded size, and each
+pair of chunks is one task that returns only the links that connect. Every pair
+of one bucket is therefore either verified, or refuted, or already connected.
 
 With 24 bands of 3 slots two documents at similarity 0.75 share no band with
 probability (1 - 0.75^3)^24 < 2e-6, and less above it.
 
 Defined cases: a null or empty text, or one without words, has size 0 and is
 its own component; a text of fewer than five words has one shingle, its whole
-sequence; repeated rows of one id are one node (of their first text by hash)
-and each gets an output row; a null id is linked with nothing, has a null
+sequence; rows that repeat an id are one node and each gets an output row; a null id is linked with nothing, has a null
 component and is kept; an empty table gives an empty result.
 """
 
@@ -90,7 +90,7 @@ def superminhash(sets: list[np.ndarray], slots: int = SLOTS) -> np.ndarray:
     out = np.full(len(sets) * slots, np.inf)
     drawn: list[np.ndarray] = []
     for j in range(slots):
-        h = splitmix64(e + np.uint64(2 * j + 1) * BASE)
+        h = splitmix64(e ^ splitmix64(np.array([2 * j + 1]))[0])
         rank = (h >> np.uint64(11)).astype(np.float64) * 2.0**-53 + j
         h = splitmix64(h)
         at = j + ((h >> np.uint64(32)) * np.uint64(slots - j) >> np.uint64(32)).astype(np.int64)
@@ -164,6 +164,73 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return both.select("a", "b", "text_a", "text_b").mapInArrow(verify, "a long, b long")
 
 
+#: Documents of one family that one task compares with as many others.
+CHUNK = 2048
+FAMILY = "family long, rep long, comp long, bands array<long>, shingles array<long>"
+
+
+def with_sets(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    schema = pa.schema([("family", pa.int64()), ("rep", pa.int64()), ("comp", pa.int64()), ("bands", pa.list_(pa.int64())), ("shingles", pa.list_(pa.int64()))])
+    for part in slices(batches, "text", 1 << 20):
+        sets = [shingle_set(t) for t in byte_texts(part.column("text"))]
+        bands = band_hashes(superminhash(sets))
+        yield record(schema, family=part.column("family"), rep=part.column("rep"), comp=part.column("comp"), bands=list(bands), shingles=[s.view(np.int64) for s in sets])
+
+
+def link_family(rows: pa.Table) -> pa.Table:
+    """Verified links that connect components within one block of a family.
+
+    Rows of the lower chunk are held against those of the higher one (or the
+    rows after them in the same chunk) that share a band and are in another
+    component by now; intersections are counted for all of them at once.
+    """
+    lo, hi = rows.column("lo")[0].as_py(), rows.column("hi")[0].as_py()
+    chunk = rows.column("chunk").to_numpy()
+    order = np.lexsort((rows.column("rep").to_numpy(), chunk))
+    rows = rows.take(pa.array(order)).combine_chunks()
+    chunk, rep, comp = chunk[order], rows.column("rep").to_numpy(), rows.column("comp").to_numpy().copy()
+    n = len(rep)
+    bands = rows.column("bands").combine_chunks().flatten().to_numpy().reshape(n, -1)
+    shingles = rows.column("shingles").combine_chunks()
+    sizes = np.diff(shingles.offsets.to_numpy()).astype(np.int64)
+    ends = np.cumsum(sizes)
+    _, word = np.unique(shingles.flatten().to_numpy(), return_inverse=True)
+    mark = np.zeros(word.max(initial=0) + 1, bool)
+    split = int((chunk == lo).sum())
+    found: list[tuple[int, int]] = []
+    for x in range(split if lo != hi else n):
+        first = x + 1 if lo == hi else split
+        y = first + np.flatnonzero((comp[first:] != comp[x]) & (100 * np.minimum(sizes[first:], sizes[x]) >= PERCENT * np.maximum(sizes[first:], sizes[x])))
+        y = y[(bands[y] == bands[x]).any(1)]
+        if not len(y):
+            continue
+        own = word[ends[x] - sizes[x] : ends[x]]
+        mark[own] = True
+        hits = mark[np.concatenate([word[ends[k] - sizes[k] : ends[k]] for k in y])]
+        mark[own] = False
+        both = np.add.reduceat(hits, np.cumsum(sizes[y]) - sizes[y], dtype=np.int64)
+        for k in y[100 * both >= PERCENT * (sizes[x] + sizes[y] - both)]:
+            if comp[k] != comp[x]:
+                found.append((int(rep[x]), int(rep[k])))
+                comp[comp == comp[k]] = comp[x]
+    return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
+
+
+def settle(open_: DataFrame, texts: DataFrame) -> DataFrame:
+    """Links between members of one bucket that the stars left in different
+    components. Members that are connected through such buckets form a family;
+    a family is compared in blocks of two chunks of bounded size, each document
+    with its full set."""
+    family = connected_components(open_.select(F.col("first").alias("a"), F.col("rep").alias("b")))
+    docs = open_.select("rep", "comp").distinct().join(family.withColumnRenamed("node", "rep"), "rep", "left").select("rep", "comp", F.coalesce("root", "rep").alias("family"))
+    chunks = docs.groupBy("family").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
+    sets = docs.join(texts.withColumnRenamed("key", "rep"), "rep").select("family", "rep", "comp", "text").mapInArrow(with_sets, FAMILY)
+    dealt = sets.join(chunks, "family").withColumn("chunk", F.pmod(F.xxhash64("rep"), F.col("chunks").cast("long")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+    blocks = dealt.select("family", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), "chunk", "rep", "comp", "bands", "shingles")
+    return blocks.groupBy("family", "lo", "hi").applyInArrow(link_family, "a long, b long")
+
+
 def group_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``(key, n_shingles, component_id, kept)`` for every row."""
     rows = keyed_text(df, key, text)
@@ -186,18 +253,11 @@ def group_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text"
     links = checkpoint(verified(pairs, texts))
     roots = connected_components(links)
 
-    placed = shared.join(roots.withColumnRenamed("node", "rep"), "rep", "left").withColumn("comp", F.coalesce("root", "rep")).select("bucket", "pivot", "rep", "n", "comp")
-    mixed = placed.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where(F.col("lo") != F.col("hi"))
-    open_ = checkpoint(placed.where(F.col("rep") != F.col("pivot")).select("*", tag).join(mixed.select("bucket", tag), ["bucket", "tag"]).drop("tag", "pivot"))
-    other = open_.select("bucket", F.col("rep").alias("b"), F.col("n").alias("b_n"), F.col("comp").alias("b_comp"))
-    rest = (
-        open_.withColumnRenamed("rep", "a").join(other, "bucket")
-        .where((F.col("a") < F.col("b")) & (F.col("comp") != F.col("b_comp")) & fit(F.col("n"), F.col("b_n")))
-        .select("a", "b").distinct().join(links, ["a", "b"], "left_anti")
-    )
-    more = checkpoint(verified(rest, texts))
-    if more.limit(1).count():
-        roots = connected_components(links.unionByName(more))
+    placed = shared.where(F.col("rep") != F.col("pivot")).join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", F.coalesce("root", "rep").alias("comp"))
+    mixed = placed.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("rep").alias("first")).where(F.col("lo") != F.col("hi"))
+    open_ = checkpoint(placed.select("*", tag).join(mixed.select("bucket", "first", tag), ["bucket", "tag"]).select("rep", "comp", "first"))
+    if open_.limit(1).count():
+        roots = connected_components(links.unionByName(settle(open_, texts)))
 
     placed_class = classes.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("h1", "h2", F.col("n").alias("n"), F.coalesce("root", "rep").alias("component"))
     digest = (F.col("h1").bitwiseXOR(F.col("h2"))).alias("tag")
