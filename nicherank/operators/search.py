@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nicherank.functions.measures import Appeal, appeal_column
-from nicherank.operators.aggregate import base_cuboid, beats, counted, live_dims, rank_cells, relevant, sized, strengths
+from nicherank.operators.aggregate import base_cuboid, beats, counted, live_dims, rank_cells, relevant, sized, strength_of, strengths
+from nicherank.operators.encode import codes_of
 from nicherank.operators.lattice import footprint, gid, gid_column, in_subtree, level_column, wave_order
 from nicherank.plans.counters import Counters
 from nicherank.schema import CubeSpec, normalize
@@ -67,10 +68,39 @@ def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], c
     rows = normalize(df, spec)
     fp = footprint(rows, spec, targets).persist()
     n = fp.count()
-    cells = fp.select("mask", *spec.names).distinct() if len(targets) > 1 else fp.select("mask", *spec.names)
-    base = _base(rows, spec, compact)
-    m = strengths(relevant(base, spec, cells, n, live=live_dims(cells, spec)), spec)
-    return rank_cells(m, spec, fp, n)
+    codes = codes_of(fp, spec)
+    if codes is None:  # too many values for one key: join on the values themselves
+        cells = fp.select("mask", *spec.names).distinct() if len(targets) > 1 else fp.select("mask", *spec.names)
+        m = strengths(relevant(_base(rows, spec, compact), spec, cells, n, live=live_dims(cells, spec)), spec)
+        return rank_cells(m, spec, fp, n)
+    own = codes.encode_cells(fp).persist()
+    rows = merged(codes.encode(counted(rows)), spec, compact)
+    m = key_strengths(codes.expand(rows), spec, own.select("key").distinct() if len(targets) > 1 else own.select("key"), n)
+    ahead = beats(spec.relation, F.col("m"), F.col("tm")) & (F.col("obj") != F.col("target"))
+    right = sized(own.select(F.col("key").alias("k"), "target", "tm"), n)
+    ranked = m.join(right, F.col("key") == F.col("k")).groupBy("key", "target").agg(
+        (F.sum(F.when(ahead, 1).otherwise(0)) + 1).cast("long").alias("rnk"), F.count("*").alias("obj_count"), F.sum("c").alias("tuple_count")
+    )
+    return ranked.join(sized(own.select("key", "target", "mask", *spec.names, "tm"), n), ["key", "target"]).select("target", "mask", *spec.names, "tm", "rnk", "obj_count", "tuple_count")
+
+
+def merged(encoded: DataFrame, spec: CubeSpec, compact: bool | None = None) -> DataFrame:
+    """Rows with one code and object merged, if that shrinks them by half or more
+    (as a sample tells when not said)."""
+    if compact is None:
+        some = encoded.select("packed", "obj").limit(20_000)
+        n, groups = some.count(), some.distinct().count()
+        compact = 2 * groups <= n
+    if not compact:
+        return encoded
+    s = F.min("s") if spec.agg == "min" else F.max("s") if spec.agg in ("max", "const") else F.sum("s")
+    return encoded.groupBy("packed", "obj").agg(s.alias("s"), F.sum("c").alias("c"))
+
+
+def key_strengths(expanded: DataFrame, spec: CubeSpec, keys: DataFrame, n: int) -> DataFrame:
+    """``key, obj, m, c`` of the wanted cells; the semi-join stands before the shuffle."""
+    rows = expanded.join(sized(keys, n), "key", "left_semi")
+    return rows.groupBy("key", "obj").agg(strength_of(spec).alias("m"), F.sum("c").alias("c"))
 
 
 def scan_all(df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal, weights: DataFrame | None = None, compact: bool | None = None) -> DataFrame:
@@ -153,22 +183,13 @@ class Cell:
     #: The row count is only an upper bound; rank and counts come from untouched rows.
     guessed: bool = False
     sure: bool = False
+    key: int = 0
 
     def tail(self, d: int) -> tuple:
         """Ties after appeal and rank: more rows, grouping id, values."""
         return (-self.tuples, gid(self.mask, d), tuple((0, "") if v is None else (1, v) for v in self.dims))
 
 
-def _frame(spark, spec: CubeSpec, cells: Sequence[Cell], tm_type: T.DataType, parents: dict | None = None) -> DataFrame:
-    fields = [T.StructField("mask", T.IntegerType()), *[T.StructField(c, T.StringType()) for c in spec.names], T.StructField("tm", tm_type)]
-    rows = [[c.mask, *c.dims, c.tm] for c in cells]
-    if parents is not None:
-        fields += [T.StructField(f"p{i}", tm_type) for i in range(spec.d)]
-        for row, c in zip(rows, cells):
-            row += [(p.tm if c.mask >> i & 1 and (p := parents.get((c.mask ^ 1 << i, c.dims[:i] + (None,) + c.dims[i + 1 :]))) else None) for i in range(spec.d)]
-    return spark.createDataFrame([tuple(x) for x in rows], T.StructType(fields))
-
-
 class Search:
     """One pruned search; ``run`` returns the top cells and fills ``counters``.
 
@@ -233,14 +254,19 @@ class Search:
             self.counters.notes.append(f"{size} cells are more than the driver keeps: searched exhaustively")
             return scan_all(self.df, spec, self.target, self.r, self.appeal)
         apex = self.index.where("mask = 0").select("tuple_count").head() if self.weight == "index" else None
+        self.codes = codes_of(fp, spec)
+        if self.codes is None:
+            self.counters.notes.append("the target has too many values for one key: searched exhaustively")
+            return scan_all(self.df, spec, self.target, self.r, self.appeal)
         self.n = apex[0] if apex else self.rows.count()
-        self.counters.jobs += 2
+        self.counters.jobs += 3
         self.table: dict[tuple, Cell] = {}
+        self.by_key: dict[int, Cell] = {}
         if self.weight != "index":
-            self.prepare(fp)
-            self.weigh(fp, size)
+            self.prepare()
+            self.weigh(fp)
         if self.index is not None:
-            self.seed(fp, size)
+            self.seed(fp)
             if self.weight == "index":
                 if not self.alive():
                     self.counters.notes.append("answered from the index alone")
@@ -248,7 +274,7 @@ class Search:
                     fp.unpersist()
                     self.counters.seconds = time.perf_counter() - began
                     return out
-                self.prepare(fp)
+                self.prepare()
                 self.settle_weights()
         exact_objects = "objects" not in self.appeal.reads
         if self.objects_on and exact_objects:
@@ -263,54 +289,72 @@ class Search:
         self.counters.seconds = time.perf_counter() - began
         return out
 
-    def prepare(self, fp: DataFrame) -> None:
-        """Open the fact rows: the base cuboid, and which values can matter."""
-        self.base = _base(self.rows, self.spec, None).persist()
-        self.live = live_dims(fp.select("mask", *self.spec.names), self.spec)
+    def prepare(self) -> None:
+        """Open the fact rows, coded and kept in memory (spilling to disk)."""
+        self.base = merged(self.codes.encode(counted(self.rows)), self.spec).persist()
+
+    def frame(self, cells: Sequence[Cell], parents: bool = False) -> DataFrame:
+        """Keys and target strengths of some cells, and of each one's parents."""
+        d = self.spec.d
+        fields = [T.StructField("key", T.LongType()), T.StructField("tm", self.tm_type)]
+        rows = [[c.key, c.tm] for c in cells]
+        if parents:
+            fields += [T.StructField(f"p{i}", self.tm_type) for i in range(d)]
+            for row, c in zip(rows, cells):
+                row += [p.tm if (p := self.parent(c, i)) is not None else None for i in range(d)]
+        return sized(self.spark.createDataFrame([tuple(x) for x in rows], T.StructType(fields)), len(cells))
+
+    def parent(self, c: Cell, i: int) -> Cell | None:
+        if not c.mask >> i & 1:
+            return None
+        return self.table.get((c.mask ^ 1 << i, c.dims[:i] + (None,) + c.dims[i + 1 :]))
 
-    def settle_weights(self) -> None:
-        """Row counts of the open cells that the index does not hold."""
-        spec = self.spec
-        cells = [c for c in self.alive() if c.guessed]
-        if not cells:
-            return
-        frame = _frame(self.spark, spec, cells, self.tm_type).drop("tm")
-        counts = relevant(self.base, spec, frame, len(cells), sorted({c.mask for c in cells}), self.live).groupBy("mask", *spec.names).agg(F.sum("c").alias("tuples"))
+    def expanded(self, cells: Sequence[Cell], rows: DataFrame | None = None) -> DataFrame:
+        wanted = sorted({c.mask for c in cells})
+        return self.codes.expand(self.base if rows is None else rows, wanted)
+
+    def count_rows(self, cells: Sequence[Cell]) -> None:
+        """Exact row counts of some cells, without any object key."""
+        keys = self.frame(cells).select("key")
+        counts = self.expanded(cells).join(keys, "key", "left_semi").groupBy("key").agg(F.sum("c").alias("tuples"))
         for row in counts.collect():
-            c = self.table[row["mask"], tuple(row[x] for x in spec.names)]
+            c = self.by_key[row["key"]]
             c.tuples, c.guessed = row["tuples"], False
         self.counters.jobs += 1
 
-    def weigh(self, fp: DataFrame, size: int) -> None:
-        """Row counts of all footprint cells, without any object key."""
+    def settle_weights(self) -> None:
+        """Row counts of the open cells that the index does not hold."""
+        cells = [c for c in self.alive() if c.guessed]
+        if cells:
+            self.count_rows(cells)
+
+    def weigh(self, fp: DataFrame) -> None:
+        """Row counts of all footprint cells."""
         spec = self.spec
-        if self.weight == "estimate":
-            share = {}
-            for i, c in enumerate(spec.names):
-                own = [x[c] for x in fp.where(F.col("mask") == 1 << i).select(c).collect()]
-                for v, k in self.rows.groupBy(c).count().collect():
-                    if v in own:
-                        share[i, v] = k / self.n
-            self.counters.notes.append("weights estimated as if dimensions were independent")
-            for row in fp.collect():
-                x = float(self.n)
-                for i, c in enumerate(spec.names):
-                    if row["mask"] >> i & 1:
-                        x *= share[i, row[c]]
-                self._keep(row, max(row["tt"], round(x)))
+        rows = fp.collect()
+        if self.weight != "estimate":
+            for row in rows:
+                self._keep(row, 0)
+            self.count_rows(list(self.table.values()))
             return
-        cells = relevant(self.base, spec, fp.select("mask", *spec.names), size, live=self.live)
-        counts = cells.groupBy("mask", *spec.names).agg(F.sum("c").alias("tuples"))
-        both = fp.join(counts.withColumnsRenamed({c: f"x{c}" for c in ("mask", *spec.names)}), (F.col("mask") == F.col("xmask")) & _all([F.col(c).eqNullSafe(F.col(f"x{c}")) for c in spec.names]))
-        for row in both.collect():
-            self._keep(row, row["tuples"])
-        self.counters.jobs += 1
+        share = {}
+        for i, c in enumerate(spec.names):
+            for v, k in self.rows.groupBy(c).count().where(F.coalesce(F.col(c).isin([x for x in self.codes.values[i] if x is not None]), F.lit(True))).collect():
+                share[i, v] = k / self.n
+        self.counters.notes.append("weights estimated as if dimensions were independent")
+        for row in rows:
+            x = float(self.n)
+            for i, c in enumerate(spec.names):
+                if row["mask"] >> i & 1:
+                    x *= share[i, row[c]]
+            self._keep(row, max(row["tt"], round(x)))
 
     def _keep(self, row, tuples: int) -> None:
         dims = tuple(row[c] for c in self.spec.names)
-        self.table[row["mask"], dims] = Cell(row["mask"], dims, row["tm"], tuples)
+        c = self.table[row["mask"], dims] = Cell(row["mask"], dims, row["tm"], tuples, key=self.codes.key(row["mask"], dims))
+        self.by_key[c.key] = c
 
-    def seed(self, fp: DataFrame, size: int) -> None:
+    def seed(self, fp: DataFrame) -> None:
         """Bounds from the score index; exact cells are results at once."""
         from nicherank.operators.index import index_bounds
 
@@ -351,48 +395,45 @@ class Search:
         low = self.lowest(open_)
         if low is None:
             return
-        total = self.base.groupBy("obj").agg(strengths_base(self.spec).alias("m")).persist()
+        total = self.base.groupBy("obj").agg(strength_of(self.spec).alias("m")).persist()
         keep = total.where(beats(self.spec.relation, F.col("m"), F.lit(low)) | (F.col("obj") == F.lit(self.target)))
         every, kept = total.count(), keep.count()
         self.counters.jobs += 2
         self.counters.objects_dropped += every - kept
         if kept < every:
-            smaller = self.base.join(sized(keep.select("obj"), kept), "obj", "left_semi").select(*spec_cols(self.spec)).persist()
+            smaller = self.base.join(sized(keep.select("obj"), kept), "obj", "left_semi").select("packed", "obj", "s", "c").persist()
             smaller.count()
             self.base.unpersist()
             self.base = smaller
         total.unpersist()
 
-    def aggregate(self, cells: list[Cell]) -> None:
+    def aggregate(self, cells: list[Cell], rows: DataFrame | None = None) -> None:
         """One wave: ranks of the cells, and for their parents the number of
         objects that are already ahead within one child."""
         if not cells:
             return
-        spec = self.spec
+        spec, wide = self.spec, self.bound in ("union", "partial_sum") and self.cells_on
         self.counters.jobs += 1
-        parents = self.table if self.cells_on else None
-        frame = _frame(self.spark, spec, cells, self.tm_type, parents)
-        extra = ["tm"] + ([f"p{i}" for i in range(spec.d)] if parents is not None else [])
-        rows = relevant(self.base, spec, frame, len(cells), sorted({c.mask for c in cells}), self.live)
-        m = strengths(rows, spec, extra)
+        frame = self.frame(cells, self.cells_on)
+        m = key_strengths(self.expanded(cells, rows), spec, frame.select("key"), len(cells))
+        m = m.join(frame, "key")
+        if wide:
+            m = m.persist()
         other = F.col("obj") != F.lit(self.target)
         ahead = lambda col: F.sum(F.when(other & beats(spec.relation, F.col("m"), F.col(col)), 1).otherwise(0))
-        if self.bound in ("union", "partial_sum") and parents is not None:
-            m = m.persist()
-        got = m.groupBy("mask", *spec.names).agg(ahead("tm").alias("ahead"), F.count("*").alias("objects"), F.sum("c").alias("rows"), *[ahead(p).alias(p) for p in extra[1:]])
+        above = [f"p{i}" for i in range(spec.d)] if self.cells_on else []
+        got = m.groupBy("key").agg(ahead("tm").alias("ahead"), F.count("*").alias("objects"), F.sum("c").alias("rows"), *[ahead(p).alias(p) for p in above])
         for row in got.collect():
-            dims = tuple(row[c] for c in spec.names)
-            c = self.table[row["mask"], dims]
+            c = self.by_key[row["key"]]
             self.counters.cells_aggregated += 1
             self.counters.objects_aggregated += row["objects"]
             self.counters.tuples_scanned += row["rows"]
             self.add(c, row["ahead"] + 1, row["objects"], not self.counters.objects_dropped)
-            for i in range(spec.d) if parents is not None else ():
-                if c.mask >> i & 1:
-                    p = self.table.get((c.mask ^ 1 << i, dims[:i] + (None,) + dims[i + 1 :]))
-                    if p is not None and p.state == "alive":
-                        p.rank_lo = max(p.rank_lo, row[f"p{i}"] + 1)
-        if self.bound in ("union", "partial_sum") and parents is not None:
+            for i, p in enumerate(above):
+                up = self.parent(c, i)
+                if up is not None and up.state == "alive":
+                    up.rank_lo = max(up.rank_lo, row[p] + 1)
+        if wide:
             self.widen(m)
             m.unpersist()
 
@@ -401,43 +442,35 @@ class Search:
         distinct objects ahead in some child, or ahead by the sum over the
         children of one dimension (each object counted once)."""
         spec = self.spec
-        parts = []
-        for i, c in enumerate(spec.names):
-            cols = [F.lit(None).cast("string").alias(x) if x == c else F.col(x) for x in spec.names]
-            parts.append(m.where(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0).where(F.col(f"p{i}").isNotNull()).select(F.col("mask").bitwiseXOR(F.lit(1 << i)).alias("mask"), *cols, "obj", "m", F.lit(i).alias("star"), F.col(f"p{i}").alias("ptm")))
-        up = parts[0]
-        for p in parts[1:]:
-            up = up.unionByName(p)
+        up = m.select(F.explode(F.array(*[F.struct(F.col("key").bitwiseAND(F.lit(~self.codes.field(1 << i)).cast("long")).alias("key"), F.lit(i).alias("star"), F.col(f"p{i}").alias("ptm"), F.col("m").alias("m"), F.col("obj").alias("obj")) for i in range(spec.d)])).alias("u")).select("u.*").where(F.col("ptm").isNotNull())
         if self.bound == "partial_sum" and spec.agg in ("sum", "count"):
-            up = up.groupBy("mask", *spec.names, "obj", "star", "ptm").agg(F.sum("m").alias("m"))
+            up = up.groupBy("key", "obj", "star", "ptm").agg(F.sum("m").alias("m"))
         up = up.where(beats(spec.relation, F.col("m"), F.col("ptm")) & (F.col("obj") != F.lit(self.target)))
-        got = up.select("mask", *spec.names, "obj").distinct().groupBy("mask", *spec.names).agg(F.count("*").alias("ahead"))
+        got = up.select("key", "obj").distinct().groupBy("key").agg(F.count("*").alias("ahead"))
         self.counters.jobs += 1
         for row in got.collect():
-            p = self.table.get((row["mask"], tuple(row[c] for c in spec.names)))
+            p = self.by_key.get(row["key"])
             if p is not None and p.state == "alive":
                 p.rank_lo = max(p.rank_lo, row["ahead"] + 1)
 
     def waves(self) -> None:
-        spec = self.spec
+        spec, dropped = self.spec, []
         order = wave_order(spec.d, self.order)
-        whole, dropped = self.base, []
         for a in range(0, len(order), self.width):
             wave = order[a : a + self.width]
             cells = self.alive(wave)
             if not cells:
                 continue
-            self.base = self.narrow(whole, dropped, wave)
-            self.aggregate(cells)
+            rows = self.narrow(dropped, wave)
+            self.aggregate(cells, rows)
             if self.objects_on and "objects" not in self.appeal.reads and self.order == "dfs" and self.width == 1 and 1 <= wave[0].bit_count() < spec.d:
-                gone = self.subtree_losers(wave[0], cells)
+                gone = self.subtree_losers(wave[0], cells, rows)
                 if gone is not None:
                     dropped.append((wave[0], gone))
-        self.base = whole
 
-    def subtree_losers(self, mask: int, cells: list[Cell]) -> DataFrame | None:
+    def subtree_losers(self, mask: int, cells: list[Cell], rows: DataFrame) -> DataFrame | None:
         """Objects of the cuboid's aggregated cells that cannot beat the target
-        in any open cell of the depth-first subtree."""
+        in any open cell of the depth-first subtree: ``key, obj`` pairs."""
         spec = self.spec
         below: dict[tuple, object] = {}
         up = spec.relation[0] == ">"
@@ -445,26 +478,25 @@ class Search:
             if c.mask != mask and in_subtree(c.mask, mask) and (not self.alive_only or c.state == "alive" and not self.hopeless(c)):
                 top = tuple(v if mask >> i & 1 else None for i, v in enumerate(c.dims))
                 below[top] = c.tm if top not in below else (min if up else max)(below[top], c.tm)
-        targets = [Cell(c.mask, c.dims, below[c.dims]) for c in cells if c.dims in below]
-        if not targets:
+        open_ = [(c.key, below[c.dims]) for c in cells if c.dims in below]
+        if not open_:
             return None
-        m = strengths(relevant(self.base, spec, _frame(self.spark, spec, targets, self.tm_type), len(targets), [mask], self.live), spec, ["tm"])
-        lost = m.where(~beats(spec.relation, F.col("m"), F.col("tm")) & (F.col("obj") != F.lit(self.target)))
-        lost = lost.select(*[c for i, c in enumerate(spec.names) if mask >> i & 1], "obj").persist()
+        low = sized(self.spark.createDataFrame(open_, T.StructType([T.StructField("key", T.LongType()), T.StructField("low", self.tm_type)])), len(open_))
+        m = key_strengths(self.codes.expand(rows, [mask]), spec, low.select("key"), len(open_)).join(low, "key")
+        lost = m.where(~beats(spec.relation, F.col("m"), F.col("low")) & (F.col("obj") != F.lit(self.target))).select("key", "obj").persist()
         n = lost.count()
         self.counters.jobs += 1
         self.counters.objects_dropped += n
         return sized(lost, n) if n else None
 
-    def narrow(self, base: DataFrame, dropped: list, wave: Sequence[int]) -> DataFrame:
+    def narrow(self, dropped: list, wave: Sequence[int]) -> DataFrame:
         """Base rows without the (cell, object) pairs dropped above the wave."""
-        spec = self.spec
+        rows = self.base
         for mask, lost in dropped:
             if all(in_subtree(w, mask) and w != mask for w in wave):
-                cols = [c for i, c in enumerate(spec.names) if mask >> i & 1]
-                right = lost.withColumnsRenamed({c: f"x{c}" for c in [*cols, "obj"]})
-                base = base.join(right, _all([F.col(c).eqNullSafe(F.col(f"x{c}")) for c in cols]) & (F.col("obj") == F.col("xobj")), "left_anti")
-        return base
+                right = lost.select(F.col("key").alias("lost"), F.col("obj").alias("lost_obj"))
+                rows = rows.join(right, (F.col("packed").bitwiseAND(F.lit(self.codes.field(mask)).cast("long")) == F.col("lost")) & (F.col("obj") == F.col("lost_obj")), "left_anti")
+        return rows
 
     def best_first(self) -> None:
         """Batches of the cells with the best possible keys, growing twofold."""
@@ -479,25 +511,28 @@ class Search:
             size *= 2
 
     def report(self) -> DataFrame:
-        """The result cells once more over all rows: weights and ranks that no
-        pruning touched."""
-        spec = self.spec
-        names = ["gid", *spec.names, "rnk", "obj_count", "tuple_count", "appeal"]
-        if not self.best:
-            return self.spark.createDataFrame([], ", ".join(["gid long", *[f"{c} string" for c in spec.names], "rnk long", "obj_count long", "tuple_count long", "appeal double"]))
-        cells = [c for _, c in self.best]
-        if self.weight != "estimate" and all(c.sure and not c.guessed for c in cells):
-            fields = ", ".join(["gid long", *[f"{c} string" for c in spec.names], "rnk long", "obj_count long", "tuple_count long", "appeal double"])
-            return self.spark.createDataFrame([(gid(c.mask, spec.d), *c.dims, c.rank_lo, c.objects, c.tuples, self.value(c, c.rank_lo, c.tuples, c.objects)) for c in cells], fields)
-        frame = _frame(self.spark, spec, cells, self.tm_type).withColumn("target", F.lit(self.target))
-        m = strengths(relevant(counted(self.rows), spec, frame.select("mask", *spec.names), len(cells), sorted({c.mask for c in cells})), spec)
-        ranked = rank_cells(m, spec, frame, len(cells))
-        if self.weight == "estimate":
-            guess = self.spark.createDataFrame([(c.mask, *c.dims, c.tuples) for c in cells], ", ".join(["mask int", *[f"{c} string" for c in spec.names], "guess long"]))
-            g = guess.withColumnsRenamed({c: f"g{c}" for c in ("mask", *spec.names)})
-            ranked = ranked.join(F.broadcast(g), (F.col("mask") == F.col("gmask")) & _all([F.col(c).eqNullSafe(F.col(f"g{c}")) for c in spec.names])).withColumn("tuple_count", F.col("guess"))
-        out = results(ranked, spec, self.appeal, self.n)
-        return top_r(out, spec, self.r).select(*names)
+        """The answer. Cells whose figures came from pruned rows are aggregated
+        once more over all rows."""
+        spec, cells = self.spec, [c for _, c in self.best]
+        if not cells or self.weight != "estimate" and all(c.sure and not c.guessed for c in cells):
+            return self.spark.createDataFrame([(gid(c.mask, spec.d), *c.dims, c.rank_lo, c.objects, c.tuples, self.value(c, c.rank_lo, c.tuples, c.objects)) for c in cells], answer_schema(spec))
+        wanted = sorted({c.mask for c in cells})
+        frame = self.frame(cells)
+        m = key_strengths(self.codes.expand(self.codes.encode(counted(self.rows)), wanted), spec, frame.select("key"), len(cells)).join(frame, "key")
+        other = (F.col("obj") != F.lit(self.target)) & beats(spec.relation, F.col("m"), F.col("tm"))
+        rows = []
+        for x in m.groupBy("key").agg(F.sum(F.when(other, 1).otherwise(0)).alias("ahead"), F.count("*").alias("objects"), F.sum("c").alias("tuples")).collect():
+            c = self.by_key[x["key"]]
+            c.rank_lo, c.objects = x["ahead"] + 1, x["objects"]
+            if self.weight != "estimate":
+                c.tuples = x["tuples"]
+            rows.append((self.key(c, c.rank_lo), (gid(c.mask, spec.d), *c.dims, c.rank_lo, c.objects, c.tuples, self.value(c, c.rank_lo, c.tuples, c.objects))))
+        self.counters.jobs += 1
+        return self.spark.createDataFrame([r for _, r in sorted(rows, key=lambda r: r[0])][: self.r], answer_schema(spec))
+
+
+def answer_schema(spec: CubeSpec) -> str:
+    return ", ".join(["gid long", *[f"{c} string" for c in spec.names], "rnk long", "obj_count long", "tuple_count long", "appeal double"])
 
 
 def _all(tests):
@@ -507,16 +542,6 @@ def _all(tests):
     return out
 
 
-def spec_cols(spec: CubeSpec) -> list[str]:
-    return [*spec.names, "obj", "s", "c"]
-
-
-def strengths_base(spec: CubeSpec):
-    from nicherank.operators.aggregate import strength_of
-
-    return strength_of(spec)
-
-
 def prune_cells(df, spec, target, r, appeal, **kw) -> DataFrame:
     """Skip cells by bounds; every object stays."""
     return Search(df, spec, target, r, appeal, objects=False, **kw).run()
