@@ -59,8 +59,10 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
         local = checkpoint(local)
         least = local.groupBy("node").agg(F.min("root").alias("least"))
         hooks = local.join(least, "node").where(F.col("root") != F.col("least")).select(F.col("root").alias("node"), F.col("least").alias("root"), F.lit(True).alias("moved"))
-        above = least.select(F.col("node").alias("least"), F.col("least").alias("higher"))
-        jumped = least.join(above, "least", "left").select("node", F.coalesce("higher", "least").alias("root"), F.col("higher").isNotNull().alias("moved"))
+        # a second join key makes Spark shuffle both sides anew, so that it can split a large component
+        tag = F.col("least").bitwiseXOR(F.lit(1)).alias("tag")
+        above = least.select(F.col("node").alias("least"), F.col("least").alias("higher")).select("*", tag)
+        jumped = least.select("*", tag).join(above, ["least", "tag"], "left").select("node", F.coalesce("higher", "least").alias("root"), F.col("higher").isNotNull().alias("moved"))
         state = checkpoint(jumped.unionByName(hooks))
         stars = state.select("node", "root")
         if not state.where("moved").limit(1).count():

@@ -53,7 +53,7 @@ class _Hashes(dict):
     def __missing__(self, word: bytes) -> int:
         from xxhash import xxh3_64_intdigest
 
-        if len(self) > 1_000_000:
+        if len(self) > 300_000:
             self.clear()
         self[word] = h = xxh3_64_intdigest(word)
         return h
@@ -166,15 +166,15 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
 #: Documents of one family that one task compares with as many others.
 CHUNK = 2048
-FAMILY = "family long, rep long, comp long, bands array<long>, shingles array<long>"
+FAMILY = "family long, chunks int, rep long, comp long, bands array<long>, shingles array<long>"
 
 
 def with_sets(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    schema = pa.schema([("family", pa.int64()), ("rep", pa.int64()), ("comp", pa.int64()), ("bands", pa.list_(pa.int64())), ("shingles", pa.list_(pa.int64()))])
+    schema = pa.schema([("family", pa.int64()), ("chunks", pa.int32()), ("rep", pa.int64()), ("comp", pa.int64()), ("bands", pa.list_(pa.int64())), ("shingles", pa.list_(pa.int64()))])
     for part in slices(batches, "text", 1 << 20):
         sets = [shingle_set(t) for t in byte_texts(part.column("text"))]
         bands = band_hashes(superminhash(sets))
-        yield record(schema, family=part.column("family"), rep=part.column("rep"), comp=part.column("comp"), bands=list(bands), shingles=[s.view(np.int64) for s in sets])
+        yield record(schema, family=part.column("family"), chunks=part.column("chunks"), rep=part.column("rep"), comp=part.column("comp"), bands=list(bands), shingles=[s.view(np.int64) for s in sets])
 
 
 def link_family(rows: pa.Table) -> pa.Table:
@@ -223,9 +223,12 @@ def settle(open_: DataFrame, texts: DataFrame) -> DataFrame:
     with its full set."""
     family = connected_components(open_.select(F.col("first").alias("a"), F.col("rep").alias("b")))
     docs = open_.select("rep", "comp").distinct().join(family.withColumnRenamed("node", "rep"), "rep", "left").select("rep", "comp", F.coalesce("root", "rep").alias("family"))
-    chunks = docs.groupBy("family").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
-    sets = docs.join(texts.withColumnRenamed("key", "rep"), "rep").select("family", "rep", "comp", "text").mapInArrow(with_sets, FAMILY)
-    dealt = sets.join(chunks, "family").withColumn("chunk", F.pmod(F.xxhash64("rep"), F.col("chunks").cast("long")).cast("int"))
+    # light rows meet by family, with a second key so that Spark can split a hot one; texts only meet by document
+    tag = F.col("family").bitwiseXOR(F.lit(1)).alias("tag")
+    chunks = docs.groupBy("family").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks")).select("*", tag)
+    docs = docs.select("*", tag).join(chunks, ["family", "tag"])
+    sets = docs.join(texts.withColumnRenamed("key", "rep"), "rep").select("family", "chunks", "rep", "comp", "text").mapInArrow(with_sets, FAMILY)
+    dealt = sets.withColumn("chunk", F.pmod(F.xxhash64("rep"), F.col("chunks").cast("long")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
     blocks = dealt.select("family", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), "chunk", "rep", "comp", "bands", "shingles")
     return blocks.groupBy("family", "lo", "hi").applyInArrow(link_family, "a long, b long")
