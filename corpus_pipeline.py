@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nicherank.deploy import ship
-from nicherank.llm.common import checkpoint_dir, table
+from nicherank.llm.common import checkpoint_dir, table, text_batches
 from nicherank.llm.near_dedup import group_near_duplicates
 from nicherank.llm.packing import pack_documents
 from nicherank.llm.quality_cnn import keep_by_classifier
@@ -22,35 +22,40 @@ from nicherank.llm.quality_rules import keep_by_rules
 from nicherank.llm.suffix_dedup import remove_repeats
 
 
+def _ready(spark: SparkSession) -> None:
+    ship(spark)
+    text_batches(spark)
+
+
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass the repetition rules."""
-    ship(spark)
+    _ready(spark)
     return keep_by_rules(docs)
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents predicted to be good by the classifier, which is trained on the labelled ones left."""
-    ship(spark)
+    _ready(spark)
     return keep_by_classifier(docs, table(spark, sf_dir, "labels"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group: the one with the smallest id."""
-    ship(spark)
+    _ready(spark)
     copies = group_near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct()
     return docs.join(copies, "doc_id", "left_anti").select(docs.columns)
 
 
 def repeated_strings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, without the byte strings that occur again; ``n_chars`` follows."""
-    ship(spark)
+    _ready(spark)
     kept = remove_repeats(docs)
     return kept.withColumn("n_chars", F.length("text").cast(kept.schema["n_chars"].dataType)) if "n_chars" in kept.columns else kept
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents with their windows."""
-    ship(spark)
+    _ready(spark)
     return pack_documents(docs)
 
 

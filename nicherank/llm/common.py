@@ -21,8 +21,21 @@ from pyspark.sql import functions as F
 SLICE_BYTES = 4 << 20
 
 
+#: Rows of one Arrow batch: texts and pages are long, and both the JVM and the worker hold a batch whole.
+BATCH_ROWS = 1000
+
+
+def text_batches(spark: SparkSession) -> None:
+    """Let the session hand Python batches of ``BATCH_ROWS`` rows at most (a
+    setting of the running session, not one fixed at its start)."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(name, "10000")) > BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One input table, read by Spark's reader only (any file system)."""
+    text_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -125,7 +125,7 @@ class RepetitionJudge:
 
     def __call__(self, texts: list[bytes]) -> Iterator[tuple[list[int], list[int], bool, bool]]:
         """Counts, coverage in thousandths, base failure and verdict of each."""
-        if len(self.numbers) > 1_000_000:
+        if len(self.numbers) > 300_000:
             self.numbers = _Numbers()
         ids = [np.fromiter(map(self.numbers.__getitem__, words), np.int64, len(words)) for words in (t.split() for t in texts)]
         chars = np.array(self.numbers.chars, np.int64)
