@@ -31,6 +31,8 @@ from nicherank.schema import CubeSpec, normalize
 
 #: Footprint cells that the driver keeps records of, at most.
 DRIVER_CELLS = 1_000_000
+#: Tables of up to so many rows are dealt out evenly before the expansion.
+FEW_ROWS = 20_000_000
 
 
 def results(ranked: DataFrame, spec: CubeSpec, appeal: Appeal, n: int, weights: DataFrame | None = None) -> DataFrame:
@@ -63,7 +65,7 @@ def _base(rows: DataFrame, spec: CubeSpec, compact: bool | None) -> DataFrame:
     return base_cuboid(rows, spec) if compact else counted(rows)
 
 
-def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], compact: bool | None = None) -> DataFrame:
+def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], compact: bool | None = None, n_rows: int | None = None) -> DataFrame:
     """Every footprint cell of every target with its rank and weights."""
     rows = normalize(df, spec)
     fp = footprint(rows, spec, targets).persist()
@@ -74,7 +76,7 @@ def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], c
         m = strengths(relevant(_base(rows, spec, compact), spec, cells, n, live=live_dims(cells, spec)), spec)
         return rank_cells(m, spec, fp, n)
     own = codes.encode_cells(fp).persist()
-    rows = merged(codes.encode(counted(rows)), spec, compact)
+    rows = merged(codes.encode(counted(rows)), spec, rows.count() if n_rows is None else n_rows, compact)
     m = key_strengths(codes.expand(rows), spec, own.select("key").distinct() if len(targets) > 1 else own.select("key"), n)
     ahead = beats(spec.relation, F.col("m"), F.col("tm")) & (F.col("obj") != F.col("target"))
     right = sized(own.select(F.col("key").alias("k"), "target", "tm"), n)
@@ -84,15 +86,15 @@ def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], c
     return ranked.join(sized(own.select("key", "target", "mask", *spec.names, "tm"), n), ["key", "target"]).select("target", "mask", *spec.names, "tm", "rnk", "obj_count", "tuple_count")
 
 
-def merged(encoded: DataFrame, spec: CubeSpec, compact: bool | None = None) -> DataFrame:
+def merged(encoded: DataFrame, spec: CubeSpec, n_rows: int, compact: bool | None = None) -> DataFrame:
     """Rows with one code and object merged, if that shrinks them by half or more
     (as a sample tells when not said)."""
     if compact is None:
-        some = encoded.select("packed", "obj").limit(20_000)
-        n, groups = some.count(), some.distinct().count()
+        n, groups = encoded.select("packed", "obj").limit(20_000).agg(F.count("*"), F.count_distinct("packed", "obj")).first()
         compact = 2 * groups <= n
     if not compact:
-        return encoded
+        # a short table is often one file and one task; coded rows are cheap to deal out before they are expanded
+        return encoded.repartition(encoded.sparkSession.sparkContext.defaultParallelism) if n_rows <= FEW_ROWS else encoded
     s = F.min("s") if spec.agg == "min" else F.max("s") if spec.agg in ("max", "const") else F.sum("s")
     return encoded.groupBy("packed", "obj").agg(s.alias("s"), F.sum("c").alias("c"))
 
@@ -106,7 +108,7 @@ def key_strengths(expanded: DataFrame, spec: CubeSpec, keys: DataFrame, n: int)
 def scan_all(df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal, weights: DataFrame | None = None, compact: bool | None = None) -> DataFrame:
     """Exhaustive: aggregate every footprint cell."""
     n = normalize(df, spec).count()
-    return top_r(results(ranked_footprint(df, spec, [target], compact), spec, appeal, n, weights), spec, r)
+    return top_r(results(ranked_footprint(df, spec, [target], compact, n), spec, appeal, n, weights), spec, r)
 
 
 def enumerate_full_cube(df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal) -> DataFrame:
@@ -130,7 +132,7 @@ def multi_target(df: DataFrame, spec: CubeSpec, targets: Sequence[object], r: in
     from pyspark.sql import Window
 
     n = normalize(df, spec).count()
-    out = results(ranked_footprint(df, spec, targets), spec, appeal, n)
+    out = results(ranked_footprint(df, spec, targets, n_rows=n), spec, appeal, n)
     order = Window.partitionBy("target").orderBy(F.desc("appeal"), F.asc("rnk"), F.desc("tuple_count"), F.asc("gid"), *[F.asc_nulls_first(c) for c in spec.names])
     return out.withColumn("place", F.row_number().over(order)).where(F.col("place") <= r).select("target", "place", "gid", *spec.names, "rnk", "obj_count", "tuple_count", "appeal")
 
@@ -291,7 +293,7 @@ class Search:
 
     def prepare(self) -> None:
         """Open the fact rows, coded and kept in memory (spilling to disk)."""
-        self.base = merged(self.codes.encode(counted(self.rows)), self.spec).persist()
+        self.base = merged(self.codes.encode(counted(self.rows)), self.spec, self.n).persist()
 
     def frame(self, cells: Sequence[Cell], parents: bool = False) -> DataFrame:
         """Keys and target strengths of some cells, and of each one's parents."""
