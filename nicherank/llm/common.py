@@ -17,6 +17,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 SLICE_BYTES = 4 << 20
 
@@ -126,9 +127,12 @@ def keep_rows(df: DataFrame, text: str, judge: Callable[[list[bytes]], list[bool
     stage; a null text is judged as empty)."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches, "__text"):
-            kept = part.filter(pa.array(judge(byte_texts(part.column("__text"))), pa.bool_()))
+        for part in slices(batches, "body"):
+            kept = part.filter(pa.array(judge(byte_texts(part.column("body"))), pa.bool_()))
             if kept.num_rows:
-                yield kept.select(kept.schema.names[:-1])
+                yield kept.select(["row"])
 
-    return df.withColumn("__text", F.coalesce(F.col(text), F.lit(""))).mapInArrow(run, df.schema)
+    # the row travels as one struct, so that no column of it can clash
+    rows = df.select(F.struct(*(F.col(f"`{c}`") for c in df.columns)).alias("row"), F.coalesce(F.col(text), F.lit("")).alias("body"))
+    kept = rows.mapInArrow(run, T.StructType([rows.schema["row"]]))
+    return kept.select(*(F.col("row").getField(c).alias(c) for c in df.columns))

@@ -106,7 +106,7 @@ def _matrix(column: pa.Array) -> np.ndarray:
 class MultiIndex:
     """Codebooks and cell sizes; ``entries`` has a cell for every vector."""
 
-    def __init__(self, df: DataFrame, settings: IndexSettings, key: str = "vec_id", vector: str = "embedding"):
+    def __init__(self, df: DataFrame, settings: IndexSettings = IndexSettings(), key: str = "vec_id", vector: str = "embedding"):
         self.settings, rows = settings, usable(df, key, vector)
         sizes = rows.groupBy(F.size("v").alias("d")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "d").head()
         self.total, self.width = (sizes["n"], sizes["d"]) if sizes else (0, 0)

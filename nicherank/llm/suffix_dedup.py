@@ -248,8 +248,10 @@ def remove_repeats(df: DataFrame, key: str = "doc_id", text: str = "text") -> Da
     """``df`` with all its columns, repeated strings gone from its text. A null
     text becomes the empty text."""
     columns = df.columns
-    rows = with_spans(df, key, text)
-    schema = T.StructType([*(f for f in df.schema.fields if f.name != text), T.StructField("__kept", T.StringType())])
+    # the row travels as one struct, so that no column of it can clash
+    whole = df.select(F.struct(*(F.col(f"`{c}`") for c in columns if c != text)).alias("row"), F.col(key).cast("long").alias("key"), F.col(text).alias("body"))
+    rows = with_spans(whole, "key", "body")
+    schema = T.StructType([whole.schema["row"], T.StructField("kept", T.StringType())])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
@@ -257,8 +259,7 @@ def remove_repeats(df: DataFrame, key: str = "doc_id", text: str = "text") -> Da
         unpack = zstandard.ZstdDecompressor()
         for part in slices(batches, "__packed", 1 << 20):
             kept = [b"".join(keep(unpack.decompress(p), s)[0]).decode("utf-8", "ignore") for p, s in zip(part.column("__packed").to_pylist(), part.column("__spans").to_pylist())]
-            names = [n for n in part.schema.names if n not in ("__packed", "__spans")]
-            yield pa.RecordBatch.from_arrays([*(part.column(n) for n in names), pa.array(kept, pa.string())], names=[*names, "__kept"])
+            yield pa.RecordBatch.from_arrays([part.column("row"), pa.array(kept, pa.string())], names=["row", "kept"])
 
-    done = rows.select(*(F.col(f"`{c}`") for c in columns if c != text), "__packed", "__spans").mapInArrow(run, schema)
-    return done.select(*(F.col("__kept").alias(text) if c == text else F.col(f"`{c}`") for c in columns))
+    done = rows.select("row", "__packed", "__spans").mapInArrow(run, schema)
+    return done.select(*(F.col("kept").alias(text) if c == text else F.col("row").getField(c).alias(c) for c in columns))
