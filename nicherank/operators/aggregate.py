@@ -15,6 +15,15 @@ BROADCAST_CELLS = 200_000
 #: Values of a target that are turned into a filter of a scan, at most.
 FILTER_VALUES = 5_000
 
+#: Tables of up to so many rows are dealt out evenly before any work on them.
+FEW_ROWS = 20_000_000
+
+
+def spread(df: DataFrame, n: int) -> DataFrame:
+    """A short table is often one file, hence one task; its rows are dealt to
+    all cores before they are coded and expanded. Longer ones stay as read."""
+    return df.repartition(df.sparkSession.sparkContext.defaultParallelism) if n <= FEW_ROWS else df
+
 
 def base_cuboid(rows: DataFrame, spec: CubeSpec) -> DataFrame:
     """One row for each combination of all dimensions and object: ``s`` is what

@@ -85,15 +85,18 @@ class Codes:
         return rows.select(F.explode(keys).alias("key"), *rest)
 
 
+def number_values(found: Sequence[tuple[int, object]], spec: CubeSpec) -> Codes | None:
+    """Codes for (dimension, value) pairs; ``None`` if one key cannot hold them."""
+    values: list[dict] = [{} for _ in range(spec.d)]
+    for i, v in sorted(found, key=lambda r: (r[0], r[1] is not None, r[1] or "")):
+        values[i][v] = len(values[i]) + 1
+    codes = Codes(spec, values)
+    return codes if codes.fits else None
+
+
 def codes_of(fp: DataFrame, spec: CubeSpec) -> Codes | None:
     """Number the values of a footprint; ``None`` if there are too many for the
     driver or for one key."""
     single = fp.where(F.bit_count("mask") == 1).select(F.log2("mask").cast("int").alias("i"), F.coalesce(*spec.names).alias("v")).distinct()
     found = single.limit(MOST_VALUES + 1).collect()
-    if len(found) > MOST_VALUES:
-        return None
-    values: list[dict] = [{} for _ in range(spec.d)]
-    for r in sorted(found, key=lambda r: (r["i"], r["v"] is not None, r["v"] or "")):
-        values[r["i"]][r["v"]] = len(values[r["i"]]) + 1
-    codes = Codes(spec, values)
-    return codes if codes.fits else None
+    return number_values([(r["i"], r["v"]) for r in found], spec) if len(found) <= MOST_VALUES else None

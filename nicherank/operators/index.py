@@ -13,7 +13,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from nicherank.operators.aggregate import base_cuboid, relevant, sized, strengths
+from nicherank.operators.aggregate import base_cuboid, relevant, sized, spread, strengths
 from nicherank.operators.lattice import explode_cells, masks, ranked_window, tree_parent
 from nicherank.schema import CubeSpec, normalize
 
@@ -43,7 +43,7 @@ def heavy_cells(base: DataFrame, spec: CubeSpec, minsig: int) -> DataFrame:
 
 def iceberg_cube(df: DataFrame, spec: CubeSpec, minsig: int) -> DataFrame:
     """``mask, d.., obj, m, c`` of every object in every heavy cell."""
-    base = base_cuboid(normalize(df, spec), spec).persist()
+    base = base_cuboid(normalize(spread(df, df.count()), spec), spec).persist()
     heavy = heavy_cells(base, spec, minsig)
     return strengths(relevant(base, spec, heavy.drop("tuple_count"), heavy.count()), spec)
 

@@ -23,16 +23,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nicherank.functions.measures import Appeal, appeal_column
-from nicherank.operators.aggregate import base_cuboid, beats, counted, live_dims, rank_cells, relevant, sized, strength_of, strengths
-from nicherank.operators.encode import codes_of
+from nicherank.operators.aggregate import FEW_ROWS, base_cuboid, beats, counted, live_dims, rank_cells, relevant, sized, spread, strength_of, strengths
+from nicherank.operators.encode import codes_of, number_values
 from nicherank.operators.lattice import footprint, gid, gid_column, in_subtree, level_column, wave_order
 from nicherank.plans.counters import Counters
 from nicherank.schema import CubeSpec, normalize
 
 #: Footprint cells that the driver keeps records of, at most.
 DRIVER_CELLS = 1_000_000
-#: Tables of up to so many rows are dealt out evenly before the expansion.
-FEW_ROWS = 20_000_000
 
 
 def results(ranked: DataFrame, spec: CubeSpec, appeal: Appeal, n: int, weights: DataFrame | None = None) -> DataFrame:
@@ -76,7 +74,8 @@ def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], c
         m = strengths(relevant(_base(rows, spec, compact), spec, cells, n, live=live_dims(cells, spec)), spec)
         return rank_cells(m, spec, fp, n)
     own = codes.encode_cells(fp).persist()
-    rows = merged(codes.encode(counted(rows)), spec, rows.count() if n_rows is None else n_rows, compact)
+    n_rows = df.count() if n_rows is None else n_rows
+    rows = merged(codes.encode(counted(normalize(spread(df, n_rows), spec))), spec, compact)
     m = key_strengths(codes.expand(rows), spec, own.select("key").distinct() if len(targets) > 1 else own.select("key"), n)
     ahead = beats(spec.relation, F.col("m"), F.col("tm")) & (F.col("obj") != F.col("target"))
     right = sized(own.select(F.col("key").alias("k"), "target", "tm"), n)
@@ -86,15 +85,14 @@ def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], c
     return ranked.join(sized(own.select("key", "target", "mask", *spec.names, "tm"), n), ["key", "target"]).select("target", "mask", *spec.names, "tm", "rnk", "obj_count", "tuple_count")
 
 
-def merged(encoded: DataFrame, spec: CubeSpec, n_rows: int, compact: bool | None = None) -> DataFrame:
+def merged(encoded: DataFrame, spec: CubeSpec, compact: bool | None = None) -> DataFrame:
     """Rows with one code and object merged, if that shrinks them by half or more
     (as a sample tells when not said)."""
     if compact is None:
         n, groups = encoded.select("packed", "obj").limit(20_000).agg(F.count("*"), F.count_distinct("packed", "obj")).first()
         compact = 2 * groups <= n
     if not compact:
-        # a short table is often one file and one task; coded rows are cheap to deal out before they are expanded
-        return encoded.repartition(encoded.sparkSession.sparkContext.defaultParallelism) if n_rows <= FEW_ROWS else encoded
+        return encoded
     s = F.min("s") if spec.agg == "min" else F.max("s") if spec.agg in ("max", "const") else F.sum("s")
     return encoded.groupBy("packed", "obj").agg(s.alias("s"), F.sum("c").alias("c"))
 
@@ -107,7 +105,7 @@ def key_strengths(expanded: DataFrame, spec: CubeSpec, keys: DataFrame, n: int)
 
 def scan_all(df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal, weights: DataFrame | None = None, compact: bool | None = None) -> DataFrame:
     """Exhaustive: aggregate every footprint cell."""
-    n = normalize(df, spec).count()
+    n = df.count()
     return top_r(results(ranked_footprint(df, spec, [target], compact, n), spec, appeal, n, weights), spec, r)
 
 
@@ -131,7 +129,7 @@ def multi_target(df: DataFrame, spec: CubeSpec, targets: Sequence[object], r: in
     """The best cells of several targets from one pass over the data."""
     from pyspark.sql import Window
 
-    n = normalize(df, spec).count()
+    n = df.count()
     out = results(ranked_footprint(df, spec, targets, n_rows=n), spec, appeal, n)
     order = Window.partitionBy("target").orderBy(F.desc("appeal"), F.asc("rnk"), F.desc("tuple_count"), F.asc("gid"), *[F.asc_nulls_first(c) for c in spec.names])
     return out.withColumn("place", F.row_number().over(order)).where(F.col("place") <= r).select("target", "place", "gid", *spec.names, "rnk", "obj_count", "tuple_count", "appeal")
@@ -181,7 +179,7 @@ class Cell:
     tuples: int = 0
     objects: int | None = None
     rank_lo: int = 1
-    state: str = "alive"  # alive, exact, skipped
+    state: str = "unseen"  # unseen (not counted yet), alive, exact, skipped
     #: The row count is only an upper bound; rank and counts come from untouched rows.
     guessed: bool = False
     sure: bool = False
@@ -248,23 +246,42 @@ class Search:
             self.counters.notes.append("aggregate and relation give no bounds: searched exhaustively")
             return scan_all(self.df, spec, self.target, self.r, self.appeal)
         self.rows = normalize(self.df, spec)
-        fp = footprint(self.rows, spec, [self.target]).drop("target").persist()
+        fp = footprint(self.rows, spec, [self.target]).drop("target")
+        if self.index is not None:
+            fp = fp.persist()
         self.tm_type = fp.schema["tm"].dataType
-        size = fp.count()
-        self.counters.cells_in_footprint = size
-        if size > DRIVER_CELLS:
-            self.counters.notes.append(f"{size} cells are more than the driver keeps: searched exhaustively")
-            return scan_all(self.df, spec, self.target, self.r, self.appeal)
-        apex = self.index.where("mask = 0").select("tuple_count").head() if self.weight == "index" else None
-        self.codes = codes_of(fp, spec)
+        own = fp.limit(DRIVER_CELLS + 1).collect()
+        self.counters.cells_in_footprint = len(own)
+        self.codes = number_values({(r["mask"].bit_length() - 1, next(r[c] for i, c in enumerate(spec.names) if r["mask"] >> i & 1)) for r in own if r["mask"].bit_count() == 1}, spec) if len(own) <= DRIVER_CELLS else None
         if self.codes is None:
-            self.counters.notes.append("the target has too many values for one key: searched exhaustively")
+            self.counters.notes.append("more cells or values than the driver numbers: searched exhaustively")
             return scan_all(self.df, spec, self.target, self.r, self.appeal)
-        self.n = apex[0] if apex else self.rows.count()
-        self.counters.jobs += 3
+        apex = self.index.where("mask = 0").select("tuple_count").head() if self.weight == "index" else None
+        self.n = apex[0] if apex else self.df.count()
+        self.counters.jobs += 2
+        self.base = None
         self.table: dict[tuple, Cell] = {}
         self.by_key: dict[int, Cell] = {}
-        if self.weight != "index":
+        for row in own:
+            dims = tuple(row[c] for c in spec.names)
+            c = self.table[row["mask"], dims] = Cell(row["mask"], dims, row["tm"], row["tt"], key=self.codes.key(row["mask"], dims))
+            self.by_key[c.key] = c
+        self.search(fp)
+        out = self.report()
+        if self.base is not None:
+            self.base.unpersist()
+        fp.unpersist()
+        self.counters.seconds = time.perf_counter() - began
+        return out
+
+    def search(self, fp: DataFrame) -> None:
+        """Weights, seeds, then cells in waves."""
+        # counting level by level pays if weights alone can rule cells out on the way
+        if self.weight == "exact" and self.index is None and self.weight_of is None and (self.appeal.zero_is_out or self.order == "best_first"):
+            self.by_levels()
+            if self.order == "best_first":
+                return
+        elif self.weight != "index":
             self.prepare()
             self.weigh(fp)
         if self.index is not None:
@@ -272,28 +289,54 @@ class Search:
             if self.weight == "index":
                 if not self.alive():
                     self.counters.notes.append("answered from the index alone")
-                    out = self.report()
-                    fp.unpersist()
-                    self.counters.seconds = time.perf_counter() - began
-                    return out
+                    return
                 self.prepare()
                 self.settle_weights()
-        exact_objects = "objects" not in self.appeal.reads
-        if self.objects_on and exact_objects:
-            self.drop_global()
         if self.order == "best_first":
+            self.drop_global()
             self.best_first()
         else:
+            self.drop_global()
             self.waves()
-        out = self.report()
-        self.base.unpersist()
-        fp.unpersist()
-        self.counters.seconds = time.perf_counter() - began
-        return out
+
+    def by_levels(self) -> None:
+        """Count cells from few to many valued dimensions. A cell has no more
+        rows than its parents; if that already makes it hopeless it is never
+        counted, nor is anything below it."""
+        d, best_first = self.spec.d, self.order == "best_first"
+        first = 1 if best_first else 2
+        groups = [range(min(first, d) + 1), *([x] for x in range(first + 1, d + 1))]
+        levels: dict[int, list[Cell]] = {}
+        for c in self.table.values():
+            levels.setdefault(c.mask.bit_count(), []).append(c)
+        self.prepare()
+        for k, group in enumerate(groups):
+            open_ = []
+            for c in (c for x in group for c in levels.get(x, ())):
+                if k:
+                    c.tuples = min(p.tuples for i in range(d) if (p := self.parent(c, i)) is not None)
+                    if self.hopeless(c):
+                        c.state = "skipped"
+                        self.counters.cells_skipped += 1
+                        continue
+                open_.append(c)
+            if not open_:
+                for c in self.table.values():
+                    if c.state == "unseen":
+                        c.state = "skipped"
+                        self.counters.cells_skipped += 1
+                return
+            self.count_rows(open_)
+            if best_first:
+                self.best_first()
+                if not k:
+                    self.drop_global()
 
     def prepare(self) -> None:
         """Open the fact rows, coded and kept in memory (spilling to disk)."""
-        self.base = merged(self.codes.encode(counted(self.rows)), self.spec, self.n).persist()
+        # a sample that tells whether merging pays is itself a job: small tables are taken as they are
+        rows = normalize(spread(self.df, self.n), self.spec)
+        self.base = merged(self.codes.encode(counted(rows)), self.spec, False if self.n <= FEW_ROWS else None).persist()
 
     def frame(self, cells: Sequence[Cell], parents: bool = False) -> DataFrame:
         """Keys and target strengths of some cells, and of each one's parents."""
@@ -321,7 +364,7 @@ class Search:
         counts = self.expanded(cells).join(keys, "key", "left_semi").groupBy("key").agg(F.sum("c").alias("tuples"))
         for row in counts.collect():
             c = self.by_key[row["key"]]
-            c.tuples, c.guessed = row["tuples"], False
+            c.tuples, c.guessed, c.state = row["tuples"], False, "alive"
         self.counters.jobs += 1
 
     def settle_weights(self) -> None:
@@ -333,10 +376,7 @@ class Search:
     def weigh(self, fp: DataFrame) -> None:
         """Row counts of all footprint cells."""
         spec = self.spec
-        rows = fp.collect()
         if self.weight != "estimate":
-            for row in rows:
-                self._keep(row, 0)
             self.count_rows(list(self.table.values()))
             return
         share = {}
@@ -344,17 +384,12 @@ class Search:
             for v, k in self.rows.groupBy(c).count().where(F.coalesce(F.col(c).isin([x for x in self.codes.values[i] if x is not None]), F.lit(True))).collect():
                 share[i, v] = k / self.n
         self.counters.notes.append("weights estimated as if dimensions were independent")
-        for row in rows:
+        for cell in self.table.values():
             x = float(self.n)
-            for i, c in enumerate(spec.names):
-                if row["mask"] >> i & 1:
-                    x *= share[i, row[c]]
-            self._keep(row, max(row["tt"], round(x)))
-
-    def _keep(self, row, tuples: int) -> None:
-        dims = tuple(row[c] for c in self.spec.names)
-        c = self.table[row["mask"], dims] = Cell(row["mask"], dims, row["tm"], tuples, key=self.codes.key(row["mask"], dims))
-        self.by_key[c.key] = c
+            for i, v in enumerate(cell.dims):
+                if cell.mask >> i & 1:
+                    x *= share[i, v]
+            cell.tuples, cell.state = max(cell.tuples, round(x)), "alive"
 
     def seed(self, fp: DataFrame) -> None:
         """Bounds from the score index; exact cells are results at once."""
@@ -362,9 +397,9 @@ class Search:
 
         exact = []
         for row in index_bounds(fp, self.index, self.spec, self.minsig).collect():
-            if self.weight == "index":
-                self._keep(row, row["sig_hi"])
             c = self.table[row["mask"], tuple(row[x] for x in self.spec.names)]
+            if self.weight == "index":
+                c.tuples, c.state = row["sig_hi"], "alive"
             c.guessed = self.weight == "index" and row["sig_lo"] != row["sig_hi"]
             c.rank_lo = max(c.rank_lo, row["rank_lo"])
             if row["rank_lo"] == row["rank_hi"]:
@@ -393,7 +428,9 @@ class Search:
     def drop_global(self) -> None:
         """Objects whose total cannot beat the target in any cell still open
         leave the base rows."""
-        open_ = self.alive() if self.alive_only else list(self.table.values())
+        if not self.objects_on or "objects" in self.appeal.reads:
+            return
+        open_ = [c for c in self.table.values() if not self.alive_only or c.state == "unseen" or c.state == "alive" and not self.hopeless(c)]
         low = self.lowest(open_)
         if low is None:
             return
@@ -501,7 +538,7 @@ class Search:
         return rows
 
     def best_first(self) -> None:
-        """Batches of the cells with the best possible keys, growing twofold."""
+        """Batches of the counted cells with the best possible keys, growing fourfold."""
         size = 2 * self.r
         while True:
             open_ = self.alive()
@@ -510,7 +547,7 @@ class Search:
             objects = lambda c: c.objects if c.objects is not None else c.tuples
             batch = heapq.nsmallest(size, open_, key=lambda c: (-self.value(c, c.rank_lo, c.tuples, objects(c)), c.rank_lo, *c.tail(self.spec.d)))
             self.aggregate(batch)
-            size *= 2
+            size *= 4
 
     def report(self) -> DataFrame:
         """The answer. Cells whose figures came from pruned rows are aggregated
