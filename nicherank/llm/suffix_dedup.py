@@ -190,6 +190,7 @@ def with_spans(df: DataFrame, key: str, text: str) -> DataFrame:
     cut = once.join(wanted, ["doc", "tag"]).select("packed", "wanted").mapInArrow(cut_contexts, CONTEXT)
     ranges = cut.repartition("grp").sortWithinPartitions("grp").mapInArrow(merge_blocks, "anchor long, digest long, lo int, hi int")
     ranges = checkpoint(ranges.unionByName(alone))
+    store.drop("contexts")
 
     pair = F.xxhash64("anchor", "digest").alias("pair")
     at = place_first(F.col("place"))
