@@ -62,6 +62,21 @@ class Codes:
             key = key.bitwiseOR(F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, F.shiftleft(code, self.shifts[i])).otherwise(F.lit(0)))
         return cells.select(*columns, key.alias("key"))
 
+    def mask_of(self, key: Column) -> Column:
+        out = F.lit(0)
+        for i in range(self.spec.d):
+            out = out.bitwiseOR(F.when(key.bitwiseAND(F.lit(self.field(1 << i)).cast("long")) != 0, F.lit(1 << i)).otherwise(F.lit(0)))
+        return out
+
+    def decode(self, df: DataFrame) -> DataFrame:
+        """``key`` turned back into ``mask, d..``; other columns follow."""
+        rest = [c for c in df.columns if c != "key"]
+        for i in range(self.spec.d):
+            frame = df.sparkSession.createDataFrame(list(self.values[i].items()), f"d{i} string, cc{i} long")
+            code = F.shiftright(F.col("key").bitwiseAND(F.lit(self.field(1 << i)).cast("long")), self.shifts[i])
+            df = df.join(F.broadcast(frame) if len(self.values[i]) <= 200_000 else frame, code == F.col(f"cc{i}"), "left")
+        return df.select(self.mask_of(F.col("key")).alias("mask"), *self.spec.names, *rest)
+
     def live(self) -> Column:
         """Bits of all fields of a row whose value has a code."""
         out = F.lit(0).cast("long")
@@ -100,3 +115,10 @@ def codes_of(fp: DataFrame, spec: CubeSpec) -> Codes | None:
     single = fp.where(F.bit_count("mask") == 1).select(F.log2("mask").cast("int").alias("i"), F.coalesce(*spec.names).alias("v")).distinct()
     found = single.limit(MOST_VALUES + 1).collect()
     return number_values([(r["i"], r["v"]) for r in found], spec) if len(found) <= MOST_VALUES else None
+
+
+def codes_of_all(rows: DataFrame, spec: CubeSpec) -> Codes | None:
+    """Number every value of normalised rows, under the same caps."""
+    pairs = F.array(*[F.struct(F.lit(i).alias("i"), F.col(c).alias("v")) for i, c in enumerate(spec.names)])
+    found = rows.select(F.explode(pairs).alias("p")).select("p.i", "p.v").distinct().limit(MOST_VALUES + 1).collect()
+    return number_values([(r["i"], r["v"]) for r in found], spec) if len(found) <= MOST_VALUES else None

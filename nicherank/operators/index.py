@@ -13,7 +13,8 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from nicherank.operators.aggregate import base_cuboid, relevant, sized, spread, strengths
+from nicherank.operators.aggregate import base_cuboid, counted, relevant, sized, spread, strength_of, strengths
+from nicherank.operators.encode import Codes, codes_of_all
 from nicherank.operators.lattice import explode_cells, masks, ranked_window, tree_parent
 from nicherank.schema import CubeSpec, normalize
 
@@ -41,9 +42,50 @@ def heavy_cells(base: DataFrame, spec: CubeSpec, minsig: int) -> DataFrame:
     return out
 
 
+def heavy_keys(base: DataFrame, codes: Codes, minsig: int) -> tuple[DataFrame, int, list[int]]:
+    """Keys of all cells of at least ``minsig`` rows, their number and cuboids,
+    level by level on coded rows: a cell is counted only if the cell without its
+    last dimension is heavy."""
+    d = codes.spec.d
+    total = base.agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
+    level = base.sparkSession.createDataFrame([(0,)] if total >= minsig and total else [], "key long")
+    out, n, every, cuboids, wanted = level, 1 if total >= minsig and total else 0, 0, [0], [0]
+    while n:
+        every += n
+        wanted = [m | 1 << i for m in wanted for i in range(m.bit_length(), d)]
+        if not wanted:
+            break
+        packed = F.col("packed")
+        pairs = F.array(*[F.struct(packed.bitwiseAND(F.lit(codes.field(m)).cast("long")).alias("key"), packed.bitwiseAND(F.lit(codes.field(tree_parent(m))).cast("long")).alias("up")) for m in wanted])
+        rows = base.select(F.explode(pairs).alias("p"), "c").select("p.key", "p.up", "c")
+        rows = rows.join(sized(level.withColumnRenamed("key", "up"), n), "up", "left_semi")
+        level = rows.groupBy("key").agg(F.sum("c").alias("t")).where(F.col("t") >= minsig).select("key").persist()
+        found = level.groupBy(codes.mask_of(F.col("key")).alias("mask")).count().collect()
+        n, wanted = sum(r["count"] for r in found), sorted(r["mask"] for r in found)
+        cuboids += wanted
+        out = out.unionByName(level)
+    return out, every, cuboids
+
+
+def iceberg_keys(df: DataFrame, spec: CubeSpec, minsig: int) -> tuple[Codes, DataFrame] | None:
+    """Codes, and ``key, obj, m, c`` of every object in every heavy cell;
+    ``None`` if the values do not fit one key."""
+    rows = normalize(spread(df, df.count()), spec)
+    codes = codes_of_all(rows, spec)
+    if codes is None:
+        return None
+    s = F.min("s") if spec.agg == "min" else F.max("s") if spec.agg in ("max", "const") else F.sum("s")
+    base = codes.encode(counted(rows)).groupBy("packed", "obj").agg(s.alias("s"), F.sum("c").alias("c")).persist()
+    keys, n, cuboids = heavy_keys(base, codes, minsig)
+    expanded = codes.expand(base, cuboids).join(sized(keys, n), "key", "left_semi")
+    return codes, expanded.groupBy("key", "obj").agg(strength_of(spec).alias("m"), F.sum("c").alias("c"))
+
+
 def iceberg_cube(df: DataFrame, spec: CubeSpec, minsig: int) -> DataFrame:
     """``mask, d.., obj, m, c`` of every object in every heavy cell."""
-    base = base_cuboid(normalize(spread(df, df.count()), spec), spec).persist()
+    if (coded := iceberg_keys(df, spec, minsig)) is not None:
+        return coded[0].decode(coded[1])
+    base = base_cuboid(normalize(df, spec), spec).persist()
     heavy = heavy_cells(base, spec, minsig)
     return strengths(relevant(base, spec, heavy.drop("tuple_count"), heavy.count()), spec)
 
@@ -60,26 +102,30 @@ def kept_ranks(k: int, thin: int | None) -> list[int]:
     return sorted({-(-i * k // thin) for i in range(1, thin + 1)})
 
 
-def strip_cells(m: DataFrame, spec: CubeSpec, k: int, thin: int | None = None) -> DataFrame:
+def strip_cells(m: DataFrame, spec: CubeSpec, k: int, thin: int | None = None, by: Sequence[str] | None = None) -> DataFrame:
     """Strips from strengths. The top ``k`` of each cell are limited before the
     shuffle of the window; counts come from a plain aggregate."""
+    by = list(by or ("mask", *spec.names))
     best = F.desc("m") if spec.relation[0] == ">" else F.asc("m")
-    order = Window.partitionBy("mask", *spec.names).orderBy(best, "obj")
-    counts = m.groupBy("mask", *spec.names).agg(F.sum("c").alias("tuple_count"), F.count("*").alias("obj_count"))
+    order = Window.partitionBy(*by).orderBy(best, "obj")
+    counts = m.groupBy(*by).agg(F.sum("c").alias("tuple_count"), F.count("*").alias("obj_count"))
     top = m.withColumn("r", F.row_number().over(order)).where(F.col("r") <= k)
-    right = counts.withColumnsRenamed({c: f"x{c}" for c in ("mask", *spec.names)})
-    cond = F.col("mask") == F.col("xmask")
-    for c in spec.names:
+    right = counts.withColumnsRenamed({c: f"x{c}" for c in by})
+    cond = F.lit(True)
+    for c in by:
         cond = cond & F.col(c).eqNullSafe(F.col(f"x{c}"))
     both = top.join(right, cond)
     ranks = kept_ranks(k, thin)
     if len(ranks) < k:
         both = both.where(F.col("r").isin(ranks) | (F.col("r") == F.least(F.lit(k), F.col("obj_count"))))
-    return both.groupBy("mask", *spec.names, "tuple_count", "obj_count").agg(F.array_sort(F.collect_list(F.struct("r", F.col("m").alias("v")))).alias("strip"))
+    return both.groupBy(*by, "tuple_count", "obj_count").agg(F.array_sort(F.collect_list(F.struct("r", F.col("m").alias("v")))).alias("strip"))
 
 
 def build_index(df: DataFrame, spec: CubeSpec, k: int, minsig: int, thin: int | None = None) -> DataFrame:
     """``mask, d.., tuple_count, obj_count, strip`` of the heavy cells."""
+    if (coded := iceberg_keys(df, spec, minsig)) is not None:
+        codes, m = coded
+        return codes.decode(strip_cells(m.persist(), spec, k, thin, ["key"]))
     return strip_cells(iceberg_cube(df, spec, minsig), spec, k, thin)
 
 
@@ -123,10 +169,13 @@ def index_bounds(fp: DataFrame, index: DataFrame, spec: CubeSpec, minsig: int) -
 def index_sizes(df: DataFrame, spec: CubeSpec, k: int, minsig: int, thins: Sequence[int]) -> DataFrame:
     """Cells and stored strengths of indexes of several thicknesses and of the
     iceberg cube, and their size in bytes of eight for each strength."""
-    cube = iceberg_cube(df, spec, minsig).persist()
-    parts = [cube.agg(F.lit("iceberg").alias("structure"), F.countDistinct(F.struct("mask", *spec.names)).alias("cells"), F.count("*").alias("entries"))]
+    coded = iceberg_keys(df, spec, minsig)
+    cube = (coded[1] if coded else iceberg_cube(df, spec, minsig)).persist()
+    by = ["key"] if coded else ["mask", *spec.names]
+    per_cell = cube.groupBy(*by).agg(F.count("*").alias("o"))
+    parts = [per_cell.agg(F.lit("iceberg").alias("structure"), F.count("*").alias("cells"), F.coalesce(F.sum("o"), F.lit(0)).cast("long").alias("entries"))]
     for t in thins:
-        strips = strip_cells(cube, spec, k, t)
+        strips = strip_cells(cube, spec, k, t, by)
         parts.append(strips.agg(F.lit(f"thin_{t}").alias("structure"), F.count("*").alias("cells"), F.coalesce(F.sum(F.size("strip")), F.lit(0)).cast("long").alias("entries")))
     out = parts[0]
     for p in parts[1:]:
