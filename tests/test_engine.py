@@ -63,6 +63,7 @@ def test_slow_path_without_codes(spark, monkeypatch):
     df = spark.createDataFrame(data, SCHEMA)
     want = answer(search.scan_all(df, SPEC, 2, 8, M.inverse_rank()))
     monkeypatch.setattr(search, "codes_of", lambda fp, spec: None)
+    monkeypatch.setattr(search, "number_values", lambda found, spec: None)
     assert answer(search.scan_all(df, SPEC, 2, 8, M.inverse_rank())) == want
     s = search.Search(df, SPEC, 2, 8, M.inverse_rank())
     assert answer(s.run()) == want and s.counters.notes
