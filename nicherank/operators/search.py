@@ -259,7 +259,8 @@ class Search:
         apex = self.index.where("mask = 0").select("tuple_count").head() if self.weight == "index" else None
         self.n = apex[0] if apex else self.df.count()
         self.counters.jobs += 2
-        self.base = None
+        #: Coded rows without the dropped objects, and all of them: row counts need every object.
+        self.base = self.whole = None
         self.table: dict[tuple, Cell] = {}
         self.by_key: dict[int, Cell] = {}
         for row in own:
@@ -268,8 +269,9 @@ class Search:
             self.by_key[c.key] = c
         self.search(fp)
         out = self.report()
-        if self.base is not None:
-            self.base.unpersist()
+        for frame in (self.base, self.whole):
+            if frame is not None:
+                frame.unpersist()
         fp.unpersist()
         self.counters.seconds = time.perf_counter() - began
         return out
@@ -336,7 +338,7 @@ class Search:
         """Open the fact rows, coded and kept in memory (spilling to disk)."""
         # a sample that tells whether merging pays is itself a job: small tables are taken as they are
         rows = normalize(spread(self.df, self.n), self.spec)
-        self.base = merged(self.codes.encode(counted(rows)), self.spec, False if self.n <= FEW_ROWS else None).persist()
+        self.base = self.whole = merged(self.codes.encode(counted(rows)), self.spec, False if self.n <= FEW_ROWS else None).persist()
 
     def frame(self, cells: Sequence[Cell], parents: bool = False) -> DataFrame:
         """Keys and target strengths of some cells, and of each one's parents."""
@@ -359,9 +361,9 @@ class Search:
         return self.codes.expand(self.base if rows is None else rows, wanted)
 
     def count_rows(self, cells: Sequence[Cell]) -> None:
-        """Exact row counts of some cells, without any object key."""
+        """Exact row counts of some cells, over all objects and without any object key."""
         keys = self.frame(cells).select("key")
-        counts = self.expanded(cells).join(keys, "key", "left_semi").groupBy("key").agg(F.sum("c").alias("tuples"))
+        counts = self.expanded(cells, self.whole).join(keys, "key", "left_semi").groupBy("key").agg(F.sum("c").alias("tuples"))
         for row in counts.collect():
             c = self.by_key[row["key"]]
             c.tuples, c.guessed, c.state = row["tuples"], False, "alive"
@@ -427,7 +429,7 @@ class Search:
 
     def drop_global(self) -> None:
         """Objects whose total cannot beat the target in any cell still open
-        leave the base rows."""
+        leave the base rows, not the rows that cells are counted on."""
         if not self.objects_on or "objects" in self.appeal.reads:
             return
         open_ = [c for c in self.table.values() if not self.alive_only or c.state == "unseen" or c.state == "alive" and not self.hopeless(c)]
@@ -442,7 +444,8 @@ class Search:
         if kept < every:
             smaller = self.base.join(sized(keep.select("obj"), kept), "obj", "left_semi").select("packed", "obj", "s", "c").persist()
             smaller.count()
-            self.base.unpersist()
+            if self.base is not self.whole:
+                self.base.unpersist()
             self.base = smaller
         total.unpersist()
 

@@ -132,6 +132,30 @@ def test_object_dropping_leaves_answers(spark):
     assert few.counters.cells_aggregated <= many.counters.cells_aggregated
 
 
+def test_dropped_objects_still_count_as_rows(spark):
+    spec = CubeSpec((("a", "a"), ("b", "b")), "obj", None, "count")
+    tail = [("p", "x", 1)] * 2 + [("p", "x", o) for o in range(100, 200)] + [("p", "y", 2)] * 10 + [("q", "x", 3)] * 10
+    df = spark.createDataFrame(tail, "a string, b string, obj long")
+    appeal = M.rank_minus_penalty()
+    want = answer(search.scan_all(df, spec, 1, 1, appeal))
+    s = search.Search(df, spec, 1, 1, appeal, order="best_first")
+    assert answer(s.run()) == want and s.counters.objects_dropped > 0
+    assert want[0][1:6] == ("p", "x", 1, 101, 102)
+
+
+@pytest.mark.parametrize("appeal", [M.rank_minus_penalty(), M.iceberg(40)], ids=lambda a: a.name)
+def test_best_first_on_a_long_tail(spark, appeal):
+    df = tables.zipf_facts(spark, 3000, 900, (3, 4, 5), seed=3)
+    spec = CubeSpec((("x0", "x0"), ("x1", "x1"), ("x2", "x2")), "obj", "score")
+    dropped = 0
+    for target in (2, 9):
+        want = answer(search.scan_all(df, spec, target, 3, appeal))
+        s = search.Search(df, spec, target, 3, appeal, order="best_first")
+        assert answer(s.run()) == want
+        dropped += s.counters.objects_dropped
+    assert dropped > 0
+
+
 def test_screening(spark, sf):
     df, spec = tables.facts(spark, "/root/testdata/sf0.01", "CONV")
     kept, report = screening.screen_dimensions(df, spec, auto_unit=False)
