@@ -12,7 +12,9 @@ layouts with the block labels they were built with; :func:`train_crf` takes any
 other labelled pages.
 
 Defined cases: a null or empty page has the empty text; unclosed, crossed or
-cut-off tags, comments and raw-text elements end at the end of the page;
+cut-off tags, comments and raw-text elements end at the end of the page; drawings,
+choices, noscript and template are left out up to their own end tag, and without
+one the text after them stays;
 character references are decoded, and white space inside a block becomes one
 space; a page of any length is read once, and nothing is dropped from an article
 block; repeated rows and null ids or urls are kept.
@@ -34,10 +36,14 @@ from pyspark.sql import functions as F
 from nicherank.llm.common import record, slices
 
 TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(?P<raw>script|style|noscript|template|textarea|iframe|svg|select|title)\b[^>]*>.*?(?:</(?P=raw)\s*>|\Z)"
-    r"|<[!?][^>]*(?:>|\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attr>(?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+|[^>]*)(?:>|\Z)",
+    r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*)(?P<attr>(?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+|[^>]*)(?:>|\Z)",
     re.S | re.I,
 )
+#: Elements whose content is no markup, up to their end tag or the end of the page.
+RAW = {t: re.compile(rf"</{t}(?=[\s/>])[^>]*(?:>|\Z)", re.I) for t in "script style textarea title iframe".split()}
+#: Elements that are parsed and left out, and the tags that cannot stand in a drawing or a list of choices.
+SKIPPED = frozenset("svg select noscript template".split())
+BREAKS = frozenset("article aside blockquote body center dd div dl dt figure footer form h1 h2 h3 h4 h5 h6 header li main nav ol p pre section table tr td th ul".split())
 NAMES = re.compile(r"(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))", re.I)
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd mark q s samp small span strike strong sub sup time tt u var wbr label".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -56,12 +62,60 @@ class Block:
         self.text, self.linked, self.path = text, linked, path
 
 
+def after_tag(html: str, m: re.Match, foreign: bool = False) -> int:
+    """Where to read on after a tag: behind the content if that is raw text. In
+    a drawing (``foreign``) a self-closed element has none."""
+    end = RAW.get(m["tag"].lower()) if m["tag"] and not m["end"] else None
+    if end is None or foreign and m["attr"].endswith("/"):
+        return m.end()
+    close = end.search(html, m.end())
+    return close.end() if close else len(html)
+
+
+def skip_from(html: str, start: re.Match, around: set[str], known: dict[int, int]) -> int:
+    """Where to read on after the start tag of a skipped element: behind its own
+    end tag. Without one before an element around it ends or a tag comes that
+    cannot stand in it, a select ends there and the others count as empty.
+    ``known`` keeps the answers for elements of the same kind inside."""
+    if start.start() in known:
+        return known[start.start()]
+    kind = start["tag"].lower()
+    opened, inside, at = [start], {}, start.end()
+    while m := TOKEN.search(html, at):
+        tag = m["tag"] and m["tag"].lower()
+        if tag == kind:
+            if m["end"]:
+                known[opened.pop().start()] = m.end()
+                if not opened:
+                    return m.end()
+            elif kind in ("select", "noscript"):  # these do not nest
+                break
+            elif not m["attr"].endswith("/"):
+                opened.append(m)
+        elif tag and m["end"]:
+            if inside.get(tag):
+                inside[tag] -= 1
+            elif tag in around:
+                break
+        elif tag:
+            if tag in BREAKS and (kind == "select" or kind == "svg" and not inside.get("foreignobject")):
+                break
+            if tag not in VOID and tag not in RAW and not m["attr"].endswith("/"):
+                inside[tag] = inside.get(tag, 0) + 1
+        at = after_tag(html, m, kind == "svg")
+    stop = m.start() if m else len(html)
+    for o in opened:
+        known[o.start()] = stop if kind == "select" else o.end()
+    return known[start.start()]
+
+
 def leaf_blocks(html: str) -> list[Block]:
     """Non-empty leaf blocks in page order; ``path`` holds (tag, names)."""
     stack: list[tuple[str, tuple[str, ...]]] = []
     blocks: list[Block] = []
     text: list[str] = []
     linked, at, links = 0, 0, 0
+    known: dict[int, int] = {}
 
     def flush() -> None:
         nonlocal linked
@@ -72,16 +126,22 @@ def leaf_blocks(html: str) -> list[Block]:
             text.clear()
         linked = 0
 
-    for m in TOKEN.finditer(html):
+    while m := TOKEN.search(html, at):
         if m.start() > at:
             text.append(html[at : m.start()])
             if links:
                 linked += m.start() - at
-        at = m.end()
+        at = after_tag(html, m)
         tag = m["tag"]
         if tag is None:
             continue
         tag = tag.lower()
+        if tag in RAW and not m["end"]:
+            continue
+        if tag in SKIPPED:
+            if not m["end"] and not (tag == "svg" and m["attr"].endswith("/")):
+                at = skip_from(html, m, {t for t, _ in stack}, known)
+            continue
         if tag in INLINE:
             if tag == "a":
                 links = 0 if m["end"] else 1

@@ -176,6 +176,20 @@ def test_differencing_is_near_equal_and_padding_low():
     assert 1 - total / (packer.next * packing.CAPACITY) < 0.012
 
 
+def test_html_leaves_the_text_after_skipped_elements():
+    text = lambda html: [b.text for b in html_extract.leaf_blocks(html)]
+    tail = "<p>two</p>"
+    for html in ("<svg-icon name=x></svg-icon>", "<title-card>", "<select-menu>", "<svg class=i />", "<svg><title/><path d=x /></svg>", "<svg class=i>", "<noscript>", "<noscript><img src=x>",
+                 "<template>", "<select><option>red", "<svg><g>no</svg>", "<select><option>red</select>", "<noscript><p>no</p></noscript>", "<template><template>no</template><p>no</p></template>",
+                 "<svg><foreignObject><div>no</div></foreignObject></svg>", "<script>a < b</p></script >", "<noscript><noscript>no</noscript>"):
+        assert text(f"<p>one</p>{html}{tail}") == ["one", "two"], html
+        assert text(f"<div><p>one</p>{html}</div>{tail}") == ["one", "two"], html
+    assert text("<p>one <svg class=i /> two <select><option>red</select>three</p>") == ["one two three"]
+    assert text("<p>one</p><script>no</p><p>no") == ["one"] and text("<p>one<noscript>") == ["one"]
+    for html in ("<svg>", "<template>", "<noscript>", "<select>", "<svg><template>"):
+        assert text("<p>one</p>" + html * 20_000 + tail) == ["one", "two"]
+
+
 def test_html_extraction(spark):
     crf = html_extract.default_crf()
     held = [(html_extract.leaf_blocks(h), y) for h, y in html_extract.labelled_pages(120, seed=77)]
