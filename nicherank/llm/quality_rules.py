@@ -32,12 +32,18 @@ BASE = np.uint64(0x9DDFEA08EB382D69)
 @dataclass(frozen=True)
 class RepetitionLimits:
     """Base rules, and the largest share of word characters (in hundredths)
-    inside duplicated n-grams of each length and inside duplicated lines."""
+    inside duplicated n-grams of each length and inside duplicated lines.
+
+    The shares are the lowest multiples of 5 that no document of quality 1
+    exceeds among the labelled ones of sf0.1 that pass the base rules and are
+    not in the held-out fold (their largest: 25.5, 25.5, 17.7, and 12.7 in lines).
+    Limits near ``max_repeat_words`` would reject next to nothing, as a repeated
+    longer window lies inside repeated three-word windows."""
 
     min_words: int = 50
     max_repeat_words: int = 50
-    ngram_shares: tuple[tuple[int, int], ...] = ((5, 50), (7, 45), (10, 40))
-    line_share: int = 60
+    ngram_shares: tuple[tuple[int, int], ...] = ((5, 30), (7, 30), (10, 20))
+    line_share: int = 15
 
 
 class _Numbers(dict):

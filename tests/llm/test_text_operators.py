@@ -53,6 +53,17 @@ def test_quality_rules_keeps_columns_and_empty(spark):
     assert quality_rules.repetition_quality(docs(spark, [])).count() == 0
 
 
+def test_quality_rules_reject_beyond_the_base(spark):
+    words = [f"word{k}" for k in range(200)]
+    passage = " ".join(words[:36])
+    once, twice = " ".join(words), " ".join([passage, *words[36:164], passage])  # 72 of 200 words repeat
+    line = " ".join(words[:20])
+    lined = "\n".join([line, " ".join(words[20:100]), line])  # a sixth of the words stands in a repeated line
+    got = [(r.base_failed, r.kept) for r in quality_rules.repetition_quality(docs(spark, [once, twice, lined])).orderBy("doc_id").collect()]
+    assert got == [(False, True), (False, False), (False, False)]
+    assert [r.doc_id for r in quality_rules.keep_by_rules(docs(spark, [once, twice, lined])).collect()] == [0]
+
+
 def test_url_filters(spark):
     urls = ["http://Shop.Example.COM/en/71?x", "https://example.com/en/8", "ftp://a.net/de/8", "http://example.net/de/8#t", "http://sub.example.net/de/81", "http://x.org/es", "http://x.org/es/", None, "no scheme", "http://", "http://com/en/", "http://com.au/en/"]
     pages = spark.createDataFrame([(i, u, "h", "p") for i, u in enumerate(urls)] + [(1, urls[1], "h", "p")], "page_id long, url string, host string, path string")
