@@ -166,11 +166,13 @@ def train(texts: list[bytes], labels: list[int], weights: list[float], settings:
 
 def training_sample(docs: DataFrame, labels: DataFrame, settings: CnnSettings, key: str, text: str, label: str, fold: int | None = 1) -> tuple[list[bytes], list[int], list[float]]:
     """At most ``sample`` texts of each label from outside the held-out fold,
-    with weights that restore the label shares of all such rows."""
+    with weights that restore the label shares of all such rows whose text is in
+    ``docs``."""
     rows = labels.select(F.col(key).cast("long").alias("key"), F.col(label).cast("int").alias("label")).where(F.col("label").isin(0, 1) & F.col("key").isNotNull())
     if fold is not None:
         rows = rows.where(F.pmod(F.crc32(F.col("key").cast("string")), F.lit(3)) != fold)
-    rows = rows.groupBy("key").agg(F.max("label").alias("label"))
+    present = docs.select(F.col(key).cast("long").alias("key"))
+    rows = rows.groupBy("key").agg(F.max("label").alias("label")).join(present, "key", "left_semi")
     counts = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
     chosen: dict[int, int] = {}
     for y in (0, 1):  # at most twice the sample of ids and texts reach the driver

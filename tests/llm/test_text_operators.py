@@ -231,6 +231,14 @@ def test_viterbi_is_the_best_labelling():
         assert value(crf.decode(blocks)) == pytest.approx(max(value(y) for y in itertools.product((0, 1), repeat=n)))
 
 
+def test_training_sample_is_drawn_from_the_rows_left(spark):
+    labels = spark.createDataFrame([(i, int(i % 6 > 0)) for i in range(600)], "doc_id long, quality int")
+    settings = quality_cnn.CnnSettings(sample=5)
+    texts, marks, weights = quality_cnn.training_sample(docs(spark, [f"t{i}" for i in range(12)]), labels, settings, "doc_id", "text", "quality", None)
+    assert Counter(marks) == {0: 2, 1: 5} and {b"t0", b"t6"} < set(texts)
+    assert [sum(w for w, y in zip(weights, marks) if y == label) for label in (0, 1)] == pytest.approx([2, 10])
+
+
 def test_cnn_gradients_and_learning(spark):
     s = quality_cnn.CnnSettings(width=3, embed=2, filters=4, hidden=3, step=8)
     model = quality_cnn.ByteCnn(s)
