@@ -1,8 +1,8 @@
 """Packing documents into training windows by multiway differencing.
 
 Each document's ids (byte-level BPE, then an end id) are cut into full windows
-and a remainder; remainders are cut into short pieces and gathered into groups
-of about ``windows`` windows of tokens. Within a group, Karmarkar-Karp multiway
+and a remainder; remainders stay whole, but for the last few of a group, and are
+gathered into groups of about ``windows`` windows of tokens. Within a group, Karmarkar-Karp multiway
 differencing starts from one partial partition for each piece and keeps merging
 the two with the largest imbalances, heavy parts of one against light parts of
 the other, until one near-equal partition is left. If a window then exceeds the
@@ -17,7 +17,9 @@ running number; a task that is run again on the same input gives the same.
 Defined cases: a null or empty text is the end id alone; repeated rows are
 packed as often as they occur; null ids stay null; an empty table gives an
 empty result. ``<|endoftext|>`` inside a text is the special token, as for the
-public library. No token is dropped or repeated.
+public library. A text of any length and shape is encoded whole (runs of very
+many white-space characters by the public library itself). No token is dropped
+or repeated.
 """
 
 from __future__ import annotations
@@ -37,7 +39,7 @@ from nicherank.llm.common import keyed_text, record, slices
 END_ID = 0
 CAPACITY = 1024
 #: Windows of one group, longest piece of a remainder, and tokens a window left free on average.
-WINDOWS, PIECE, SLACK = 16, 192, 6
+WINDOWS, PIECE, SLACK = 48, CAPACITY, 8
 DDL = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
@@ -46,7 +48,9 @@ def encoder(path: str):
     """The byte-level vocabulary ``path`` as an encoder of whole texts.
 
     The ranks file beside it holds the same vocabulary; its library is about
-    three times as fast and gives the same ids (see the tests).
+    three times as fast and gives the same ids (see the tests). Its pattern
+    matcher gives up on runs of several hundred thousand white-space characters;
+    :func:`token_ids` then asks :func:`patient`.
     """
     from nicherank import _tokenizer_assets
     import tiktoken
@@ -60,8 +64,24 @@ def encoder(path: str):
     return tiktoken.Encoding("byte_bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
 
-def token_ids(own, text: str) -> np.ndarray:
-    ids = own.encode_to_numpy(text, allowed_special="all") if text else np.zeros(0, np.uint32)
+@lru_cache(maxsize=2)
+def patient(path: str):
+    """The same vocabulary in the library that defines the ids; it takes texts
+    of any shape."""
+    from tokenizers import Tokenizer
+
+    own = Tokenizer.from_file(path)
+    own.no_truncation()
+    own.no_padding()
+    return own
+
+
+def token_ids(path: str, text: str) -> np.ndarray:
+    """The ids of a whole text, then the end id."""
+    try:
+        ids = encoder(path).encode_to_numpy(text, allowed_special="all") if text else np.zeros(0, np.uint32)
+    except ValueError:  # the pattern matcher ran out of its stack
+        ids = np.array(patient(path).encode(text, add_special_tokens=False).ids, np.uint32)
     return np.append(ids.astype("<u4"), np.uint32(END_ID)).astype("<u4")
 
 
@@ -157,12 +177,11 @@ def pack_documents(df: DataFrame, path: str | None = None, key: str = "doc_id",
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        own = encoder(path)
         packer = Packer(TaskContext.get().partitionId() << 40, capacity)
         done: list[tuple] = []
         for part in slices(batches, "text"):
             for doc, text in zip(part.column("key").to_pylist(), part.column("text").to_pylist()):
-                done += packer.add(doc, token_ids(own, text))
+                done += packer.add(doc, token_ids(path, text))
             if done:
                 yield record(schema, **dict(zip(schema.names, zip(*done))))
                 done = []
