@@ -5,7 +5,8 @@ chunks that cover the whole text. Each filter is max-pooled within its chunk;
 the largest and the mean pooled value over all chunks feed one small hidden
 layer and a logistic output. Training is plain Adam on the driver over a
 bounded, documented sample of labelled rows (``sample`` per label, chosen by a
-hash of the id over all labelled rows; whole texts); scoring is one map stage.
+hash of the id over all labelled rows; whole texts, as many as fit into
+``sample_bytes``); scoring is one map stage.
 
 Because of max-pooling, gradients reach only the windows that won, so a
 training step costs little more than a forward pass.
@@ -14,7 +15,9 @@ Defined cases: a null or empty text is scored as one window of padding; a text
 of any length is processed in blocks of bounded memory; labels other than 0 and
 1 and unlabelled rows are not learned from; with no labelled row of one class
 the score is the share of label 1 (0.5 with no labelled row at all); repeated
-rows and null ids are kept.
+rows and null ids are kept, and of several texts with one id the smallest is
+learned from; a labelled text longer than what ``sample_bytes`` leaves is scored
+but not learned from.
 """
 
 from __future__ import annotations
@@ -39,6 +42,8 @@ class CnnSettings:
     #: A chunk is two steps long and starts one step after the chunk before it.
     step: int = 256
     sample: int = 1500
+    #: Bytes of training texts that reach the driver, at most, for each label.
+    sample_bytes: int = 64 << 20
     epochs: int = 14
     batch: int = 32
     rate: float = 0.01
@@ -179,9 +184,16 @@ def training_sample(docs: DataFrame, labels: DataFrame, settings: CnnSettings, k
         chosen |= {r["key"]: y for r in rows.where(F.col("label") == y).orderBy(F.xxhash64("key"), "key").limit(settings.sample).select("key").collect()}
     if not chosen:
         return [], [], []
-    got = keyed_text(docs, key, text).where(F.col("key").isin(list(chosen))).collect()
-    first = {r["key"]: r["text"] for r in sorted(got, key=lambda r: (r["key"], r["text"]), reverse=True)}
-    taken = [(k, t, chosen[k]) for k, t in sorted(first.items())]
+    # one text for each id, settled before anything is sent: an id may be repeated in any number of rows
+    texts = keyed_text(docs, key, text).where(F.col("key").isin(list(chosen))).groupBy("key").agg(F.min("text").alias("text")).persist()
+    left, fit = dict.fromkeys((0, 1), settings.sample_bytes), []
+    for r in texts.select("key", F.octet_length("text").alias("size")).orderBy(F.xxhash64("key"), "key").collect():
+        if r["size"] <= left[chosen[r["key"]]]:
+            left[chosen[r["key"]]] -= r["size"]
+            fit.append(r["key"])
+    taken = [(r["key"], r["text"], chosen[r["key"]]) for r in texts.where(F.col("key").isin(fit)).collect()] if fit else []
+    texts.unpersist()
+    taken.sort(key=lambda r: r[0])
     share = {y: max(1, sum(r[2] == y for r in taken)) for y in (0, 1)}
     return [t.encode() for _, t, _ in taken], [y for _, _, y in taken], [counts[y] / share[y] for _, _, y in taken]
 
