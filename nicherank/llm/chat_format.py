@@ -15,7 +15,9 @@ one run.
 
 Defined cases: null text or role: empty; null conversation ids form one
 conversation; equal turn numbers are ordered by role, then text hash, then
-text; repeated rows are repeated turns; an empty table gives an empty result.
+text; repeated rows are repeated turns; an empty table gives an empty result. A
+turn longer than a run is a run of its own, in a few times its bytes of memory;
+one of 2 GiB when formatted cannot be a Spark value and raises ``ValueError``.
 """
 
 from __future__ import annotations
@@ -35,12 +37,15 @@ from nicherank.llm.common import slices
 TAIL = b" </turn>\n"
 #: A run is closed at about so many bytes of text.
 RUN_BYTES = 4 << 20
+#: Segments of so many bytes are copied one by one.
+LONG = 1 << 16
 
 RUN_SCHEMA = "conv_id long, part int, run int, n_turns long, formatted binary, loss_starts array<long>, loss_ends array<long>"
 
 
 def escape(column: pa.Array, role: bool = False) -> pa.Array:
-    """Escape a string column (vectorised)."""
+    """Escape a string column (vectorised; 64-bit offsets, since escapes add bytes)."""
+    column = column.cast(pa.large_string())
     out = pc.replace_substring(column, "\\", "\\\\")
     out = pc.replace_substring(out, "###", "\\#\\#\\#")
     out = pc.replace_substring(out, "</turn>", "<\\/turn>")
@@ -48,7 +53,15 @@ def escape(column: pa.Array, role: bool = False) -> pa.Array:
 
 
 def unescape(data: bytes) -> bytes:
-    return re.sub(rb"\\(.)", rb"\1", data, flags=re.S) if b"\\" in data else data
+    """Undo :func:`escape`: in a row of backslashes every other one, from the
+    first, is an escape."""
+    if len(data) < LONG:
+        return re.sub(rb"\\(.)", rb"\1", data, flags=re.S) if b"\\" in data else data
+    values = np.frombuffer(data, np.uint8)
+    at = np.flatnonzero(values[:-1] == ord("\\"))
+    first = np.concatenate([[True], np.diff(at) > 1])[: len(at)]
+    within = np.arange(len(at)) - np.maximum.accumulate(np.where(first, np.arange(len(at)), 0))
+    return np.delete(values, at[within % 2 == 0]).tobytes()
 
 
 def _bytes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -60,15 +73,23 @@ def _bytes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _scatter(out: np.ndarray, values: np.ndarray, offsets: np.ndarray, places: np.ndarray) -> None:
-    """Copy segment k of ``values`` to ``places[k]`` of ``out``."""
-    if len(values):
-        out[np.arange(len(values)) + np.repeat(places - offsets[:-1], np.diff(offsets))] = values
+    """Copy segment k of ``values`` to ``places[k]`` of ``out``: short segments
+    by index, ``LONG`` ones each as a whole (an index is 16 times the text)."""
+    sizes = np.diff(offsets)
+    long = sizes >= LONG
+    for k in np.flatnonzero(long).tolist():
+        out[places[k] : places[k] + sizes[k]] = values[offsets[k] : offsets[k + 1]]
+    sizes, begin, places = sizes[~long], offsets[:-1][~long], places[: len(long)][~long]
+    if len(sizes) and (total := int(sizes.sum())):
+        step = np.arange(total) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+        out[step + np.repeat(places, sizes)] = values[step + np.repeat(begin, sizes)]
 
 
 def assemble(roles: pa.Array, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """One buffer with all formatted turns; where each turn starts (one entry
     more than turns), and where its content starts and ends."""
-    head, head_at = _bytes_of(pc.binary_join_element_wise("### ", escape(roles, role=True), ": ", ""))
+    before, after, none = (pa.scalar(x, pa.large_string()) for x in ("### ", ": ", ""))
+    head, head_at = _bytes_of(pc.binary_join_element_wise(before, escape(roles, role=True), after, none))
     body, body_at = _bytes_of(escape(texts))
     n, tail = len(texts), np.frombuffer(TAIL, np.uint8)
     sizes = np.diff(head_at) + np.diff(body_at) + len(tail)
@@ -119,6 +140,8 @@ def format_chat(df: DataFrame, conv: str = "conv_id", turn: str = "turn", role:
             of = np.repeat(starts[bounds[:-1]], np.diff(k))  # spans count from the start of their run
             lists = [pa.ListArray.from_arrays(pa.array(k, pa.int32()), pa.array(x[lossy] - of, pa.int64())) for x in (content, ends)]
             n = len(bounds) - 1
+            if starts[-1] >= 1 << 31:
+                raise ValueError("a formatted turn is longer than the 2 GiB that one Spark value can hold")
             at = starts[bounds].astype(np.int32)
             data = pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(at), pa.py_buffer(out)])
             yield pa.RecordBatch.from_arrays(
