@@ -55,11 +55,86 @@ FENCES = frozenset("article section main div body table ul ol nav aside header f
 CONTAINERS = FENCES - {"table", "ul", "ol"}
 
 
-class Block:
-    __slots__ = ("text", "linked", "path")
+class Node:
+    """An element with its ancestors as a linked path. Elements of one tag and
+    one set of names under one parent share their node, so that a page's paths
+    take memory for each distinct one once, however deep they are."""
+
+    __slots__ = ("tag", "names", "parent", "fresh", "near", "children")
+
+    def __init__(self, tag: str = "", names: tuple[str, ...] = (), parent: Node | None = None, fresh: tuple[str, ...] = ()):
+        self.tag, self.names, self.parent = tag, names, parent
+        #: Names that no element above has.
+        self.fresh = fresh
+        self.near: Node | None = self if tag in CONTAINERS else parent.near if parent else None
+        self.children: dict[tuple, Node] = {}
+
+    def path(self, most: int) -> list[Node]:
+        """The last ``most`` elements of the path, outermost first."""
+        out, node = [], self
+        while node.parent is not None and len(out) < most:
+            out.append(node)
+            node = node.parent
+        return out[::-1]
 
-    def __init__(self, text: str, linked: int, path: tuple):
-        self.text, self.linked, self.path = text, linked, path
+
+class Block:
+    __slots__ = ("text", "linked", "node")
+
+    def __init__(self, text: str, linked: int, node: Node):
+        self.text, self.linked, self.node = text, linked, node
+
+
+class Open:
+    """The open elements, with what is asked about them kept up to date, so that
+    no question walks the stack."""
+
+    def __init__(self) -> None:
+        self.root = Node()
+        self.nodes: list[Node] = []
+        self.at: dict[str, list[int]] = {}
+        self.fences: list[int] = []
+        self.names: dict[str, int] = {}
+
+    @property
+    def last(self) -> Node:
+        return self.nodes[-1] if self.nodes else self.root
+
+    def push(self, tag: str, names: tuple[str, ...]) -> None:
+        above = self.last
+        node = above.children.get((tag, names))
+        if node is None:
+            fresh = tuple(w for w in dict.fromkeys(names) if not self.names.get(w))
+            node = above.children[tag, names] = Node(tag, names, above, fresh)
+        for w in names:
+            self.names[w] = self.names.get(w, 0) + 1
+        self.at.setdefault(tag, []).append(len(self.nodes))
+        if tag in FENCES:
+            self.fences.append(len(self.nodes))
+        self.nodes.append(node)
+
+    def pop(self) -> None:
+        node = self.nodes.pop()
+        for w in node.names:
+            self.names[w] -= 1
+        self.at[node.tag].pop()
+        if node.tag in FENCES:
+            self.fences.pop()
+
+    def has(self, tag: str) -> bool:
+        return bool(self.at.get(tag))
+
+    def close(self, tag: str) -> bool:
+        """End the innermost element of a tag and all in it, unless a fence
+        stands between."""
+        if not self.has(tag):
+            return False
+        k = self.at[tag][-1]
+        if tag not in FENCES and self.fences and self.fences[-1] > k:
+            return False
+        while len(self.nodes) > k:
+            self.pop()
+        return True
 
 
 def after_tag(html: str, m: re.Match, foreign: bool = False) -> int:
@@ -72,7 +147,7 @@ def after_tag(html: str, m: re.Match, foreign: bool = False) -> int:
     return close.end() if close else len(html)
 
 
-def skip_from(html: str, start: re.Match, around: set[str], known: dict[int, int]) -> int:
+def skip_from(html: str, start: re.Match, around: Open, known: dict[int, int]) -> int:
     """Where to read on after the start tag of a skipped element: behind its own
     end tag. Without one before an element around it ends or a tag comes that
     cannot stand in it, a select ends there and the others count as empty.
@@ -95,7 +170,7 @@ def skip_from(html: str, start: re.Match, around: set[str], known: dict[int, int
         elif tag and m["end"]:
             if inside.get(tag):
                 inside[tag] -= 1
-            elif tag in around:
+            elif around.has(tag):
                 break
         elif tag:
             if tag in BREAKS and (kind == "select" or kind == "svg" and not inside.get("foreignobject")):
@@ -110,8 +185,8 @@ def skip_from(html: str, start: re.Match, around: set[str], known: dict[int, int
 
 
 def leaf_blocks(html: str) -> list[Block]:
-    """Non-empty leaf blocks in page order; ``path`` holds (tag, names)."""
-    stack: list[tuple[str, tuple[str, ...]]] = []
+    """Non-empty leaf blocks in page order, each with its innermost element."""
+    stack = Open()
     blocks: list[Block] = []
     text: list[str] = []
     linked, at, links = 0, 0, 0
@@ -122,7 +197,7 @@ def leaf_blocks(html: str) -> list[Block]:
         if text:
             words = " ".join(unescape("".join(text)).split())
             if words:
-                blocks.append(Block(words, linked, tuple(stack)))
+                blocks.append(Block(words, linked, stack.last))
             text.clear()
         linked = 0
 
@@ -140,7 +215,7 @@ def leaf_blocks(html: str) -> list[Block]:
             continue
         if tag in SKIPPED:
             if not m["end"] and not (tag == "svg" and m["attr"].endswith("/")):
-                at = skip_from(html, m, {t for t, _ in stack}, known)
+                at = skip_from(html, m, stack, known)
             continue
         if tag in INLINE:
             if tag == "a":
@@ -150,46 +225,47 @@ def leaf_blocks(html: str) -> list[Block]:
         if tag in VOID:
             continue
         if m["end"]:
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == tag:
-                    del stack[k:]
-                    links = 0
-                    break
-                if stack[k][0] in FENCES and tag not in FENCES:
-                    break
+            if stack.close(tag):
+                links = 0
             continue
-        while stack and (stack[-1][0] == "p" or tag in CLOSED_BY.get(stack[-1][0], ())):
+        while stack.nodes and (stack.last.tag == "p" or tag in CLOSED_BY.get(stack.last.tag, ())):
             stack.pop()
         attr = m["attr"]
         names = tuple(w for g in NAMES.findall(attr) for w in re.split(r"[^a-z]+", "".join(g).lower()) if w) if attr else ()
         if not attr or not attr.endswith("/"):
-            stack.append((tag, names))
+            stack.push(tag, names)
     if at < len(html):
         text.append(html[at:])
     flush()
     return blocks
 
 
+def place_features(node: Node) -> list[str]:
+    """Features of a block's element, but for the names along its path."""
+    near = node.near or Node()
+    out = [f"in:{e.tag}" for e in node.path(8)]
+    out += [f"near:{near.tag}{'+' if near.names else ''}", *(f"near-named:{w}" for w in near.names)]
+    out += [f"parent:{node.tag}", f"last:{'/'.join(e.tag for e in node.path(2))}"] if node.parent else ["parent:"]
+    return list(dict.fromkeys(out))
+
+
+def own_features(b: Block, k: int, n: int) -> tuple[str, ...]:
+    """Features of the text of block ``k`` of ``n``."""
+    size, share = len(b.text), b.linked / max(1, len(b.text))
+    return (
+        "bias", f"size:{min(7, size.bit_length() // 2)}", f"links:{0 if not b.linked else 1 + min(2, int(3 * share))}",
+        f"stop:{b.text[-1] in '.!?:;…'}", f"commas:{min(3, b.text.count(','))}", f"sign:{'©' in b.text or '|' in b.text}",
+        f"place:{0 if k == 0 else 2 if k == n - 1 else 1}",
+    )
+
+
 def features(blocks: list[Block]) -> list[list[str]]:
     """Names of the binary features of each block."""
-    out, n = [], len(blocks)
-    known: dict[tuple, list[str]] = {}
-    for k, b in enumerate(blocks):
-        path = known.get(b.path)
-        if path is None:
-            path = [f"in:{t}" for t, _ in b.path[-8:]]
-            path += [f"named:{w}" for _, names in b.path for w in names]
-            near = next(((t, names) for t, names in reversed(b.path) if t in CONTAINERS), ("", ()))
-            path += [f"near:{near[0]}{'+' if near[1] else ''}", *(f"near-named:{w}" for w in near[1])]
-            path += [f"parent:{b.path[-1][0]}", f"last:{'/'.join(t for t, _ in b.path[-2:])}"] if b.path else ["parent:"]
-            known[b.path] = path = list(dict.fromkeys(path))
-        size, share = len(b.text), b.linked / max(1, len(b.text))
-        out.append([
-            *path, "bias", f"size:{min(7, size.bit_length() // 2)}", f"links:{0 if not b.linked else 1 + min(2, int(3 * share))}",
-            f"stop:{b.text[-1] in '.!?:;…'}", f"commas:{min(3, b.text.count(','))}", f"sign:{'©' in b.text or '|' in b.text}",
-            f"place:{0 if k == 0 else 2 if k == n - 1 else 1}",
-        ])
-    return out
+    known: dict[Node, list[str]] = {}
+    for b in blocks:
+        if b.node not in known:
+            known[b.node] = place_features(b.node) + [f"named:{w}" for e in b.node.path(1 << 30) for w in e.fresh]
+    return [[*known[b.node], *own_features(b, k, len(blocks))] for k, b in enumerate(blocks)]
 
 
 class BlockCrf:
@@ -198,15 +274,38 @@ class BlockCrf:
     def __init__(self, index: dict[str, int], emit: np.ndarray, step: np.ndarray, first: np.ndarray):
         self.index, self.emit, self.step, self.first = index, emit, step, first
 
-    def potentials(self, rows: list[list[str]]) -> np.ndarray:
+    def total(self, names: Iterable[str]) -> np.ndarray:
         get = self.index.get
-        return np.array([self.emit[[j for f in r if (j := get(f)) is not None]].sum(0) for r in rows])
+        return self.emit[[j for f in names if (j := get(f)) is not None]].sum(0)
+
+    def potentials(self, blocks: list[Block]) -> np.ndarray:
+        """Scores of both states for each block. What the names along a path add
+        is summed up once for each element, from its parent's sum."""
+        named: dict[Node, np.ndarray] = {}
+        placed: dict[Node, np.ndarray] = {}
+        own: dict[tuple, np.ndarray] = {}
+        out = np.empty((len(blocks), 2))
+        for k, b in enumerate(blocks):
+            if b.node not in placed:
+                chain, node = [], b.node
+                while node is not None and node not in named:
+                    chain.append(node)
+                    node = node.parent
+                for e in reversed(chain):
+                    above = named[e.parent] if e.parent is not None else np.zeros(2)
+                    named[e] = above + self.total(f"named:{w}" for w in e.fresh) if e.fresh else above
+                placed[b.node] = self.total(place_features(b.node)) + named[b.node]
+            f = own_features(b, k, len(blocks))
+            if f not in own:
+                own[f] = self.total(f)
+            out[k] = placed[b.node] + own[f]
+        return out
 
     def decode(self, blocks: list[Block]) -> list[int]:
         """The most probable labels (Viterbi)."""
         if not blocks:
             return []
-        score = self.potentials(features(blocks)).tolist()
+        score = self.potentials(blocks).tolist()
         step, back = self.step.tolist(), []
         a, b = score[0][0] + float(self.first[0]), score[0][1] + float(self.first[1])
         for s in score[1:]:
