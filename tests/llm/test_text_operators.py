@@ -3,10 +3,12 @@
 import hashlib
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from nicherank.llm import bpe, chat_format, html_extract, packing, quality_cnn, quality_rules, url_filters
@@ -107,6 +109,28 @@ def test_chat_round_trip(spark):
     assert chat_format.chat_digests(chat_format.format_chat(spark.createDataFrame([], "conv_id long, turn long, role string, text string"))).count() == 0
 
 
+def test_chat_very_long_turn(spark):
+    big = "ü### </turn> \\ hello " * 2_500_000  # over 50 MB
+    roles, texts = pa.array(["user", "assistant", "user"]), pa.array(["a\\b", big, "###"])
+    out, starts, content, ends = chat_format.assemble(roles, texts)
+    assert [(r.decode(), t.decode()) for r, t in chat_format.parse(out.tobytes())] == list(zip(roles.to_pylist(), texts.to_pylist()))
+    assert chat_format.unescape(out[content[1] : ends[1]].tobytes()).decode() == big
+    small = "ü### </turn> \\ " * 400_000
+    rows = [(1, 0, "user", "x"), (1, 1, "assistant", small), (1, 2, "user", None)]
+    got = chat_format.chat_digests(chat_format.format_chat(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))).collect()
+    assert got[0].n_turns == 3 and got[0].loss_chars == len(small) and got[0].loss_sha256 == hashlib.sha256(small.encode()).hexdigest()
+
+
+def test_chat_long_and_short_segments_unescape_alike():
+    rng = random.Random(6)
+    for _ in range(300):
+        text = "".join(rng.choice(["\\", "#", "###", "a", "</turn>"]) for _ in range(rng.randint(1, 12)))
+        one = chat_format.escape(pa.array([text]))[0].as_py().encode()
+        many = chat_format.escape(pa.array([text * 20_000]))[0].as_py().encode()
+        assert chat_format.unescape(one).decode() == text
+        assert chat_format.unescape(many).decode() == text * 20_000
+
+
 FUZZ = random.Random(9)
 STRANGE = ["".join(FUZZ.choice(["a", "the", "'s", " ", "  ", "\n", "\t", "9", "ß", "İ", "Σ", "\x85", "\x1c", "é", "<|endoftext|>", "ﬁ", "日本", "\U0001f600", "é", chr(FUZZ.randint(33, 0x2FF))]) for _ in range(FUZZ.randint(0, 40))) for _ in range(400)]
 
@@ -169,6 +193,16 @@ def test_packing_places_every_token_once(spark):
     assert packing.pack_documents(docs(spark, [])).count() == 0
 
 
+def test_packing_encodes_long_runs_of_one_character(spark):
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(packing.default_path())
+    for text in (" " * 1_000_000, "\n" * 1_000_000, "a" * 1_000_000, "x" + " \t" * 500_000 + "y"):
+        assert packing.token_ids(packing.default_path(), text).tolist() == [*library.encode(text, add_special_tokens=False).ids, 0]
+    rows = packing.pack_documents(docs(spark, [" " * 1_000_000, "after"])).collect()
+    assert sum(r.length for r in rows if r.doc_id == 0) == 1_000_001
+
+
 def test_differencing_is_near_equal_and_padding_low():
     rng = random.Random(2)
     sizes = [rng.randint(1, 190) for _ in range(160)]
@@ -201,6 +235,22 @@ def test_html_leaves_the_text_after_skipped_elements():
         assert text("<p>one</p>" + html * 20_000 + tail) == ["one", "two"]
 
 
+def test_html_deep_nesting_takes_linear_work():
+    crf, began = html_extract.default_crf(), time.process_time()
+    names = [f"{'q' * (k % 40)}{'z' * (k // 40 % 40)}" for k in range(20_000)]
+    for html in ("<div>x" * 20_000, "".join(f"<div class=n{n}>x " for n in names), "<div>x" * 20_000 + "</b></foo></p><svg>" * 20_000):
+        assert len(html_extract.leaf_blocks(html)) >= 20_000
+        crf.main_text(html)
+    assert time.process_time() - began < 60  # quadratic work took minutes
+    # the path of a block names each word once, and what the sums say equals the listed features
+    blocks = html_extract.leaf_blocks('<main class="a b"><div class="b c"><section id=a><p class=a>x</p><p class=a>y</p></section></div><p>z</p></main>')
+    assert [[f for f in r if f.startswith("named:")] for r in html_extract.features(blocks)] == [["named:a", "named:b", "named:c"]] * 2 + [["named:a", "named:b"]]
+    assert blocks[0].node is blocks[1].node
+    held = [html_extract.leaf_blocks(h) for h, _ in html_extract.labelled_pages(20, seed=3)]
+    for page in [blocks, *held]:
+        assert np.allclose(crf.potentials(page), [crf.total(r) for r in html_extract.features(page)])
+
+
 def test_html_extraction(spark):
     crf = html_extract.default_crf()
     held = [(html_extract.leaf_blocks(h), y) for h, y in html_extract.labelled_pages(120, seed=77)]
@@ -222,8 +272,8 @@ def test_viterbi_is_the_best_labelling():
         n = int(rng.integers(1, 7))
         crf = html_extract.BlockCrf({}, np.zeros((0, 2)), rng.normal(size=(2, 2)), rng.normal(size=2))
         scores = rng.normal(size=(n, 2))
-        crf.potentials = lambda rows, s=scores: s
-        blocks = [html_extract.Block("x", 0, ()) for _ in range(n)]
+        crf.potentials = lambda blocks, s=scores: s
+        blocks = [html_extract.Block("x", 0, html_extract.Node()) for _ in range(n)]
 
         def value(y):
             return crf.first[y[0]] + sum(scores[t, y[t]] for t in range(n)) + sum(crf.step[y[t - 1], y[t]] for t in range(1, n))
@@ -239,6 +289,43 @@ def test_training_sample_is_drawn_from_the_rows_left(spark):
     assert [sum(w for w, y in zip(weights, marks) if y == label) for label in (0, 1)] == pytest.approx([2, 10])
 
 
+def test_training_sample_with_repeated_ids_and_a_byte_bound(spark):
+    labels = spark.createDataFrame([(i, i % 2) for i in range(8)], "doc_id long, quality int")
+    df = docs(spark, [f"t{i}" for i in range(8)]).unionByName(spark.createDataFrame([(3, t, "k", "n", "x") for t in ["b", "a" * 50, "a"] * 2000], DOCS))
+    many = df.unionByName(df).unionByName(spark.createDataFrame([(5, "x" * 100_000, "k", "n", "x")] * 3, DOCS).where("false"))
+    texts, marks, _ = quality_cnn.training_sample(many, labels, quality_cnn.CnnSettings(), "doc_id", "text", "quality", None)
+    assert sorted(texts) == sorted([b"t0", b"t1", b"t2", b"a", b"t4", b"t5", b"t6", b"t7"]) and len(marks) == 8
+    long = docs(spark, ["x" * 1000 if i == 4 else f"t{i}" for i in range(8)])
+    texts, marks, weights = quality_cnn.training_sample(long, labels, quality_cnn.CnnSettings(sample_bytes=8), "doc_id", "text", "quality", None)
+    assert Counter(marks) == {0: 3, 1: 4} and max(map(len, texts)) == 2
+    assert [sum(w for w, y in zip(weights, marks) if y == label) for label in (0, 1)] == pytest.approx([4, 4])
+
+
+def test_cnn_held_out_quality(spark):
+    sf = "/root/testdata/sf0.01"
+    docs_, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    rows = quality_cnn.score_quality(docs_, labels).where("held_out").join(labels, "doc_id").select("score", "predicted", "quality").collect()
+    right = sum(r.predicted == r.quality for r in rows) / len(rows)
+    most = max(Counter(r.quality for r in rows).values()) / len(rows)
+    good, bad = ([r.score for r in rows if r.quality == y] for y in (1, 0))
+    auc = sum((g > b) + (g == b) / 2 for g in good for b in bad) / (len(good) * len(bad))
+    assert right > most and auc > 0.95
+
+
+def test_cnn_score_against_a_plain_forward_pass():
+    model = quality_cnn.ByteCnn(quality_cnn.CnnSettings(width=3, embed=2, filters=4, hidden=3, step=4))
+    s, w, rng = model.s, model.w, random.Random(2)
+    for n in (0, 1, 3, 4, 9, 21, 200):
+        text = bytes(rng.choices(range(256), k=n))
+        x = list(text) + [256] * max(0, s.width - n)
+        windows = [np.concatenate([w["embed"][b] for b in x[k : k + s.width]]) @ w["conv"] + w["conv_bias"] for k in range(len(x) - s.width + 1)]
+        steps = [np.max(windows[k : k + s.step], axis=0) for k in range(0, len(windows), s.step)]
+        chunks = np.maximum([np.maximum(a, b) for a, b in zip(steps, steps[1:])] or steps, 0)
+        f = np.concatenate([chunks.max(0), chunks.mean(0)])
+        h = np.maximum(f @ w["mix"] + w["mix_bias"], 0)
+        assert model.score(text) == pytest.approx(1 / (1 + np.exp(-(h @ w["out"] + w["out_bias"][0]))), abs=1e-5)
+
+
 def test_cnn_gradients_and_learning(spark):
     s = quality_cnn.CnnSettings(width=3, embed=2, filters=4, hidden=3, step=8)
     model = quality_cnn.ByteCnn(s)
