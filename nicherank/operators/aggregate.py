@@ -15,14 +15,23 @@ BROADCAST_CELLS = 200_000
 #: Values of a target that are turned into a filter of a scan, at most.
 FILTER_VALUES = 5_000
 
-#: Tables of up to so many rows are dealt out evenly before any work on them.
-FEW_ROWS = 20_000_000
+#: Tables of up to so many bytes are dealt out evenly before any work on them.
+FEW_BYTES = 1 << 30
+#: Rows that one core expands and aggregates in the time that is worth a job of its own.
+WAVE_ROWS = 8_000_000
 
 
-def spread(df: DataFrame, n: int) -> DataFrame:
+def short(df: DataFrame) -> bool:
+    """Whether the tables that ``df`` reads are small together, by the sizes
+    that the planner knows (no job)."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    return sum(int(leaves.apply(i).stats().sizeInBytes()) for i in range(leaves.size())) <= FEW_BYTES
+
+
+def spread(df: DataFrame) -> DataFrame:
     """A short table is often one file, hence one task; its rows are dealt to
     all cores before they are coded and expanded. Longer ones stay as read."""
-    return df.repartition(df.sparkSession.sparkContext.defaultParallelism) if n <= FEW_ROWS else df
+    return df.repartition(df.sparkSession.sparkContext.defaultParallelism) if short(df) else df
 
 
 def base_cuboid(rows: DataFrame, spec: CubeSpec) -> DataFrame:

@@ -19,6 +19,8 @@ from nicherank.schema import CubeSpec
 
 #: Values of targets that the driver numbers, at most.
 MOST_VALUES = 500_000
+#: Values of a dimension that are told apart without a join, at most.
+FEW_VALUES = 12
 #: Cuboids whose keys are generated as one array expression; more are made by a higher-order function.
 INLINE = 80
 
@@ -39,8 +41,13 @@ class Codes:
         return sum(self.values[i][v] << self.shifts[i] for i, v in enumerate(dims) if mask >> i & 1)
 
     def _code(self, df: DataFrame, i: int) -> tuple[DataFrame, Column]:
-        """The code column of dimension ``i``; its short list of values is joined
-        by broadcast (null equals null)."""
+        """The code column of dimension ``i`` (null equals null): a few values are
+        tested in generated code, a longer list is joined by broadcast."""
+        if len(self.values[i]) <= FEW_VALUES:
+            code = F.lit(0)
+            for v, k in self.values[i].items():
+                code = F.when(F.col(f"d{i}").isNull() if v is None else F.col(f"d{i}") == v, F.lit(k)).otherwise(code)
+            return df, code.cast("long")
         frame = df.sparkSession.createDataFrame(list(self.values[i].items()), f"cv{i} string, cc{i} long")
         out = df.join(F.broadcast(frame) if len(self.values[i]) <= 200_000 else frame, F.col(f"d{i}").eqNullSafe(F.col(f"cv{i}")), "left")
         return out, F.coalesce(F.col(f"cc{i}"), F.lit(0))

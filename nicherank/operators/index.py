@@ -70,7 +70,7 @@ def heavy_keys(base: DataFrame, codes: Codes, minsig: int) -> tuple[DataFrame, i
 def iceberg_keys(df: DataFrame, spec: CubeSpec, minsig: int) -> tuple[Codes, DataFrame] | None:
     """Codes, and ``key, obj, m, c`` of every object in every heavy cell;
     ``None`` if the values do not fit one key."""
-    rows = normalize(spread(df, df.count()), spec)
+    rows = normalize(spread(df), spec)
     codes = codes_of_all(rows, spec)
     if codes is None:
         return None

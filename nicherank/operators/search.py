@@ -15,19 +15,20 @@ from __future__ import annotations
 
 import heapq
 import time
-from collections.abc import Sequence
-from dataclasses import dataclass
+from collections.abc import Iterable, Sequence
+from dataclasses import dataclass, replace
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nicherank.functions.measures import Appeal, appeal_column
-from nicherank.operators.aggregate import FEW_ROWS, base_cuboid, beats, counted, live_dims, rank_cells, relevant, sized, spread, strength_of, strengths
+from nicherank.operators.aggregate import BROADCAST_CELLS, WAVE_ROWS, base_cuboid, beats, counted, live_dims, rank_cells, relevant, short, sized, spread, strength_of, strengths
 from nicherank.operators.encode import codes_of, number_values
 from nicherank.operators.lattice import footprint, gid, gid_column, in_subtree, level_column, wave_order
 from nicherank.plans.counters import Counters
-from nicherank.schema import CubeSpec, normalize
+from nicherank.schema import CubeSpec, fitted, grows, normalize, profile
 
 #: Footprint cells that the driver keeps records of, at most.
 DRIVER_CELLS = 1_000_000
@@ -45,12 +46,28 @@ def results(ranked: DataFrame, spec: CubeSpec, appeal: Appeal, n: int, weights:
         out = out.join(w, cond, "left").withColumn("appeal", F.col("appeal") * F.coalesce("w", F.lit(1.0))).drop("w", "w_mask", *[f"w_{c}" for c in spec.names])
     if appeal.zero_is_out:
         out = out.where(F.col("appeal") != 0)
-    return out.withColumn("appeal", F.round("appeal", 9)).withColumn("gid", gid_column(F.col("mask"), spec.d))
+    return out.withColumn("gid", gid_column(F.col("mask"), spec.d))
+
+
+def order_of(spec: CubeSpec) -> list:
+    """The order of results: by the exact appeal, which is rounded only when shown."""
+    return [F.desc("appeal"), F.asc("rnk"), F.desc("tuple_count"), F.asc("gid"), *[F.asc_nulls_first(c) for c in spec.names]]
+
+
+def shown(spec: CubeSpec) -> list:
+    return ["gid", *spec.names, "rnk", "obj_count", "tuple_count", F.round("appeal", 9).alias("appeal")]
 
 
 def top_r(out: DataFrame, spec: CubeSpec, r: int) -> DataFrame:
-    order = [F.desc("appeal"), F.asc("rnk"), F.desc("tuple_count"), F.asc("gid"), *[F.asc_nulls_first(c) for c in spec.names]]
-    return out.orderBy(*order).limit(r).select("gid", *spec.names, "rnk", "obj_count", "tuple_count", "appeal")
+    return out.orderBy(*order_of(spec)).limit(r).select(*shown(spec))
+
+
+def settled(out: DataFrame, held: Sequence[DataFrame]) -> DataFrame:
+    """A short answer (R rows) as a table of its own; what it was made from is released."""
+    rows = out.collect()
+    for frame in held:
+        frame.unpersist()
+    return out.sparkSession.createDataFrame(rows, out.schema)
 
 
 def _base(rows: DataFrame, spec: CubeSpec, compact: bool | None) -> DataFrame:
@@ -63,10 +80,13 @@ def _base(rows: DataFrame, spec: CubeSpec, compact: bool | None) -> DataFrame:
     return base_cuboid(rows, spec) if compact else counted(rows)
 
 
-def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], compact: bool | None = None, n_rows: int | None = None) -> DataFrame:
-    """Every footprint cell of every target with its rank and weights."""
+def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], compact: bool | None = None, held: list[DataFrame] | None = None) -> DataFrame:
+    """Every footprint cell of every target with its rank and weights. Frames
+    that stay in memory for it are added to ``held``; release them after use."""
+    held = [] if held is None else held
     rows = normalize(df, spec)
     fp = footprint(rows, spec, targets).persist()
+    held.append(fp)
     n = fp.count()
     codes = codes_of(fp, spec)
     if codes is None:  # too many values for one key: join on the values themselves
@@ -74,14 +94,17 @@ def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], c
         m = strengths(relevant(_base(rows, spec, compact), spec, cells, n, live=live_dims(cells, spec)), spec)
         return rank_cells(m, spec, fp, n)
     own = codes.encode_cells(fp).persist()
-    n_rows = df.count() if n_rows is None else n_rows
-    rows = merged(codes.encode(counted(normalize(spread(df, n_rows), spec))), spec, compact)
-    m = key_strengths(codes.expand(rows), spec, own.select("key").distinct() if len(targets) > 1 else own.select("key"), n)
+    held.append(own)
+    dealt = codes.encode(counted(normalize(spread(df), spec)))
+    rows = merged(dealt, spec, False if compact is None and short(df) else compact)
     ahead = beats(spec.relation, F.col("m"), F.col("tm")) & (F.col("obj") != F.col("target"))
-    right = sized(own.select(F.col("key").alias("k"), "target", "tm"), n)
-    ranked = m.join(right, F.col("key") == F.col("k")).groupBy("key", "target").agg(
-        (F.sum(F.when(ahead, 1).otherwise(0)) + 1).cast("long").alias("rnk"), F.count("*").alias("obj_count"), F.sum("c").alias("tuple_count")
-    )
+    if len(targets) == 1 and n > BROADCAST_CELLS:
+        # the target's strength travels with the rows, so that no join meets all objects of a large cell on one key
+        m = key_strengths(codes.expand(rows), spec, own.select("key", "target", "tm"), n, ("target", "tm"))
+    else:
+        keys = own.select("key").distinct() if len(targets) > 1 else own.select("key")
+        m = key_strengths(codes.expand(rows), spec, keys, n).join(sized(own.select(F.col("key").alias("k"), "target", "tm"), n), F.col("key") == F.col("k"))
+    ranked = m.groupBy("key", "target").agg((F.sum(F.when(ahead, 1).otherwise(0)) + 1).cast("long").alias("rnk"), F.count("*").alias("obj_count"), F.sum("c").alias("tuple_count"))
     return ranked.join(sized(own.select("key", "target", "mask", *spec.names, "tm"), n), ["key", "target"]).select("target", "mask", *spec.names, "tm", "rnk", "obj_count", "tuple_count")
 
 
@@ -97,28 +120,33 @@ def merged(encoded: DataFrame, spec: CubeSpec, compact: bool | None = None) -> D
     return encoded.groupBy("packed", "obj").agg(s.alias("s"), F.sum("c").alias("c"))
 
 
-def key_strengths(expanded: DataFrame, spec: CubeSpec, keys: DataFrame, n: int) -> DataFrame:
-    """``key, obj, m, c`` of the wanted cells; the semi-join stands before the shuffle."""
-    rows = expanded.join(sized(keys, n), "key", "left_semi")
-    return rows.groupBy("key", "obj").agg(strength_of(spec).alias("m"), F.sum("c").alias("c"))
+def key_strengths(expanded: DataFrame, spec: CubeSpec, keys: DataFrame, n: int, carry: Sequence[str] = ()) -> DataFrame:
+    """``key, obj, m, c`` of the wanted cells, and columns of ``keys`` to carry
+    along (they depend on the key); the join stands before the shuffle."""
+    rows = expanded.join(sized(keys, n), "key", "inner" if carry else "left_semi")
+    return rows.groupBy("key", "obj").agg(strength_of(spec).alias("m"), F.sum("c").alias("c"), *[F.first(x).alias(x) for x in carry])
 
 
 def scan_all(df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal, weights: DataFrame | None = None, compact: bool | None = None) -> DataFrame:
     """Exhaustive: aggregate every footprint cell."""
-    n = df.count()
-    return top_r(results(ranked_footprint(df, spec, [target], compact, n), spec, appeal, n, weights), spec, r)
+    n, low, high = profile(normalize(df, spec), spec)
+    held: list[DataFrame] = []
+    spec = fitted(spec, n, low, high)
+    return settled(top_r(results(ranked_footprint(df, spec, [target], compact, held), spec, appeal, n, weights), spec, r), held)
 
 
 def enumerate_full_cube(df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal) -> DataFrame:
     """Naive: aggregate the whole cube, then keep the target's cells."""
     rows = normalize(df, spec)
-    n = rows.count()
+    n, low, high = profile(rows, spec)
+    spec = fitted(spec, n, low, high)
+    rows = normalize(df, spec)
     stars = [f"g{i}" for i in range(spec.d)]
     cube = rows.cube(*spec.names, "obj").agg(*[F.grouping(c).alias(g) for c, g in zip(spec.names, stars)], F.grouping("obj").alias("all"), strengths_raw(spec).alias("m"), F.count("*").alias("c"))
     mask = sum((F.when(F.col(g) == 0, F.lit(1 << i)).otherwise(F.lit(0)) for i, g in enumerate(stars)), F.lit(0))
-    cube = cube.where(F.col("all") == 0).withColumn("mask", mask).select("mask", *spec.names, "obj", "m", "c")
+    cube = cube.where(F.col("all") == 0).withColumn("mask", mask).select("mask", *spec.names, "obj", "m", "c").persist()
     own = cube.where(F.col("obj") == F.lit(target)).select(F.col("obj").alias("target"), "mask", *spec.names, F.col("m").alias("tm"))
-    return top_r(results(rank_cells(cube, spec, own, DRIVER_CELLS), spec, appeal, n), spec, r)
+    return settled(top_r(results(rank_cells(cube, spec, own, own.count()), spec, appeal, n), spec, r), [cube])
 
 
 def strengths_raw(spec: CubeSpec):
@@ -129,17 +157,20 @@ def multi_target(df: DataFrame, spec: CubeSpec, targets: Sequence[object], r: in
     """The best cells of several targets from one pass over the data."""
     from pyspark.sql import Window
 
-    n = df.count()
-    out = results(ranked_footprint(df, spec, targets, n_rows=n), spec, appeal, n)
-    order = Window.partitionBy("target").orderBy(F.desc("appeal"), F.asc("rnk"), F.desc("tuple_count"), F.asc("gid"), *[F.asc_nulls_first(c) for c in spec.names])
-    return out.withColumn("place", F.row_number().over(order)).where(F.col("place") <= r).select("target", "place", "gid", *spec.names, "rnk", "obj_count", "tuple_count", "appeal")
+    n, low, high = profile(normalize(df, spec), spec)
+    held: list[DataFrame] = []
+    spec = fitted(spec, n, low, high)
+    out = results(ranked_footprint(df, spec, targets, held=held), spec, appeal, n)
+    order = Window.partitionBy("target").orderBy(*order_of(spec))
+    best = out.withColumn("place", F.row_number().over(order)).where(F.col("place") <= r)
+    return settled(best.select("target", "place", *shown(spec)), held)
 
 
 def global_rank(df: DataFrame, spec: CubeSpec, targets: Sequence[object]) -> DataFrame:
     """Rank of each target in the apex."""
     rows = normalize(df, spec)
     total = rows.groupBy("obj").agg(strengths_raw(spec).alias("m"))
-    own = F.broadcast(total.where(F.col("obj").isin(list(targets))).select(F.col("obj").alias("target"), F.col("m").alias("tm")))
+    own = sized(total.where(F.col("obj").isin(list(targets))).select(F.col("obj").alias("target"), F.col("m").alias("tm")), len(targets))
     ahead = beats(spec.relation, F.col("m"), F.col("tm")) & (F.col("obj") != F.col("target"))
     return total.crossJoin(own).groupBy("target", "tm").agg((F.sum(F.when(ahead, 1).otherwise(0)) + 1).cast("long").alias("rnk"), F.count("*").alias("obj_count")).select("target", "rnk", "obj_count")
 
@@ -147,15 +178,16 @@ def global_rank(df: DataFrame, spec: CubeSpec, targets: Sequence[object]) -> Dat
 def group_search(df: DataFrame, spec: CubeSpec, targets: Sequence[object], r: int, combine: str = "avg_gain", cells: str = "union", minsup: int = 1) -> DataFrame:
     """Cells in which a group of targets stands out: the mean gain over the
     global rank (or the mean, best or worst rank) of its members there."""
-    ranked = ranked_footprint(df, spec, targets).where(F.col("tuple_count") >= minsup)
+    held: list[DataFrame] = []
+    ranked = ranked_footprint(df, spec, targets, held=held).where(F.col("tuple_count") >= minsup)
     everywhere = global_rank(df, spec, targets).select(F.col("target").alias("t"), F.col("rnk").alias("global"))
-    both = ranked.join(F.broadcast(everywhere), F.col("target") == F.col("t"))
+    both = ranked.join(sized(everywhere, len(targets)), F.col("target") == F.col("t"))
     value = {"avg_gain": F.sum(F.col("global") - F.col("rnk")) / F.count("*").cast("double"), "avg_rank": -F.sum("rnk") / F.count("*").cast("double"), "best": -F.min("rnk").cast("double"), "worst": -F.max("rnk").cast("double")}[combine]
     out = both.groupBy("mask", *spec.names).agg(value.alias("value"), F.count("*").alias("members"), F.first("tuple_count").alias("tuple_count"))
     if cells == "intersection":
         out = out.where(F.col("members") == len(set(targets)))
-    out = out.withColumn("value", F.round("value", 9)).withColumn("gid", gid_column(F.col("mask"), spec.d))
-    return out.orderBy(F.desc("value"), F.desc("members"), F.desc("tuple_count"), "gid", *[F.asc_nulls_first(c) for c in spec.names]).limit(r).select("gid", *spec.names, "members", "tuple_count", "value")
+    best = out.withColumn("gid", gid_column(F.col("mask"), spec.d)).orderBy(F.desc("value"), F.desc("members"), F.desc("tuple_count"), "gid", *[F.asc_nulls_first(c) for c in spec.names]).limit(r)
+    return settled(best.select("gid", *spec.names, "members", "tuple_count", F.round("value", 9).alias("value")), held)
 
 
 def rank_every_object(df: DataFrame, spec: CubeSpec, minsig: int) -> DataFrame:
@@ -184,29 +216,46 @@ class Cell:
     guessed: bool = False
     sure: bool = False
     key: int = 0
+    #: What the appeal is multiplied with.
+    factor: float = 1.0
 
     def tail(self, d: int) -> tuple:
         """Ties after appeal and rank: more rows, grouping id, values."""
         return (-self.tuples, gid(self.mask, d), tuple((0, "") if v is None else (1, v) for v in self.dims))
 
 
+class Unsafe(Exception):
+    """The data break an assumption that the bounds rest on."""
+
+
 class Search:
     """One pruned search; ``run`` returns the top cells and fills ``counters``.
 
     ``cells``: skip cells by bounds; ``objects``: drop objects that cannot rank
-    above the target anywhere in what is left; ``bound``: ``max``, ``union`` or
+    above the target anywhere in what is left (``"auto"``: only if the open
+    cells need more than one wave); ``bound``: ``max``, ``union`` or
     ``partial_sum`` over seen children; ``order``: ``dfs``, ``top_down``,
-    ``bottom_up`` or ``best_first``; ``ties``: ``key`` compares whole sort keys,
-    ``any`` appeals only; ``weight``: ``exact``, ``estimate`` or ``index``.
+    ``bottom_up`` or ``best_first``; ``wave_width``: cuboids of one wave (1 is
+    the depth-first schedule with dropping inside subtrees; by default as many
+    as one job is worth, see ``WAVE_ROWS``); ``ties``: ``key`` compares whole
+    sort keys, ``any`` appeals only; ``weight``: ``exact``, ``estimate`` or
+    ``index``; ``weights``: a table ``mask, d.., w`` of factors of single cells.
+
+    Every choice gives the same answer (but ``weight="estimate"``, which says so
+    in its notes). Negative scores under a sum, negative factors, or footprints
+    beyond the driver's caps are searched exhaustively, with the same factors.
     """
 
-    def __init__(self, df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal, *, cells: bool = True, objects: bool = True, bound: str = "max", order: str = "dfs", wave_width: int = 8, ties: str = "key", alive_only: bool = True, weight: str = "exact", index: DataFrame | None = None, minsig: int = 0, weight_of=None):
+    def __init__(self, df: DataFrame, spec: CubeSpec, target: object, r: int, appeal: Appeal, *, cells: bool = True, objects: bool | str = True, bound: str = "max", order: str = "dfs", wave_width: int | None = None, ties: str = "key", alive_only: bool = True, weight: str = "exact", index: DataFrame | None = None, minsig: int = 0, weights: DataFrame | None = None):
         self.df, self.spec, self.target, self.r, self.appeal = df, spec, target, r, appeal
         self.cells_on, self.objects_on, self.bound, self.order, self.width = cells, objects, bound, order, wave_width
         self.ties, self.alive_only, self.weight = ties, alive_only, weight
-        self.index, self.minsig, self.weight_of = index, minsig, weight_of
+        self.index, self.minsig, self.weights = index, minsig, weights
         self.counters = Counters(method="search")
         self.best: list[tuple] = []
+        self.spark = df.sparkSession
+        #: Rows of open cells that one wave takes, unless its width is given.
+        self.budget = WAVE_ROWS * self.spark.sparkContext.defaultParallelism
 
     # keys sort ascending; the first r are the result
     def key(self, c: Cell, rank: int) -> tuple:
@@ -215,8 +264,7 @@ class Search:
 
     def value(self, c: Cell, rank: int, tuples: int, objects: int) -> float:
         v = self.appeal.python(rank, tuples, objects, self.spec.d - c.mask.bit_count(), self.n)
-        v = v * self.weight_of(c) if self.weight_of else v
-        return round(v, 9)
+        return v * c.factor if c.factor != 1.0 else v
 
     def threshold(self) -> tuple | None:
         return self.best[self.r - 1][0] if len(self.best) >= self.r else None
@@ -239,150 +287,188 @@ class Search:
         self.best.sort(key=lambda x: x[0])
         del self.best[self.r :]
 
+    def exhaustive(self, why: str) -> DataFrame:
+        self.counters.notes.append(why + ": searched exhaustively")
+        if self.weight == "estimate":
+            self.counters.notes.append("weights are exact")
+        return scan_all(self.df, self.spec, self.target, self.r, self.appeal, self.weights)
+
     def run(self) -> DataFrame:
-        began, spec = time.perf_counter(), self.spec
-        self.spark = self.df.sparkSession
-        if not spec.prunable:
-            self.counters.notes.append("aggregate and relation give no bounds: searched exhaustively")
-            return scan_all(self.df, spec, self.target, self.r, self.appeal)
-        self.rows = normalize(self.df, spec)
-        fp = footprint(self.rows, spec, [self.target]).drop("target")
-        if self.index is not None:
-            fp = fp.persist()
-        self.tm_type = fp.schema["tm"].dataType
-        own = fp.limit(DRIVER_CELLS + 1).collect()
-        self.counters.cells_in_footprint = len(own)
-        self.codes = number_values({(r["mask"].bit_length() - 1, next(r[c] for i, c in enumerate(spec.names) if r["mask"] >> i & 1)) for r in own if r["mask"].bit_count() == 1}, spec) if len(own) <= DRIVER_CELLS else None
-        if self.codes is None:
-            self.counters.notes.append("more cells or values than the driver numbers: searched exhaustively")
-            return scan_all(self.df, spec, self.target, self.r, self.appeal)
-        apex = self.index.where("mask = 0").select("tuple_count").head() if self.weight == "index" else None
-        self.n = apex[0] if apex else self.df.count()
-        self.counters.jobs += 2
-        #: Coded rows without the dropped objects, and all of them: row counts need every object.
+        began = time.perf_counter()
         self.base = self.whole = None
+        try:
+            if not self.spec.prunable:
+                raise Unsafe("aggregate and relation give no bounds")
+            if self.weights is not None and (low := self.weights.agg(F.min("w")).first()[0]) is not None and low < 0:
+                raise Unsafe("negative factors")
+            out = self.from_index() if self.index is not None and self.weight == "index" and self.weights is None else None
+            return self.online() if out is None else out
+        except Unsafe as why:
+            return self.exhaustive(str(why))
+        finally:
+            for frame in (self.base, self.whole):
+                if frame is not None:
+                    frame.unpersist()
+            self.counters.seconds = time.perf_counter() - began
+
+    def take(self, own: pa.Table) -> list[Cell]:
+        """Records and codes of the given footprint cells."""
+        spec = self.spec
+        columns = [own.column(c).to_pylist() for c in ("mask", "tm", "tt", *spec.names)]
+        factors = own.column("w").to_pylist() if "w" in own.column_names else None
+        values = {(i, v[k]) for k, m in enumerate(columns[0]) for i, v in enumerate(columns[3:]) if m >> i & 1} if len(columns[0]) < 50_000 else {(m.bit_length() - 1, columns[2 + m.bit_length()][k]) for k, m in enumerate(columns[0]) if m.bit_count() == 1}
+        self.codes = number_values(values, spec) if len(columns[0]) <= DRIVER_CELLS else None
+        if self.codes is None:
+            raise Unsafe("more cells or values than the driver numbers")
         self.table: dict[tuple, Cell] = {}
         self.by_key: dict[int, Cell] = {}
-        for row in own:
-            dims = tuple(row[c] for c in spec.names)
-            c = self.table[row["mask"], dims] = Cell(row["mask"], dims, row["tm"], row["tt"], key=self.codes.key(row["mask"], dims))
+        out = []
+        for k, (mask, tm, tt, *dims) in enumerate(zip(*columns)):
+            dims = tuple(dims)
+            c = self.table[mask, dims] = Cell(mask, dims, tm, tt, key=self.codes.key(mask, dims))
+            if factors and factors[k] is not None:
+                c.factor = factors[k]
             self.by_key[c.key] = c
-        self.search(fp)
-        out = self.report()
-        for frame in (self.base, self.whole):
-            if frame is not None:
-                frame.unpersist()
-        fp.unpersist()
-        self.counters.seconds = time.perf_counter() - began
+            out.append(c)
+        self.counters.cells_in_footprint = len(out)
         return out
 
-    def search(self, fp: DataFrame) -> None:
-        """Weights, seeds, then cells in waves."""
-        # counting level by level pays if weights alone can rule cells out on the way
-        if self.weight == "exact" and self.index is None and self.weight_of is None and (self.appeal.zero_is_out or self.order == "best_first"):
-            self.by_levels()
-            if self.order == "best_first":
-                return
-        elif self.weight != "index":
-            self.prepare()
-            self.weigh(fp)
+    def online(self) -> DataFrame:
+        """Search with bounds from the data alone, or with ranks (not weights) from the index."""
+        spec = self.spec
+        rows = normalize(self.df, spec)
+        fp = footprint(rows, spec, [self.target]).drop("target")
+        if self.weights is not None:
+            w = self.weights.withColumnsRenamed({c: f"w_{c}" for c in ("mask", *spec.names)})
+            cond = F.col("mask") == F.col("w_mask")
+            for c in spec.names:
+                cond = cond & F.col(c).eqNullSafe(F.col(f"w_{c}"))
+            fp = fp.join(w, cond, "left").select("mask", *spec.names, "tm", "tt", "w")
         if self.index is not None:
-            self.seed(fp)
-            if self.weight == "index":
-                if not self.alive():
-                    self.counters.notes.append("answered from the index alone")
-                    return
+            fp = fp.persist()
+        self.rows, self.tm_type = rows, fp.schema["tm"].dataType
+        self.take(fp.limit(DRIVER_CELLS + 1).toArrow())
+        self.counters.jobs += 1
+        try:
+            if self.table:
                 self.prepare()
-                self.settle_weights()
+                self.search(fp)
+            return self.report()
+        finally:
+            fp.unpersist()
+
+    def search(self, fp: DataFrame) -> None:
+        """Weights, seeds, then cells in waves."""
+        if self.index is not None or self.weight == "estimate" or self.weights is not None:
+            # every weight is wanted
+            self.count_rows([c for c in self.table.values() if c.mask == 0] if self.weight == "estimate" else list(self.table.values()))
+            if self.weight == "estimate":
+                self.estimate()
+            if self.index is not None:
+                self.seed(fp)
+            self.schedule()
+        elif not self.by_levels():
+            self.schedule()
+
+    def schedule(self) -> None:
         if self.order == "best_first":
             self.drop_global()
             self.best_first()
         else:
-            self.drop_global()
             self.waves()
 
-    def by_levels(self) -> None:
-        """Count cells from few to many valued dimensions. A cell has no more
-        rows than its parents; if that already makes it hopeless it is never
-        counted, nor is anything below it."""
+    def by_levels(self) -> bool:
+        """Count cells from few to many valued dimensions, up to two in one job.
+        A cell has no more rows than its parents; if that already makes it
+        hopeless it is never counted, nor is anything below it. Counting ends
+        where the bounded rows of all cells still open are worth one wave: those
+        are counted while they are aggregated. Whether the search is finished."""
         d, best_first = self.spec.d, self.order == "best_first"
-        first = 1 if best_first else 2
-        groups = [range(min(first, d) + 1), *([x] for x in range(first + 1, d + 1))]
         levels: dict[int, list[Cell]] = {}
         for c in self.table.values():
             levels.setdefault(c.mask.bit_count(), []).append(c)
-        self.prepare()
-        for k, group in enumerate(groups):
+        level = min(2, d)
+        self.count_rows([c for k in range(level + 1) for c in levels.get(k, ())])
+        if best_first:
+            self.drop_global()
+            self.aggregate(self.batch(2 * self.r))
+        while level < d:
             open_ = []
-            for c in (c for x in group for c in levels.get(x, ())):
-                if k:
-                    c.tuples = min(p.tuples for i in range(d) if (p := self.parent(c, i)) is not None)
-                    if self.hopeless(c):
-                        c.state = "skipped"
-                        self.counters.cells_skipped += 1
-                        continue
-                open_.append(c)
-            if not open_:
-                for c in self.table.values():
-                    if c.state == "unseen":
-                        c.state = "skipped"
-                        self.counters.cells_skipped += 1
-                return
-            self.count_rows(open_)
+            for k in range(level + 1, d + 1):
+                for c in levels.get(k, ()):
+                    c.tuples, c.guessed = min(p.tuples for i in range(d) if (p := self.parent(c, i)) is not None), True
+                    if not self.hopeless(c):
+                        open_.append(c)
+            if not open_ or sum(c.tuples for c in open_) <= self.budget and self.width is None:
+                kept = set(map(id, open_))
+                for k in range(level + 1, d + 1):
+                    for c in levels.get(k, ()):
+                        c.state = "alive" if id(c) in kept else "skipped"
+                        self.counters.cells_skipped += c.state == "skipped"
+                break
+            level += 1
+            kept = {id(c) for c in open_ if c.mask.bit_count() == level}
+            for c in levels.get(level, ()):
+                if id(c) not in kept:
+                    c.state = "skipped"
+                    self.counters.cells_skipped += 1
+            self.count_rows([c for c in open_ if id(c) in kept])
             if best_first:
-                self.best_first()
-                if not k:
-                    self.drop_global()
+                self.aggregate(self.batch(8 * self.r))
+        if best_first:
+            self.best_first(32 * self.r)
+        return best_first
 
     def prepare(self) -> None:
         """Open the fact rows, coded and kept in memory (spilling to disk)."""
         # a sample that tells whether merging pays is itself a job: small tables are taken as they are
-        rows = normalize(spread(self.df, self.n), self.spec)
-        self.base = self.whole = merged(self.codes.encode(counted(rows)), self.spec, False if self.n <= FEW_ROWS else None).persist()
+        rows = normalize(spread(self.df), self.spec)
+        self.base = self.whole = merged(self.codes.encode(counted(rows)), self.spec, False if short(self.df) else None).persist()
 
     def frame(self, cells: Sequence[Cell], parents: bool = False) -> DataFrame:
         """Keys and target strengths of some cells, and of each one's parents."""
-        d = self.spec.d
-        fields = [T.StructField("key", T.LongType()), T.StructField("tm", self.tm_type)]
-        rows = [[c.key, c.tm] for c in cells]
-        if parents:
-            fields += [T.StructField(f"p{i}", self.tm_type) for i in range(d)]
-            for row, c in zip(rows, cells):
-                row += [p.tm if (p := self.parent(c, i)) is not None else None for i in range(d)]
-        return sized(self.spark.createDataFrame([tuple(x) for x in rows], T.StructType(fields)), len(cells))
+        columns = {"key": [c.key for c in cells], "tm": [c.tm for c in cells]}
+        for i in range(self.spec.d if parents else 0):
+            columns[f"p{i}"] = [p.tm if (p := self.parent(c, i)) is not None else None for c in cells]
+        return self.small(columns)
+
+    def small(self, columns: dict[str, list]) -> DataFrame:
+        """A driver-made list of keys and strengths."""
+        m = pa.int64() if isinstance(self.tm_type, T.LongType) else pa.decimal128(38, 0) if isinstance(self.tm_type, T.DecimalType) else pa.float64()
+        table = pa.table({k: pa.array(v, pa.int64() if k == "key" else m) for k, v in columns.items()})
+        return sized(self.spark.createDataFrame(table), table.num_rows)
 
     def parent(self, c: Cell, i: int) -> Cell | None:
         if not c.mask >> i & 1:
             return None
-        return self.table.get((c.mask ^ 1 << i, c.dims[:i] + (None,) + c.dims[i + 1 :]))
+        return self.by_key.get(c.key & ~self.codes.field(1 << i))
 
     def expanded(self, cells: Sequence[Cell], rows: DataFrame | None = None) -> DataFrame:
         wanted = sorted({c.mask for c in cells})
         return self.codes.expand(self.base if rows is None else rows, wanted)
 
     def count_rows(self, cells: Sequence[Cell]) -> None:
-        """Exact row counts of some cells, over all objects and without any object key."""
+        """Exact row counts of some cells, over all objects and without any
+        object key. The apex tells the number of rows and the lowest score."""
+        if not cells:
+            return
         keys = self.frame(cells).select("key")
-        counts = self.expanded(cells, self.whole).join(keys, "key", "left_semi").groupBy("key").agg(F.sum("c").alias("tuples"))
-        for row in counts.collect():
+        rows = self.expanded(cells, self.whole).join(keys, "key", "left_semi")
+        for row in rows.groupBy("key").agg(F.sum("c").alias("tuples"), F.min("s").alias("low"), F.max("s").alias("high")).collect():
             c = self.by_key[row["key"]]
-            c.tuples, c.guessed, c.state = row["tuples"], False, "alive"
+            c.tuples, c.guessed, c.state = row["tuples"], False, "alive" if c.state != "exact" else "exact"
+            if c.mask == 0:
+                self.n = c.tuples
+                if not grows(self.spec, row["low"]):
+                    raise Unsafe("negative scores")
+                if fitted(self.spec, self.n, row["low"], row["high"]) != self.spec:
+                    raise Unsafe("sums may leave 64 bits")
         self.counters.jobs += 1
 
-    def settle_weights(self) -> None:
-        """Row counts of the open cells that the index does not hold."""
-        cells = [c for c in self.alive() if c.guessed]
-        if cells:
-            self.count_rows(cells)
-
-    def weigh(self, fp: DataFrame) -> None:
-        """Row counts of all footprint cells."""
-        spec = self.spec
-        if self.weight != "estimate":
-            self.count_rows(list(self.table.values()))
-            return
+    def estimate(self) -> None:
+        """Row counts as if dimensions were independent."""
         share = {}
-        for i, c in enumerate(spec.names):
+        for i, c in enumerate(self.spec.names):
             for v, k in self.rows.groupBy(c).count().where(F.coalesce(F.col(c).isin([x for x in self.codes.values[i] if x is not None]), F.lit(True))).collect():
                 share[i, v] = k / self.n
         self.counters.notes.append("weights estimated as if dimensions were independent")
@@ -391,26 +477,68 @@ class Search:
             for i, v in enumerate(cell.dims):
                 if cell.mask >> i & 1:
                     x *= share[i, v]
-            cell.tuples, cell.state = max(cell.tuples, round(x)), "alive"
+            # a target's own rows are known, hence a lower limit
+            cell.tuples, cell.state, cell.guessed = max(cell.tuples, round(x)), "alive", False
 
     def seed(self, fp: DataFrame) -> None:
-        """Bounds from the score index; exact cells are results at once."""
+        """Rank bounds from the score index; exact cells are results at once."""
         from nicherank.operators.index import index_bounds
 
-        exact = []
         for row in index_bounds(fp, self.index, self.spec, self.minsig).collect():
             c = self.table[row["mask"], tuple(row[x] for x in self.spec.names)]
-            if self.weight == "index":
-                c.tuples, c.state = row["sig_hi"], "alive"
-            c.guessed = self.weight == "index" and row["sig_lo"] != row["sig_hi"]
             c.rank_lo = max(c.rank_lo, row["rank_lo"])
             if row["rank_lo"] == row["rank_hi"]:
-                exact.append((c, row["rank_lo"], row["obj_count"]))
+                self.add(c, row["rank_lo"], row["obj_count"], True)
+        self.counters.jobs += 1
+
+    def from_index(self) -> DataFrame | None:
+        """Search with ranks and weights from the score index. Bounds of the
+        appeal, and the R-th best lower one, are computed where the index lies;
+        only cells that can still be a result reach the driver. ``None`` if the
+        index lacks the apex, which tells the number of rows."""
+        from nicherank.operators.index import index_bounds
+
+        spec, r = self.spec, self.r
+        rows = normalize(self.df, spec)
+        fp = footprint(rows, spec, [self.target]).drop("target")
+        self.rows, self.tm_type = rows, fp.schema["tm"].dataType
+        apex = self.index.where("mask = 0").select("tuple_count").head()
+        if apex is None:
+            return None
+        self.n = apex[0]
+        level = level_column(F.col("mask"), spec.d)
+        bounds = index_bounds(fp, self.index, spec, self.minsig)
+        best = self.appeal.column(F.col("rank_lo"), F.col("sig_hi"), F.coalesce("obj_count", "sig_hi"), level, F.lit(self.n))
+        worst = F.when(F.col("rank_hi").isNotNull(), self.appeal.column(F.col("rank_hi"), F.col("sig_lo"), F.coalesce("obj_count", F.lit(1)), level, F.lit(self.n)))
+        bounds = bounds.withColumn("hi", best).withColumn("lo", worst)
+        if self.appeal.zero_is_out:
+            bounds = bounds.where(F.col("hi") != 0).withColumn("lo", F.when(F.col("lo") != 0, F.col("lo")))
+        sure = bounds.where(F.col("lo").isNotNull()).select("lo").orderBy(F.desc("lo")).limit(r).agg(F.count("*").alias("k"), F.min("lo").alias("least"))
+        open_ = bounds.crossJoin(F.broadcast(sure)).where((F.col("k") < r) | (F.col("hi") >= F.col("least"))) if self.cells_on else bounds
+        own = open_.select("mask", *spec.names, "tm", "tt", "rank_lo", "rank_hi", "sig_lo", "sig_hi", "obj_count").limit(DRIVER_CELLS + 1).toArrow()
+        self.counters.jobs += 2
+        cells = self.take(own)
+        exact = []
+        for c, lo, hi, sig_lo, sig_hi, objects in zip(cells, *(own.column(x).to_pylist() for x in ("rank_lo", "rank_hi", "sig_lo", "sig_hi", "obj_count"))):
+            c.tuples, c.state, c.rank_lo, c.guessed = sig_hi, "alive", lo, sig_lo != sig_hi
+            c.objects = objects
+            if lo == hi:
+                exact.append((c, lo, objects))
         for c, rank, objects in exact:
             self.add(c, rank, objects, True)
-        self.counters.jobs += 1
+        if not self.alive():
+            self.counters.notes.append("answered from the index alone")
+            return self.report()
+        self.prepare()
+        # one pass over the rows settles all open cells if they are worth one wave; weights come with it
+        if self.width is None and sum(c.tuples for c in self.alive()) <= self.budget:
+            self.aggregate(self.alive(), final=True)
+        else:
+            self.count_rows([c for c in self.alive() if c.guessed])
+            self.schedule()
+        return self.report()
 
-    def alive(self, wanted: Sequence[int] | None = None) -> list[Cell]:
+    def alive(self, wanted: Iterable[int] | None = None) -> list[Cell]:
         out = []
         wanted = set(wanted) if wanted is not None else None
         for c in self.table.values():
@@ -432,45 +560,62 @@ class Search:
         leave the base rows, not the rows that cells are counted on."""
         if not self.objects_on or "objects" in self.appeal.reads:
             return
-        open_ = [c for c in self.table.values() if not self.alive_only or c.state == "unseen" or c.state == "alive" and not self.hopeless(c)]
+        open_ = [c for c in self.table.values() if not self.alive_only and c.state != "exact" or c.state in ("unseen", "alive") and not self.hopeless(c)]
+        if self.objects_on == "auto" and sum(c.tuples for c in open_) <= self.budget:
+            return
         low = self.lowest(open_)
-        if low is None:
+        if low is None or low == getattr(self, "dropped_at", None):
             return
-        total = self.base.groupBy("obj").agg(strength_of(self.spec).alias("m")).persist()
-        keep = total.where(beats(self.spec.relation, F.col("m"), F.lit(low)) | (F.col("obj") == F.lit(self.target)))
-        every, kept = total.count(), keep.count()
-        self.counters.jobs += 2
+        self.dropped_at = low
+        total = self.base.groupBy("obj").agg(strength_of(self.spec).alias("m"))
+        stays = beats(self.spec.relation, F.col("m"), F.lit(low)) | (F.col("obj") == F.lit(self.target))
+        every, kept = total.agg(F.count("*"), F.count_if(stays)).first()
+        self.counters.jobs += 1
         self.counters.objects_dropped += every - kept
         if kept < every:
-            smaller = self.base.join(sized(keep.select("obj"), kept), "obj", "left_semi").select("packed", "obj", "s", "c").persist()
-            smaller.count()
+            smaller = self.base.join(sized(total.where(stays).select("obj"), kept), "obj", "left_semi").select("packed", "obj", "s", "c").persist()
             if self.base is not self.whole:
+                smaller.count()
                 self.base.unpersist()
             self.base = smaller
-        total.unpersist()
 
-    def aggregate(self, cells: list[Cell], rows: DataFrame | None = None) -> None:
-        """One wave: ranks of the cells, and for their parents the number of
-        objects that are already ahead within one child."""
+    def settle_guesses(self, cells: list[Cell]) -> list[Cell]:
+        """Once objects were dropped, rows no longer tell weights: count first
+        what is only bounded, and leave out what that rules out."""
+        if self.base is not self.whole and any(c.guessed for c in cells):
+            self.count_rows([c for c in cells if c.guessed])
+            cells = [c for c in cells if not self.hopeless(c)]
+        return cells
+
+    def aggregate(self, cells: list[Cell], rows: DataFrame | None = None, final: bool = False) -> None:
+        """One wave: ranks of the cells, and (unless it is the ``final`` one) for
+        their parents the number of objects that are already ahead within one child."""
+        cells = self.settle_guesses(cells)
         if not cells:
             return
-        spec, wide = self.spec, self.bound in ("union", "partial_sum") and self.cells_on
+        spec, climbs = self.spec, self.cells_on and not final
+        wide = self.bound in ("union", "partial_sum") and climbs
         self.counters.jobs += 1
-        frame = self.frame(cells, self.cells_on)
-        m = key_strengths(self.expanded(cells, rows), spec, frame.select("key"), len(cells))
-        m = m.join(frame, "key")
+        frame = self.frame(cells, climbs)
+        above = [f"p{i}" for i in range(spec.d)] if climbs else []
+        if len(cells) > BROADCAST_CELLS:
+            m = key_strengths(self.expanded(cells, rows), spec, frame, len(cells), ("tm", *above))
+        else:
+            m = key_strengths(self.expanded(cells, rows), spec, frame.select("key"), len(cells)).join(frame, "key")
         if wide:
             m = m.persist()
         other = F.col("obj") != F.lit(self.target)
         ahead = lambda col: F.sum(F.when(other & beats(spec.relation, F.col("m"), F.col(col)), 1).otherwise(0))
-        above = [f"p{i}" for i in range(spec.d)] if self.cells_on else []
         got = m.groupBy("key").agg(ahead("tm").alias("ahead"), F.count("*").alias("objects"), F.sum("c").alias("rows"), *[ahead(p).alias(p) for p in above])
+        whole = self.base is self.whole and rows is None
         for row in got.collect():
             c = self.by_key[row["key"]]
             self.counters.cells_aggregated += 1
             self.counters.objects_aggregated += row["objects"]
             self.counters.tuples_scanned += row["rows"]
-            self.add(c, row["ahead"] + 1, row["objects"], not self.counters.objects_dropped)
+            if whole:
+                c.tuples, c.guessed = c.tuples if self.weight == "estimate" else row["rows"], False
+            self.add(c, row["ahead"] + 1, row["objects"], whole)
             for i, p in enumerate(above):
                 up = self.parent(c, i)
                 if up is not None and up.state == "alive":
@@ -496,19 +641,31 @@ class Search:
                 p.rank_lo = max(p.rank_lo, row["ahead"] + 1)
 
     def waves(self) -> None:
+        """Cuboids in order, a wave at a time; before each wave objects are
+        dropped against all that is still open."""
         spec, dropped = self.spec, []
         order = wave_order(spec.d, self.order)
-        for a in range(0, len(order), self.width):
-            wave = order[a : a + self.width]
+        while order:
+            self.drop_global()
+            waiting: dict[int, int] = {}
+            for c in self.alive():
+                waiting[c.mask] = waiting.get(c.mask, 0) + c.tuples
+            wave: list[int] = []
+            work = 0
+            while order and (len(wave) < self.width if self.width else not wave or work + waiting.get(order[0], 0) <= self.budget):
+                work += waiting.get(order[0], 0)
+                wave.append(order.pop(0))
             cells = self.alive(wave)
             if not cells:
                 continue
-            rows = self.narrow(dropped, wave)
-            self.aggregate(cells, rows)
+            rows = self.narrow(dropped, wave) if dropped else None
+            self.aggregate(cells, rows, final=not any(waiting.get(m) for m in order))
             if self.objects_on and "objects" not in self.appeal.reads and self.order == "dfs" and self.width == 1 and 1 <= wave[0].bit_count() < spec.d:
-                gone = self.subtree_losers(wave[0], cells, rows)
+                gone = self.subtree_losers(wave[0], cells, self.base if rows is None else rows)
                 if gone is not None:
                     dropped.append((wave[0], gone))
+        for _, gone in dropped:
+            gone.unpersist()
 
     def subtree_losers(self, mask: int, cells: list[Cell], rows: DataFrame) -> DataFrame | None:
         """Objects of the cuboid's aggregated cells that cannot beat the target
@@ -523,44 +680,48 @@ class Search:
         open_ = [(c.key, below[c.dims]) for c in cells if c.dims in below]
         if not open_:
             return None
-        low = sized(self.spark.createDataFrame(open_, T.StructType([T.StructField("key", T.LongType()), T.StructField("low", self.tm_type)])), len(open_))
+        low = self.small({"key": [k for k, _ in open_], "low": [v for _, v in open_]})
         m = key_strengths(self.codes.expand(rows, [mask]), spec, low.select("key"), len(open_)).join(low, "key")
         lost = m.where(~beats(spec.relation, F.col("m"), F.col("low")) & (F.col("obj") != F.lit(self.target))).select("key", "obj").persist()
         n = lost.count()
         self.counters.jobs += 1
         self.counters.objects_dropped += n
-        return sized(lost, n) if n else None
+        if not n:
+            lost.unpersist()
+        return lost if n else None
 
     def narrow(self, dropped: list, wave: Sequence[int]) -> DataFrame:
         """Base rows without the (cell, object) pairs dropped above the wave."""
         rows = self.base
         for mask, lost in dropped:
             if all(in_subtree(w, mask) and w != mask for w in wave):
-                right = lost.select(F.col("key").alias("lost"), F.col("obj").alias("lost_obj"))
+                right = lost.select(F.col("key").alias("lost"), F.col("obj").alias("lost_obj"))  # joined by broadcast only if the planner finds it small
                 rows = rows.join(right, (F.col("packed").bitwiseAND(F.lit(self.codes.field(mask)).cast("long")) == F.col("lost")) & (F.col("obj") == F.col("lost_obj")), "left_anti")
         return rows
 
-    def best_first(self) -> None:
-        """Batches of the counted cells with the best possible keys, growing fourfold."""
-        size = 2 * self.r
-        while True:
-            open_ = self.alive()
-            if not open_:
-                return
-            objects = lambda c: c.objects if c.objects is not None else c.tuples
-            batch = heapq.nsmallest(size, open_, key=lambda c: (-self.value(c, c.rank_lo, c.tuples, objects(c)), c.rank_lo, *c.tail(self.spec.d)))
-            self.aggregate(batch)
-            size *= 4
+    def batch(self, size: int) -> list[Cell]:
+        """The counted cells with the best possible keys."""
+        objects = lambda c: c.objects if c.objects is not None else c.tuples
+        return heapq.nsmallest(size, self.alive(), key=lambda c: (-self.value(c, c.rank_lo, c.tuples, objects(c)), c.rank_lo, *c.tail(self.spec.d)))
+
+    def best_first(self, size: int | None = None) -> None:
+        """Batches of the cells with the best possible keys, growing fourfold, or
+        all that is open once that is worth one wave."""
+        size, first = size or 2 * self.r, size is None
+        while open_ := self.alive():
+            last = not first and self.width is None and sum(c.tuples for c in open_) <= self.budget
+            self.aggregate(open_ if last else self.batch(size), final=last)
+            size, first = size * 4, False
 
     def report(self) -> DataFrame:
         """The answer. Cells whose figures came from pruned rows are aggregated
         once more over all rows."""
         spec, cells = self.spec, [c for _, c in self.best]
         if not cells or self.weight != "estimate" and all(c.sure and not c.guessed for c in cells):
-            return self.spark.createDataFrame([(gid(c.mask, spec.d), *c.dims, c.rank_lo, c.objects, c.tuples, self.value(c, c.rank_lo, c.tuples, c.objects)) for c in cells], answer_schema(spec))
+            return self.spark.createDataFrame([(gid(c.mask, spec.d), *c.dims, c.rank_lo, c.objects, c.tuples, round(self.value(c, c.rank_lo, c.tuples, c.objects), 9)) for c in cells], answer_schema(spec))
         wanted = sorted({c.mask for c in cells})
         frame = self.frame(cells)
-        m = key_strengths(self.codes.expand(self.codes.encode(counted(self.rows)), wanted), spec, frame.select("key"), len(cells)).join(frame, "key")
+        m = key_strengths(self.codes.expand(self.whole, wanted), spec, frame.select("key"), len(cells)).join(frame, "key")
         other = (F.col("obj") != F.lit(self.target)) & beats(spec.relation, F.col("m"), F.col("tm"))
         rows = []
         for x in m.groupBy("key").agg(F.sum(F.when(other, 1).otherwise(0)).alias("ahead"), F.count("*").alias("objects"), F.sum("c").alias("tuples")).collect():
@@ -568,7 +729,7 @@ class Search:
             c.rank_lo, c.objects = x["ahead"] + 1, x["objects"]
             if self.weight != "estimate":
                 c.tuples = x["tuples"]
-            rows.append((self.key(c, c.rank_lo), (gid(c.mask, spec.d), *c.dims, c.rank_lo, c.objects, c.tuples, self.value(c, c.rank_lo, c.tuples, c.objects))))
+            rows.append((self.key(c, c.rank_lo), (gid(c.mask, spec.d), *c.dims, c.rank_lo, c.objects, c.tuples, round(self.value(c, c.rank_lo, c.tuples, c.objects), 9))))
         self.counters.jobs += 1
         return self.spark.createDataFrame([r for _, r in sorted(rows, key=lambda r: r[0])][: self.r], answer_schema(spec))
 
@@ -577,13 +738,6 @@ def answer_schema(spec: CubeSpec) -> str:
     return ", ".join(["gid long", *[f"{c} string" for c in spec.names], "rnk long", "obj_count long", "tuple_count long", "appeal double"])
 
 
-def _all(tests):
-    out = tests[0]
-    for t in tests[1:]:
-        out = out & t
-    return out
-
-
 def prune_cells(df, spec, target, r, appeal, **kw) -> DataFrame:
     """Skip cells by bounds; every object stays."""
     return Search(df, spec, target, r, appeal, objects=False, **kw).run()

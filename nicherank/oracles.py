@@ -34,7 +34,7 @@ def names(spec: str) -> list[str]:
 def facts(spec: str) -> str:
     dims, obj, score, source = FACTS[spec]
     cols = ", ".join(f"{e} AS d{i}" for i, e in enumerate(dims))
-    return f"f AS (SELECT {cols}, {obj} AS obj, CAST({score} AS BIGINT) AS s FROM {source})"
+    return f"f AS (SELECT * FROM (SELECT {cols}, {obj} AS obj, CAST({score} AS BIGINT) AS s FROM {source}) WHERE s IS NOT NULL)"
 
 
 def cube(spec: str, agg: str = "sum") -> str:
@@ -67,10 +67,10 @@ def order(spec: str, first: str = "appeal DESC, rnk, tuple_count DESC") -> str:
 
 
 def topk(spec: str, target, r: int, appeal: str, agg: str = "sum", relation: str = ">", zero_out: bool = False) -> str:
-    expr = f"round({appeal.replace('n //', '(SELECT COUNT(*) FROM f) //')}, 9)"
+    expr = appeal.replace("n //", "(SELECT COUNT(*) FROM f) //")
     return (
         f"WITH {cells(spec, [target], agg, relation)}, p AS (SELECT *, {expr} AS appeal FROM r) "
-        f"SELECT gid, {', '.join(names(spec))}, rnk, obj_count, tuple_count, appeal FROM p {'WHERE appeal <> 0' if zero_out else ''} ORDER BY {order(spec)} LIMIT {r}"
+        f"SELECT gid, {', '.join(names(spec))}, rnk, obj_count, tuple_count, round(appeal, 9) AS appeal FROM p {'WHERE appeal <> 0' if zero_out else ''} ORDER BY {order(spec, 'p.appeal DESC, rnk, tuple_count DESC')} LIMIT {r}"
     )
 
 

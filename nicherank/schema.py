@@ -9,7 +9,7 @@ cell's mask, never a null, so null stays a value of its own.
 from __future__ import annotations
 
 from collections.abc import Sequence
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -31,6 +31,8 @@ class CubeSpec:
     score: object | None = None
     agg: str = "sum"
     relation: str = ">"
+    #: Sums are kept in 38 decimal digits instead of 64 bits.
+    wide: bool = False
 
     def __post_init__(self) -> None:
         if self.agg not in AGGREGATES:
@@ -59,7 +61,7 @@ class CubeSpec:
         return up or (self.agg == "min" and self.relation in ("<", "<="))
 
     def without(self, dropped: Sequence[str]) -> CubeSpec:
-        return CubeSpec(tuple(x for x in self.dims if x[0] not in set(dropped)), self.obj, self.score, self.agg, self.relation)
+        return replace(self, dims=tuple(x for x in self.dims if x[0] not in set(dropped)))
 
 
 def column(expression: object) -> Column:
@@ -67,10 +69,31 @@ def column(expression: object) -> Column:
 
 
 def normalize(df: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Canonical rows; only the columns that the spec names are read."""
+    """Canonical rows; only the columns that the spec names are read. A row
+    without a score says nothing about any object and is no fact."""
     dims = [column(e).cast("string").alias(f"d{i}") for i, (_, e) in enumerate(spec.dims)]
     score = F.lit(1).cast("long") if spec.score is None else column(spec.score).cast("long")
-    return df.select(*dims, column(spec.obj).alias("obj"), score.alias("s"))
+    rows = df.select(*dims, column(spec.obj).alias("obj"), (score.cast("decimal(38,0)") if spec.wide else score).alias("s"))
+    return rows if spec.score is None else rows.where(F.col("s").isNotNull())
+
+
+def profile(rows: DataFrame, spec: CubeSpec) -> tuple[int, object, object]:
+    """Number of normalised rows, and the lowest and highest score."""
+    if spec.score is None:
+        return rows.count(), 1, 1
+    return tuple(rows.agg(F.count("*"), F.min("s"), F.max("s")).first())
+
+
+def fitted(spec: CubeSpec, n: int, low, high) -> CubeSpec:
+    """The spec with a strength type that holds the sum of all rows."""
+    most = 0 if low is None else max(abs(int(low)), abs(int(high)))
+    return replace(spec, wide=True) if spec.agg in ("sum", "avg") and n * most > LARGEST else spec
+
+
+def grows(spec: CubeSpec, low) -> bool:
+    """Whether strengths only grow with a cell, given the lowest score: sums do
+    unless a score is negative."""
+    return spec.agg != "sum" or low is None or low >= 0
 
 
 def validate(df: DataFrame, spec: CubeSpec) -> None:
