@@ -11,17 +11,19 @@ cut into bands; classes that share a band are candidates.
 Candidates are not all paired: in each bucket the members are first held
 against the smallest one, by exact intersections of full sets, and verified
 links are contracted by union-find. Only members of one bucket that are still in
-different components are compared after that, again on full sets: such members
-are gathered in families, a family is cut into chunks of bounded size, and each
-pair of chunks is one task that returns only the links that connect. Every pair
-of one bucket is therefore either verified, or refuted, or already connected.
+different components are compared after that, again on full sets, inside their
+bucket and in chunks of bounded rows and shingles: first each chunk with itself,
+which settles every bucket of one chunk; then, after another contraction,
+chunks of larger buckets with each other, but for chunks of one component. A
+pair that shares several buckets is compared in the first of them. Every pair of
+one bucket is therefore either verified, or refuted, or already connected.
 
 With 24 bands of 3 slots two documents at similarity 0.75 share no band with
 probability (1 - 0.75^3)^24 < 2e-6, and less above it.
 
 Defined cases: a null or empty text, or one without words, has size 0 and is
 its own component; a text of fewer than five words has one shingle, its whole
-sequence; rows that repeat an id are one node and each gets an output row; a null id is linked with nothing, has a null
+sequence; a text of any length is one set (a very long one a chunk of its own); rows that repeat an id are one node and each gets an output row; a null id is linked with nothing, has a null
 component and is kept; an empty table gives an empty result.
 """
 
@@ -164,27 +166,26 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return both.select("a", "b", "text_a", "text_b").mapInArrow(verify, "a long, b long")
 
 
-#: Documents of one family that one task compares with as many others.
-CHUNK = 2048
-FAMILY = "family long, chunks int, rep long, comp long, bands array<long>, shingles array<long>"
+#: Documents of one chunk of a bucket, and shingles of one, about. One task holds two chunks.
+CHUNK, CHUNK_SHINGLES = 512, 1 << 20
 
 
 def with_sets(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    schema = pa.schema([("family", pa.int64()), ("chunks", pa.int32()), ("rep", pa.int64()), ("comp", pa.int64()), ("bands", pa.list_(pa.int64())), ("shingles", pa.list_(pa.int64()))])
+    schema = pa.schema([("rep", pa.int64()), ("bands", pa.list_(pa.int64())), ("shingles", pa.list_(pa.int64()))])
     for part in slices(batches, "text", 1 << 20):
         sets = [shingle_set(t) for t in byte_texts(part.column("text"))]
-        bands = band_hashes(superminhash(sets))
-        yield record(schema, family=part.column("family"), chunks=part.column("chunks"), rep=part.column("rep"), comp=part.column("comp"), bands=list(bands), shingles=[s.view(np.int64) for s in sets])
+        yield record(schema, rep=part.column("key"), bands=list(band_hashes(superminhash(sets))), shingles=[s.view(np.int64) for s in sets])
 
 
-def link_family(rows: pa.Table) -> pa.Table:
-    """Verified links that connect components within one block of a family.
+def link_block(rows: pa.Table) -> pa.Table:
+    """Verified links that connect components within one block of a bucket.
 
     Rows of the lower chunk are held against those of the higher one (or the
-    rows after them in the same chunk) that share a band and are in another
-    component by now; intersections are counted for all of them at once.
+    rows after them in the same chunk) that are in another component by now and
+    share no bucket of an earlier band; intersections are counted for all of
+    them at once.
     """
-    lo, hi = rows.column("lo")[0].as_py(), rows.column("hi")[0].as_py()
+    bucket, lo, hi = (rows.column(c)[0].as_py() for c in ("bucket", "lo", "hi"))
     chunk = rows.column("chunk").to_numpy()
     order = np.lexsort((rows.column("rep").to_numpy(), chunk))
     rows = rows.take(pa.array(order)).combine_chunks()
@@ -201,7 +202,7 @@ def link_family(rows: pa.Table) -> pa.Table:
     for x in range(split if lo != hi else n):
         first = x + 1 if lo == hi else split
         y = first + np.flatnonzero((comp[first:] != comp[x]) & (100 * np.minimum(sizes[first:], sizes[x]) >= PERCENT * np.maximum(sizes[first:], sizes[x])))
-        y = y[(bands[y] == bands[x]).any(1)]
+        y = y[bands[x][(bands[y] == bands[x]).argmax(1)] == bucket]
         if not len(y):
             continue
         own = word[ends[x] - sizes[x] : ends[x]]
@@ -216,22 +217,54 @@ def link_family(rows: pa.Table) -> pa.Table:
     return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
 
 
-def settle(open_: DataFrame, texts: DataFrame) -> DataFrame:
-    """Links between members of one bucket that the stars left in different
-    components. Members that are connected through such buckets form a family;
-    a family is compared in blocks of two chunks of bounded size, each document
-    with its full set."""
-    family = connected_components(open_.select(F.col("first").alias("a"), F.col("rep").alias("b")))
-    docs = open_.select("rep", "comp").distinct().join(family.withColumnRenamed("node", "rep"), "rep", "left").select("rep", "comp", F.coalesce("root", "rep").alias("family"))
-    # light rows meet by family, with a second key so that Spark can split a hot one; texts only meet by document
-    tag = F.col("family").bitwiseXOR(F.lit(1)).alias("tag")
-    chunks = docs.groupBy("family").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks")).select("*", tag)
-    docs = docs.select("*", tag).join(chunks, ["family", "tag"])
-    sets = docs.join(texts.withColumnRenamed("key", "rep"), "rep").select("family", "chunks", "rep", "comp", "text").mapInArrow(with_sets, FAMILY)
-    dealt = sets.withColumn("chunk", F.pmod(F.xxhash64("rep"), F.col("chunks").cast("long")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    blocks = dealt.select("family", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), "chunk", "rep", "comp", "bands", "shingles")
-    return blocks.groupBy("family", "lo", "hi").applyInArrow(link_family, "a long, b long")
+def mixed_members(shared: DataFrame, roots: DataFrame) -> DataFrame:
+    """``bucket, rep, n, comp`` of the members (but the pivots, which were held
+    against all) of buckets that hold several components, with the number of
+    ``chunks`` that their bucket needs."""
+    placed = shared.where(F.col("rep") != F.col("pivot")).join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", "n", F.coalesce("root", "rep").alias("comp"))
+    tag = F.col("bucket").bitwiseXOR(F.lit(1)).alias("tag")
+    chunks = F.ceil(F.greatest(F.count("*") / CHUNK, F.sum("n") / CHUNK_SHINGLES)).alias("chunks")
+    mixed = placed.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), chunks).where(F.col("lo") != F.col("hi"))
+    # a second join key makes Spark shuffle both sides anew, so that it can split a hot bucket
+    return placed.select("*", tag).join(mixed.select("bucket", "chunks", tag), ["bucket", "tag"]).drop("tag")
+
+
+def linked(blocks: DataFrame, texts: DataFrame) -> DataFrame:
+    """Links found in blocks ``bucket, lo, hi, chunk, rep, comp``. A set is
+    computed once for each document and copied to the document's blocks."""
+    sets = texts.join(blocks.select(F.col("rep").alias("key")).distinct(), "key").select("key", "text").mapInArrow(with_sets, "rep long, bands array<long>, shingles array<long>")
+    return blocks.join(sets, "rep").groupBy("bucket", "lo", "hi").applyInArrow(link_block, "a long, b long")
+
+
+def settle(shared: DataFrame, links: DataFrame, texts: DataFrame) -> DataFrame:
+    """``(node, root)`` after all members of one bucket are compared that the
+    stars left in different components."""
+    roots = connected_components(links)
+    open_ = checkpoint(mixed_members(shared, roots))
+    if not open_.limit(1).count():
+        return roots
+    chunk = F.pmod(F.xxhash64("rep"), F.col("chunks")).alias("chunk")
+    within = open_.select("bucket", "rep", "comp", chunk).select("*", F.col("chunk").alias("lo"), F.col("chunk").alias("hi"))
+    links = checkpoint(links.unionByName(linked(within, texts)))
+    roots = connected_components(links)
+    if not open_.where("chunks > 1").limit(1).count():
+        return roots
+    large = open_.where("chunks > 1").select("bucket").distinct()
+    open_ = checkpoint(mixed_members(shared.join(large, "bucket", "left_semi"), roots))
+    if not open_.limit(1).count():
+        return roots
+    # small components share chunks; one that is larger than a chunk has chunks of its own, which need not meet
+    parts = F.ceil(F.greatest(F.count("*") / CHUNK, F.sum("n") / CHUNK_SHINGLES)).alias("parts")
+    own = open_.groupBy("bucket", "comp").agg(parts)
+    open_ = open_.join(own, ["bucket", "comp"])
+    alone = F.col("parts") > 1
+    label = F.when(alone, F.xxhash64("comp", F.pmod(F.xxhash64("rep"), F.col("parts")))).otherwise(F.xxhash64(F.lit(0), F.pmod(F.xxhash64("comp"), F.col("chunks"))))
+    dealt = checkpoint(open_.select("bucket", "rep", "comp", label.alias("chunk"), F.when(alone, F.col("comp")).alias("owner")))
+    tag = F.col("bucket").bitwiseXOR(F.lit(1)).alias("tag")
+    others = dealt.groupBy("bucket", F.col("chunk").alias("other")).agg(F.first("owner").alias("other_owner")).select("*", tag)
+    pairs = dealt.select("*", tag).join(others, ["bucket", "tag"]).where(F.col("owner").isNull() | F.col("other_owner").isNull() | (F.col("owner") != F.col("other_owner")))
+    blocks = pairs.select("bucket", "rep", "comp", "chunk", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"))
+    return connected_components(links.unionByName(linked(blocks, texts)))
 
 
 def group_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -254,16 +287,24 @@ def group_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text"
     pairs = stars.join(sizes.withColumnRenamed("key", "pivot"), "pivot").where(fit(F.col("n"), F.col("pivot_n"))).select(F.col("pivot").alias("a"), F.col("rep").alias("b"))
     texts = rows.where(F.col("key").isNotNull())
     links = checkpoint(verified(pairs, texts))
-    roots = connected_components(links)
-
-    placed = shared.where(F.col("rep") != F.col("pivot")).join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", F.coalesce("root", "rep").alias("comp"))
-    mixed = placed.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("rep").alias("first")).where(F.col("lo") != F.col("hi"))
-    open_ = checkpoint(placed.select("*", tag).join(mixed.select("bucket", "first", tag), ["bucket", "tag"]).select("rep", "comp", "first"))
-    if open_.limit(1).count():
-        roots = connected_components(links.unionByName(settle(open_, texts)))
+    roots = settle(shared, links, texts)
 
     placed_class = classes.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("h1", "h2", F.col("n").alias("n"), F.coalesce("root", "rep").alias("component"))
     digest = (F.col("h1").bitwiseXOR(F.col("h2"))).alias("tag")
     out = signed.select("key", "n", "h1", "h2", digest).join(placed_class.select("*", digest), ["h1", "h2", "n", "tag"], "left")
     component = F.when(F.col("key").isNotNull(), F.coalesce("component", "key"))
     return out.select(F.col("key").alias(key), F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(F.col("key") == component, F.lit(True)).alias("kept"))
+
+
+def one_of_each(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """``df`` with one document of each group: the one with the smallest id. Of
+    rows that repeat both id and text (null or not) one stays; rows with one id
+    and different texts are one document and stay together."""
+    copies = group_near_duplicates(df, key, text).where(~F.col("kept")).select(F.col(key).alias("__copy")).distinct()
+    left = df.join(copies, F.col(key) == F.col("__copy"), "left_anti")
+    again = df.groupBy(key).agg(F.count("*").alias("__n")).where("__n > 1")
+    if not again.limit(1).count():
+        return left.select(df.columns)
+    single = left.join(again, df[key].eqNullSafe(again[key]), "left_anti")
+    several = left.join(again, df[key].eqNullSafe(again[key]), "left_semi").dropDuplicates([key, text])
+    return single.select(df.columns).unionByName(several.select(df.columns))

@@ -129,9 +129,10 @@ def jaccard_groups(rows):
     return {i: (len(sets[i]), find(i)) for i in ids}
 
 
-@pytest.mark.parametrize("chunk", [2048, 5])
-def test_near_duplicates_against_brute_force(spark, monkeypatch, chunk):
+@pytest.mark.parametrize("chunk,shingles", [(512, 1 << 20), (3, 1 << 20), (512, 200)])
+def test_near_duplicates_against_brute_force(spark, monkeypatch, chunk, shingles):
     monkeypatch.setattr(near_dedup, "CHUNK", chunk)
+    monkeypatch.setattr(near_dedup, "CHUNK_SHINGLES", shingles)
     rows = corpus(7)
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_dedup.group_near_duplicates(docs(spark, rows)).collect()}
     want = jaccard_groups(rows)
@@ -145,6 +146,18 @@ def test_near_duplicates_edge_rows(spark):
     assert near_dedup.group_near_duplicates(docs(spark, [])).count() == 0
 
 
+def test_one_of_each_with_repeated_and_null_ids(spark):
+    text = "a b c d e f g h"
+    rows = [(1, text), (1, text), (2, text), (3, "x y"), (3, "x y"), (3, "other words"), (None, "n"), (None, "n"), (None, None), (4, None), (5, "")]
+    left = near_dedup.one_of_each(docs(spark, rows))
+    assert left.columns == docs(spark, rows).columns
+    want = [(1, text), (3, "x y"), (3, "other words"), (None, "n"), (None, None), (4, None), (5, "")]
+    assert sorted(((r.doc_id, r.text) for r in left.collect()), key=str) == sorted(want, key=str)
+    once = [(1, text), (2, text), (3, "x y")]
+    assert sorted(r.doc_id for r in near_dedup.one_of_each(docs(spark, once)).collect()) == [1, 3]
+    assert near_dedup.one_of_each(docs(spark, [])).count() == 0
+
+
 def test_superminhash_estimates_with_less_variance():
     rng = np.random.default_rng(0)
     slots, errors, plain = 64, [], []
