@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from nicherank.deploy import ship
 from nicherank.llm.common import checkpoint_dir, table, text_batches
-from nicherank.llm.near_dedup import group_near_duplicates
+from nicherank.llm.near_dedup import one_of_each
 from nicherank.llm.packing import pack_documents
 from nicherank.llm.quality_cnn import keep_by_classifier
 from nicherank.llm.quality_rules import keep_by_rules
@@ -40,10 +40,10 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group: the one with the smallest id."""
+    """One document of each group: the one with the smallest id; of rows that
+    repeat both id and text one."""
     _ready(spark)
-    copies = group_near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(copies, "doc_id", "left_anti").select(docs.columns)
+    return one_of_each(docs)
 
 
 def repeated_strings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
