@@ -7,6 +7,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -24,6 +25,15 @@ class Appeal:
     reads: frozenset = field(default_factory=frozenset)
     #: Cells of appeal 0 do not qualify at all.
     zero_is_out: bool = False
+    #: The Python form on numpy arrays, if it has one of its own.
+    vector: Measure | None = None
+
+    def many(self, rank, tuples, objects, level, n: int) -> np.ndarray:
+        """The appeal of many cells at once (arrays, or one number for all)."""
+        if self.vector is not None:
+            return np.asarray(self.vector(rank, tuples, objects, level, n), float)
+        columns = np.broadcast_arrays(rank, tuples, objects, level)
+        return np.array([self.python(r, t, o, x, n) for r, t, o, x in zip(*(c.tolist() for c in columns))], float)
 
     def upper(self, rank_lo: int, tuples: int, objects: int, level: int, n: int) -> float:
         """Largest value that these bounds allow (rank from below, weights from above)."""
@@ -31,7 +41,7 @@ class Appeal:
 
 
 def inverse_rank() -> Appeal:
-    return Appeal("inverse", lambda r, t, o, level, n: F.lit(1.0) / r, lambda r, t, o, level, n: 1.0 / r, "1.0::DOUBLE / rnk")
+    return Appeal("inverse", lambda r, t, o, level, n: F.lit(1.0) / r, lambda r, t, o, level, n: 1.0 / r, "1.0::DOUBLE / rnk", vector=lambda r, t, o, level, n: 1.0 / (r + 0 * t))
 
 
 def iceberg(minsup: int, f: str = "inv") -> Appeal:
@@ -41,6 +51,7 @@ def iceberg(minsup: int, f: str = "inv") -> Appeal:
             f"iceberg{minsup}", lambda r, t, o, level, n: F.when(t >= minsup, F.lit(1.0) / r).otherwise(0.0),
             lambda r, t, o, level, n: 1.0 / r if t >= minsup else 0.0,
             f"CASE WHEN tuple_count >= {minsup} THEN 1.0::DOUBLE / rnk ELSE 0.0 END", frozenset({"tuples"}), True,
+            lambda r, t, o, level, n: np.where(t >= minsup, 1.0 / r, 0.0),
         )
     raise ValueError(f)
 
@@ -60,6 +71,7 @@ def rank_minus_penalty() -> Appeal:
         "penalty", lambda r, t, o, level, n: -r.cast("double") - F.pow(F.lit(2.0), F.length(F.bin(F.floor(n / t).cast("long"))) - 1),
         lambda r, t, o, level, n: float(-r - (1 << band(t, n))) if t else float("-inf"),
         "(-rnk - (1::BIGINT << (length(bin((n // tuple_count)::BIGINT)) - 1)))::DOUBLE", frozenset({"tuples"}),
+        vector=lambda r, t, o, level, n: np.where(t > 0, -r - 2.0 ** (np.frexp((n // np.maximum(t, 1)).astype(float))[1] - 1), -np.inf),
     )
 
 
@@ -68,6 +80,7 @@ def smooth(c: int) -> Appeal:
     return Appeal(
         f"smooth{c}", lambda r, t, o, level, n: (F.lit(1.0) / r) * (t / (t + F.lit(c).cast("double"))),
         lambda r, t, o, level, n: (1.0 / r) * (t / (t + float(c))), f"(1.0::DOUBLE / rnk) * (tuple_count::DOUBLE / (tuple_count + {c}))", frozenset({"tuples"}),
+        vector=lambda r, t, o, level, n: (1.0 / r) * (t / (t + float(c))),
     )
 
 

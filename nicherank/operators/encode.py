@@ -11,18 +11,17 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nicherank.operators.lattice import masks
-from nicherank.schema import CubeSpec
+from nicherank.schema import CubeSpec, literal
 
 #: Values of targets that the driver numbers, at most.
 MOST_VALUES = 500_000
 #: Values of a dimension that are told apart without a join, at most.
 FEW_VALUES = 12
-#: Cuboids whose keys are generated as one array expression; more are made by a higher-order function.
-INLINE = 80
 
 
 class Codes:
@@ -40,71 +39,58 @@ class Codes:
     def key(self, mask: int, dims: Sequence) -> int:
         return sum(self.values[i][v] << self.shifts[i] for i, v in enumerate(dims) if mask >> i & 1)
 
-    def _code(self, df: DataFrame, i: int) -> tuple[DataFrame, Column]:
-        """The code column of dimension ``i`` (null equals null): a few values are
+    def _code(self, df: DataFrame, i: int) -> tuple[DataFrame, str]:
+        """The code of dimension ``i`` in SQL (null equals null): a few values are
         tested in generated code, a longer list is joined by broadcast."""
         if len(self.values[i]) <= FEW_VALUES:
-            code = F.lit(0)
-            for v, k in self.values[i].items():
-                code = F.when(F.col(f"d{i}").isNull() if v is None else F.col(f"d{i}") == v, F.lit(k)).otherwise(code)
-            return df, code.cast("long")
-        frame = df.sparkSession.createDataFrame(list(self.values[i].items()), f"cv{i} string, cc{i} long")
-        out = df.join(F.broadcast(frame) if len(self.values[i]) <= 200_000 else frame, F.col(f"d{i}").eqNullSafe(F.col(f"cv{i}")), "left")
-        return out, F.coalesce(F.col(f"cc{i}"), F.lit(0))
+            tests = " ".join(f"WHEN d{i} <=> {literal(v)} THEN {k}" for v, k in self.values[i].items())
+            return df, f"cast(CASE {tests} ELSE 0 END as bigint)" if tests else "0L"
+        out = df.join(self._listed(df, i, f"cv{i}", f"cc{i}"), F.expr(f"d{i} <=> cv{i}"), "left")
+        return out, f"coalesce(cc{i}, 0L)"
+
+    def _listed(self, df: DataFrame, i: int, value: str, code: str) -> DataFrame:
+        frame = df.sparkSession.createDataFrame(pa.table({value: pa.array(list(self.values[i]), pa.string()), code: pa.array(list(self.values[i].values()), pa.int64())}))
+        return F.broadcast(frame) if len(self.values[i]) <= 200_000 else frame
 
     def encode(self, rows: DataFrame) -> DataFrame:
         """``packed, obj, s, c`` of normalised rows."""
-        packed = F.lit(0).cast("long")
-        keep = [c for c in rows.columns if not c.startswith("d")]
+        codes, keep = [], [c for c in rows.columns if not c.startswith("d")]
         for i in range(self.spec.d):
             rows, code = self._code(rows, i)
-            packed = packed.bitwiseOR(F.shiftleft(code, self.shifts[i]))
-        return rows.select(packed.alias("packed"), *keep)
+            codes.append(f"shiftleft({code}, {self.shifts[i]})")
+        return rows.selectExpr(f"{' | '.join(codes)} as packed", *keep)
 
     def encode_cells(self, cells: DataFrame) -> DataFrame:
         """``cells`` (mask, d.., more) with their ``key``."""
-        key, columns = F.lit(0).cast("long"), cells.columns
+        codes, columns = [], cells.columns
         for i in range(self.spec.d):
             cells, code = self._code(cells, i)
-            key = key.bitwiseOR(F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, F.shiftleft(code, self.shifts[i])).otherwise(F.lit(0)))
-        return cells.select(*columns, key.alias("key"))
+            codes.append(f"if(mask & {1 << i} != 0, shiftleft({code}, {self.shifts[i]}), 0L)")
+        return cells.selectExpr(*columns, f"{' | '.join(codes)} as key")
 
-    def mask_of(self, key: Column) -> Column:
-        out = F.lit(0)
-        for i in range(self.spec.d):
-            out = out.bitwiseOR(F.when(key.bitwiseAND(F.lit(self.field(1 << i)).cast("long")) != 0, F.lit(1 << i)).otherwise(F.lit(0)))
-        return out
+    def mask_of(self, key: str) -> Column:
+        return F.expr(" | ".join(f"if({key} & {self.field(1 << i)}L != 0, {1 << i}, 0)" for i in range(self.spec.d)))
 
     def decode(self, df: DataFrame) -> DataFrame:
         """``key`` turned back into ``mask, d..``; other columns follow."""
         rest = [c for c in df.columns if c != "key"]
         for i in range(self.spec.d):
-            frame = df.sparkSession.createDataFrame(list(self.values[i].items()), f"d{i} string, cc{i} long")
-            code = F.shiftright(F.col("key").bitwiseAND(F.lit(self.field(1 << i)).cast("long")), self.shifts[i])
-            df = df.join(F.broadcast(frame) if len(self.values[i]) <= 200_000 else frame, code == F.col(f"cc{i}"), "left")
-        return df.select(self.mask_of(F.col("key")).alias("mask"), *self.spec.names, *rest)
-
-    def live(self) -> Column:
-        """Bits of all fields of a row whose value has a code."""
-        out = F.lit(0).cast("long")
-        for b, s in zip(self.bits, self.shifts):
-            f = F.lit(((1 << b) - 1) << s).cast("long")
-            out = out.bitwiseOR(F.when(F.col("packed").bitwiseAND(f) != 0, f).otherwise(F.lit(0).cast("long")))
-        return out
+            df = df.join(self._listed(df, i, f"d{i}", f"cc{i}"), F.expr(f"shiftright(key & {self.field(1 << i)}L, {self.shifts[i]}) = cc{i}"), "left")
+        return df.select(self.mask_of("key").alias("mask"), *self.spec.names, *rest)
+
+    def live(self) -> str:
+        """Bits of all fields of a row whose value has a code, in SQL."""
+        fields = [((1 << b) - 1) << s for b, s in zip(self.bits, self.shifts)]
+        return " | ".join(f"if(packed & {f}L != 0, {f}L, 0L)" for f in fields)
 
     def expand(self, encoded: DataFrame, wanted: Sequence[int] | None = None) -> DataFrame:
         """``key`` and the other columns, once for every wanted cuboid in which
         the row has a coded value in each dimension."""
         fields = [self.field(m) for m in (masks(self.spec.d) if wanted is None else wanted)]
         rest = [c for c in encoded.columns if c != "packed"]
-        rows = encoded.withColumn("live", self.live())
-        packed, live = F.col("packed"), F.col("live")
-        if len(fields) <= INLINE:
-            keys = F.array(*[F.when(live.bitwiseAND(F.lit(f).cast("long")) == F.lit(f).cast("long"), packed.bitwiseAND(F.lit(f).cast("long"))) for f in fields])
-            return rows.select(F.explode(keys).alias("key"), *rest).where(F.col("key").isNotNull())
-        listed = F.lit(fields).cast("array<long>")
-        keys = F.transform(F.filter(listed, lambda f: live.bitwiseAND(f) == f), lambda f: packed.bitwiseAND(f))
-        return rows.select(F.explode(keys).alias("key"), *rest)
+        # a constant array keeps the generated loop short, however many cuboids there are
+        rows = encoded.selectExpr("packed", f"{self.live()} as live", *rest, f"explode(array({', '.join(f'{f}L' for f in fields)})) as field")
+        return rows.where("live & field = field").selectExpr("packed & field as key", *rest)
 
 
 def number_values(found: Sequence[tuple[int, object]], spec: CubeSpec) -> Codes | None:

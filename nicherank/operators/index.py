@@ -60,7 +60,7 @@ def heavy_keys(base: DataFrame, codes: Codes, minsig: int) -> tuple[DataFrame, i
         rows = base.select(F.explode(pairs).alias("p"), "c").select("p.key", "p.up", "c")
         rows = rows.join(sized(level.withColumnRenamed("key", "up"), n), "up", "left_semi")
         level = rows.groupBy("key").agg(F.sum("c").alias("t")).where(F.col("t") >= minsig).select("key").persist()
-        found = level.groupBy(codes.mask_of(F.col("key")).alias("mask")).count().collect()
+        found = level.groupBy(codes.mask_of("key").alias("mask")).count().collect()
         n, wanted = sum(r["count"] for r in found), sorted(r["mask"] for r in found)
         cuboids += wanted
         out = out.unionByName(level)
@@ -143,26 +143,17 @@ def index_bounds(fp: DataFrame, index: DataFrame, spec: CubeSpec, minsig: int) -
     """Bounds of rank and weight of every footprint cell (``fp`` has ``tm``,
     ``tt``): exact between neighbouring stored ranks; beyond the strip only from
     below; an absent cell has fewer than ``minsig`` rows."""
-    x = index.withColumnsRenamed({c: f"x{c}" for c in ("mask", *spec.names)})
-    cond = F.col("mask") == F.col("xmask")
-    for c in spec.names:
-        cond = cond & F.col(c).eqNullSafe(F.col(f"x{c}"))
-    both = fp.join(x, cond, "left")
-    tm, strip = F.col("tm"), F.col("strip")
-    test = {">": lambda s: s["v"] > tm, ">=": lambda s: s["v"] >= tm, "<": lambda s: s["v"] < tm, "<=": lambda s: s["v"] <= tm}[spec.relation]
-    j = F.size(F.filter(strip, test))
-    before = F.when(j > 0, F.element_at(strip, F.greatest(j, F.lit(1)))["r"]).otherwise(F.lit(0))
-    after = F.when(j < F.size(strip), F.element_at(strip, F.least(j + 1, F.size(strip)))["r"])
-    here = F.col("xmask").isNotNull()
-    if len(spec.relation) == 1:
-        lo, hi = before + 1, F.coalesce(after.cast("long"), F.col("obj_count"))
-    else:
-        lo, hi = F.greatest(before, F.lit(1)), F.coalesce(after.cast("long") - 1, F.col("obj_count"))
-    return both.select(
+    x = index.selectExpr("mask as xmask", *[f"{c} as x{c}" for c in spec.names], "tuple_count", "obj_count", "strip")
+    both = fp.join(x, F.expr(" AND ".join(["mask = xmask", *(f"{c} <=> x{c}" for c in spec.names)])), "left")
+    both = both.withColumn("j", F.expr(f"size(filter(strip, s -> s.v {spec.relation} tm))"))
+    before, after = "if(j > 0, element_at(strip, greatest(j, 1)).r, 0)", "cast(if(j < size(strip), element_at(strip, least(j + 1, size(strip))).r, null) as bigint)"
+    lo, hi = (f"{before} + 1", f"coalesce({after}, obj_count)") if len(spec.relation) == 1 else (f"greatest({before}, 1)", f"coalesce({after} - 1, obj_count)")
+    here = "xmask IS NOT NULL"
+    return both.selectExpr(
         "mask", *spec.names, "tm", "tt",
-        F.when(here, lo).otherwise(F.lit(1)).cast("long").alias("rank_lo"), F.when(here, hi).cast("long").alias("rank_hi"),
-        F.when(here, F.col("tuple_count")).otherwise(F.col("tt")).cast("long").alias("sig_lo"), F.when(here, F.col("tuple_count")).otherwise(F.lit(max(0, minsig - 1))).cast("long").alias("sig_hi"),
-        F.col("obj_count"),
+        f"cast(if({here}, {lo}, 1) as bigint) as rank_lo", f"cast(if({here}, {hi}, null) as bigint) as rank_hi",
+        f"cast(if({here}, tuple_count, tt) as bigint) as sig_lo", f"cast(if({here}, tuple_count, {max(0, minsig - 1)}) as bigint) as sig_hi",
+        "obj_count",
     )
 
 

@@ -50,26 +50,30 @@ def gid(mask: int, d: int) -> int:
     return sum(1 << d - 1 - i for i in range(d) if not mask >> i & 1)
 
 
-def gid_column(mask: Column, d: int) -> Column:
-    out = F.lit(0).cast("long")
-    for i in range(d):
-        out = out + F.when(mask.bitwiseAND(F.lit(1 << i)) == 0, F.lit(1 << d - 1 - i)).otherwise(F.lit(0))
-    return out
+def gid_column(mask: str, d: int) -> Column:
+    """The grouping id of the cuboid that column ``mask`` says."""
+    return F.expr("cast(" + " + ".join(f"if({mask} & {1 << i} = 0, {1 << d - 1 - i}, 0)" for i in range(d)) + " as bigint)")
 
 
 def level_column(mask: Column, d: int) -> Column:
     return F.lit(d) - F.bit_count(mask)
 
 
+def mask_list(wanted: Sequence[int], d: int) -> str:
+    """Cuboids as an array in SQL. Plans are built from a few texts: a call for
+    each small expression costs the driver more than the parse."""
+    return f"sequence(0, {(1 << d) - 1})" if list(wanted) == masks(d) else f"array({', '.join(map(str, wanted))})" if len(wanted) else "cast(array() as array<int>)"
+
+
 def explode_cells(rows: DataFrame, d: int, wanted: Sequence[int], live: Column | None = None) -> DataFrame:
     """Each row once for every wanted mask, with starred dimensions cleared;
     ``live`` is a mask of dimensions whose values can matter for the row."""
-    choice = F.array(*[F.lit(m) for m in wanted])
+    choice = F.expr(mask_list(wanted, d))
     if live is not None:
         choice = F.filter(choice, lambda m: m.bitwiseAND(F.bitwise_not(live)) == 0)
     out = rows.withColumn("mask", F.explode(choice))
     keep = [c for c in rows.columns if not (c.startswith("d") and c[1:].isdigit())]
-    return out.select("mask", *[F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, F.col(f"d{i}")).alias(f"d{i}") for i in range(d)], *keep)
+    return out.selectExpr("mask", *[f"if(mask & {1 << i} != 0, d{i}, null) as d{i}" for i in range(d)], *[f"`{c}`" for c in keep])
 
 
 def strength(spec: CubeSpec, merged: bool = False) -> Column:

@@ -18,6 +18,7 @@ import time
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, replace
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -28,7 +29,7 @@ from nicherank.operators.aggregate import BROADCAST_CELLS, WAVE_ROWS, base_cuboi
 from nicherank.operators.encode import codes_of, number_values
 from nicherank.operators.lattice import footprint, gid, gid_column, in_subtree, level_column, wave_order
 from nicherank.plans.counters import Counters
-from nicherank.schema import CubeSpec, fitted, grows, normalize, profile
+from nicherank.schema import CubeSpec, fitted, grows, literal, normalize, profile
 
 #: Footprint cells that the driver keeps records of, at most.
 DRIVER_CELLS = 1_000_000
@@ -46,7 +47,7 @@ def results(ranked: DataFrame, spec: CubeSpec, appeal: Appeal, n: int, weights:
         out = out.join(w, cond, "left").withColumn("appeal", F.col("appeal") * F.coalesce("w", F.lit(1.0))).drop("w", "w_mask", *[f"w_{c}" for c in spec.names])
     if appeal.zero_is_out:
         out = out.where(F.col("appeal") != 0)
-    return out.withColumn("gid", gid_column(F.col("mask"), spec.d))
+    return out.withColumn("gid", gid_column("mask", spec.d))
 
 
 def order_of(spec: CubeSpec) -> list:
@@ -97,14 +98,14 @@ def ranked_footprint(df: DataFrame, spec: CubeSpec, targets: Sequence[object], c
     held.append(own)
     dealt = codes.encode(counted(normalize(spread(df), spec)))
     rows = merged(dealt, spec, False if compact is None and short(df) else compact)
-    ahead = beats(spec.relation, F.col("m"), F.col("tm")) & (F.col("obj") != F.col("target"))
+    ahead = F.expr(f"1 + count_if(obj <> target AND m {spec.relation} tm)")
     if len(targets) == 1 and n > BROADCAST_CELLS:
         # the target's strength travels with the rows, so that no join meets all objects of a large cell on one key
         m = key_strengths(codes.expand(rows), spec, own.select("key", "target", "tm"), n, ("target", "tm"))
     else:
         keys = own.select("key").distinct() if len(targets) > 1 else own.select("key")
         m = key_strengths(codes.expand(rows), spec, keys, n).join(sized(own.select(F.col("key").alias("k"), "target", "tm"), n), F.col("key") == F.col("k"))
-    ranked = m.groupBy("key", "target").agg((F.sum(F.when(ahead, 1).otherwise(0)) + 1).cast("long").alias("rnk"), F.count("*").alias("obj_count"), F.sum("c").alias("tuple_count"))
+    ranked = m.groupBy("key", "target").agg(ahead.alias("rnk"), F.count("*").alias("obj_count"), F.sum("c").alias("tuple_count"))
     return ranked.join(sized(own.select("key", "target", "mask", *spec.names, "tm"), n), ["key", "target"]).select("target", "mask", *spec.names, "tm", "rnk", "obj_count", "tuple_count")
 
 
@@ -186,7 +187,7 @@ def group_search(df: DataFrame, spec: CubeSpec, targets: Sequence[object], r: in
     out = both.groupBy("mask", *spec.names).agg(value.alias("value"), F.count("*").alias("members"), F.first("tuple_count").alias("tuple_count"))
     if cells == "intersection":
         out = out.where(F.col("members") == len(set(targets)))
-    best = out.withColumn("gid", gid_column(F.col("mask"), spec.d)).orderBy(F.desc("value"), F.desc("members"), F.desc("tuple_count"), "gid", *[F.asc_nulls_first(c) for c in spec.names]).limit(r)
+    best = out.withColumn("gid", gid_column("mask", spec.d)).orderBy(F.desc("value"), F.desc("members"), F.desc("tuple_count"), "gid", *[F.asc_nulls_first(c) for c in spec.names]).limit(r)
     return settled(best.select("gid", *spec.names, "members", "tuple_count", F.round("value", 9).alias("value")), held)
 
 
@@ -197,13 +198,13 @@ def rank_every_object(df: DataFrame, spec: CubeSpec, minsig: int) -> DataFrame:
 
     cube = iceberg_cube(df, spec, minsig)
     order = ranked_window(spec) if spec.relation[0] == ">" else ranked_window(spec).orderBy("m")
-    return cube.select(gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "obj", "m", F.rank().over(order).cast("long").alias("rnk"))
+    return cube.select(gid_column("mask", spec.d).alias("gid"), *spec.names, "obj", "m", F.rank().over(order).cast("long").alias("rnk"))
 
 
 # --- pruned searches ---------------------------------------------------------
 
 
-@dataclass
+@dataclass(slots=True)
 class Cell:
     mask: int
     dims: tuple
@@ -216,6 +217,8 @@ class Cell:
     guessed: bool = False
     sure: bool = False
     key: int = 0
+    #: Its place in the lists of the footprint.
+    at: int = 0
     #: What the appeal is multiplied with.
     factor: float = 1.0
 
@@ -280,6 +283,7 @@ class Search:
 
     def add(self, c: Cell, rank: int, objects: int, sure: bool) -> None:
         c.state, c.rank_lo, c.objects, c.sure = "exact", rank, objects, sure
+        self.open[c.at] = False
         k = self.key(c, rank)
         if self.appeal.zero_is_out and k[0] == 0:
             return
@@ -311,26 +315,48 @@ class Search:
                     frame.unpersist()
             self.counters.seconds = time.perf_counter() - began
 
-    def take(self, own: pa.Table) -> list[Cell]:
-        """Records and codes of the given footprint cells."""
+    def skip(self, c: Cell) -> None:
+        c.state = "skipped"
+        self.open[c.at] = False
+        self.counters.cells_skipped += 1
+
+    def load(self, own: pa.Table) -> None:
+        """Codes of the given footprint cells, and lists of what is known of
+        them. Records are made of cells that come into question only."""
         spec = self.spec
-        columns = [own.column(c).to_pylist() for c in ("mask", "tm", "tt", *spec.names)]
-        factors = own.column("w").to_pylist() if "w" in own.column_names else None
-        values = {(i, v[k]) for k, m in enumerate(columns[0]) for i, v in enumerate(columns[3:]) if m >> i & 1} if len(columns[0]) < 50_000 else {(m.bit_length() - 1, columns[2 + m.bit_length()][k]) for k, m in enumerate(columns[0]) if m.bit_count() == 1}
-        self.codes = number_values(values, spec) if len(columns[0]) <= DRIVER_CELLS else None
+        if own.num_rows > DRIVER_CELLS:
+            raise Unsafe("more cells than the driver numbers")
+        self.masks = own.column("mask").to_numpy().astype(np.int64)
+        # each dimension as a short list of values and every cell's place in it
+        coded = [own.column(c).combine_chunks().dictionary_encode(null_encoding="encode") for c in spec.names]
+        lists, places = [x.dictionary.to_pylist() for x in coded], [x.indices.to_numpy() for x in coded]
+        has = [(self.masks >> i & 1).astype(bool) for i in range(spec.d)]
+        self.codes = number_values({(i, lists[i][k]) for i in range(spec.d) for k in np.unique(places[i][has[i]]).tolist()}, spec)
         if self.codes is None:
-            raise Unsafe("more cells or values than the driver numbers")
+            raise Unsafe("more values than one key holds")
+        # a star is 0 in its field, so the key is the sum of the codes of the values
+        self.keys = np.zeros(own.num_rows, np.int64)
+        for i in range(spec.d):
+            code = np.array([self.codes.values[i].get(v, 0) for v in lists[i]] or [0], np.int64)
+            self.keys += np.where(has[i], code[places[i]] << self.codes.shifts[i], 0) if own.num_rows else 0
+        columns = [own.column("tm").to_pylist(), *(own.column(c).to_pylist() for c in spec.names)]
+        self.tms, self.dims = columns[0], list(zip(*columns[1:])) if own.num_rows else []
+        self.factors = own.column("w").to_pylist() if "w" in own.column_names else None
+        #: Rows of each cell, or a bound of them; whether it can still be a result.
+        self.up, self.open = own.column("tt").to_numpy().astype(np.int64), np.ones(own.num_rows, bool)
         self.table: dict[tuple, Cell] = {}
         self.by_key: dict[int, Cell] = {}
+        self.counters.cells_in_footprint = max(self.counters.cells_in_footprint, own.num_rows)
+
+    def cells_at(self, places: Iterable[int]) -> list[Cell]:
+        """Records of the cells at some places."""
         out = []
-        for k, (mask, tm, tt, *dims) in enumerate(zip(*columns)):
-            dims = tuple(dims)
-            c = self.table[mask, dims] = Cell(mask, dims, tm, tt, key=self.codes.key(mask, dims))
-            if factors and factors[k] is not None:
-                c.factor = factors[k]
-            self.by_key[c.key] = c
+        for k in places:
+            c = Cell(int(self.masks[k]), self.dims[k], self.tms[k], int(self.up[k]), key=int(self.keys[k]), at=int(k))
+            if self.factors and self.factors[k] is not None:
+                c.factor = self.factors[k]
+            self.table[c.mask, c.dims] = self.by_key[c.key] = c
             out.append(c)
-        self.counters.cells_in_footprint = len(out)
         return out
 
     def online(self) -> DataFrame:
@@ -347,10 +373,10 @@ class Search:
         if self.index is not None:
             fp = fp.persist()
         self.rows, self.tm_type = rows, fp.schema["tm"].dataType
-        self.take(fp.limit(DRIVER_CELLS + 1).toArrow())
+        self.load(fp.limit(DRIVER_CELLS + 1).toArrow())
         self.counters.jobs += 1
         try:
-            if self.table:
+            if len(self.keys):
                 self.prepare()
                 self.search(fp)
             return self.report()
@@ -361,6 +387,7 @@ class Search:
         """Weights, seeds, then cells in waves."""
         if self.index is not None or self.weight == "estimate" or self.weights is not None:
             # every weight is wanted
+            self.cells_at(range(len(self.keys)))
             self.count_rows([c for c in self.table.values() if c.mask == 0] if self.weight == "estimate" else list(self.table.values()))
             if self.weight == "estimate":
                 self.estimate()
@@ -380,39 +407,37 @@ class Search:
     def by_levels(self) -> bool:
         """Count cells from few to many valued dimensions, up to two in one job.
         A cell has no more rows than its parents; if that already makes it
-        hopeless it is never counted, nor is anything below it. Counting ends
-        where the bounded rows of all cells still open are worth one wave: those
-        are counted while they are aggregated. Whether the search is finished."""
+        hopeless it is never counted, nor is anything below it. Levels whose
+        bounded rows are together worth one wave are counted in one job.
+        Whether the search is finished."""
         d, best_first = self.spec.d, self.order == "best_first"
-        levels: dict[int, list[Cell]] = {}
-        for c in self.table.values():
-            levels.setdefault(c.mask.bit_count(), []).append(c)
+        level_of = np.bitwise_count(self.masks)
+        sorted_at = np.argsort(self.keys)
+        sorted_keys = self.keys[sorted_at]
         level = min(2, d)
-        self.count_rows([c for k in range(level + 1) for c in levels.get(k, ())])
+        self.count_rows(self.cells_at(np.flatnonzero(level_of <= level).tolist()))
         if best_first:
             self.drop_global()
             self.aggregate(self.batch(2 * self.r))
         while level < d:
-            open_ = []
             for k in range(level + 1, d + 1):
-                for c in levels.get(k, ()):
-                    c.tuples, c.guessed = min(p.tuples for i in range(d) if (p := self.parent(c, i)) is not None), True
-                    if not self.hopeless(c):
-                        open_.append(c)
-            if not open_ or sum(c.tuples for c in open_) <= self.budget and self.width is None:
-                kept = set(map(id, open_))
-                for k in range(level + 1, d + 1):
-                    for c in levels.get(k, ()):
-                        c.state = "alive" if id(c) in kept else "skipped"
-                        self.counters.cells_skipped += c.state == "skipped"
-                break
-            level += 1
-            kept = {id(c) for c in open_ if c.mask.bit_count() == level}
-            for c in levels.get(level, ()):
-                if id(c) not in kept:
-                    c.state = "skipped"
-                    self.counters.cells_skipped += 1
-            self.count_rows([c for c in open_ if id(c) in kept])
+                at = np.flatnonzero((level_of == k) & self.open)
+                least = np.full(len(at), np.iinfo(np.int64).max)
+                for i in range(d):
+                    has = np.flatnonzero(self.masks[at] >> i & 1)
+                    parents = self.keys[at[has]] & ~self.codes.field(1 << i)
+                    least[has] = np.minimum(least[has], self.up[sorted_at[np.searchsorted(sorted_keys, parents)]])
+                self.up[at] = least
+                best = self.appeal.many(np.ones(len(at), np.int64), least, least, d - k, self.n)
+                dead = best == 0 if self.appeal.zero_is_out else np.zeros(len(at), bool)
+                if self.cells_on and (t := self.threshold()) is not None:
+                    dead |= -best > t[0]
+                self.open[at[dead]] = False
+                self.counters.cells_skipped += int(dead.sum())
+            waiting = np.flatnonzero(self.open & (level_of > level))
+            level = d if not len(waiting) or self.up[waiting].sum() <= self.budget and self.width is None else level + 1
+            cells = self.cells_at(waiting[level_of[waiting] <= level].tolist())
+            self.count_rows(cells)
             if best_first:
                 self.aggregate(self.batch(8 * self.r))
         if best_first:
@@ -457,6 +482,7 @@ class Search:
         for row in rows.groupBy("key").agg(F.sum("c").alias("tuples"), F.min("s").alias("low"), F.max("s").alias("high")).collect():
             c = self.by_key[row["key"]]
             c.tuples, c.guessed, c.state = row["tuples"], False, "alive" if c.state != "exact" else "exact"
+            self.up[c.at] = c.tuples
             if c.mask == 0:
                 self.n = c.tuples
                 if not grows(self.spec, row["low"]):
@@ -492,52 +518,88 @@ class Search:
         self.counters.jobs += 1
 
     def from_index(self) -> DataFrame | None:
-        """Search with ranks and weights from the score index. Bounds of the
-        appeal, and the R-th best lower one, are computed where the index lies;
-        only cells that can still be a result reach the driver. ``None`` if the
-        index lacks the apex, which tells the number of rows."""
+        """Search with ranks and weights from the score index: one job on the
+        target's own rows and the index, and at most one more wave (or waves, on
+        much data) over the fact rows for the cells it leaves undecided. Bounds
+        of a footprint beyond the driver's cap are cut down where the index
+        lies. ``None`` if the index lacks the apex, which tells the number of rows."""
         from nicherank.operators.index import index_bounds
 
-        spec, r = self.spec, self.r
-        rows = normalize(self.df, spec)
-        fp = footprint(rows, spec, [self.target]).drop("target")
+        rows = normalize(self.df, self.spec)
+        fp = footprint(rows, self.spec, [self.target]).drop("target")
         self.rows, self.tm_type = rows, fp.schema["tm"].dataType
-        apex = self.index.where("mask = 0").select("tuple_count").head()
-        if apex is None:
+        bounds = index_bounds(fp, self.index, self.spec, self.minsig)
+        own = bounds.limit(DRIVER_CELLS + 1).toArrow()
+        self.counters.jobs += 1
+        if own.num_rows > DRIVER_CELLS:
+            own = self.undecided(bounds)
+        lo, hi, sig_lo, sig_hi, objects = (own.column(x).to_numpy() for x in ("rank_lo", "rank_hi", "sig_lo", "sig_hi", "obj_count"))
+        masks, level = own.column("mask").to_numpy(), self.spec.d - np.bitwise_count(own.column("mask").to_numpy())
+        if not own.num_rows:
+            self.load(own)
+            return self.report()
+        apex = np.flatnonzero((masks == 0) & (sig_lo == sig_hi))
+        if not len(apex):
             return None
-        self.n = apex[0]
-        level = level_column(F.col("mask"), spec.d)
-        bounds = index_bounds(fp, self.index, spec, self.minsig)
-        best = self.appeal.column(F.col("rank_lo"), F.col("sig_hi"), F.coalesce("obj_count", "sig_hi"), level, F.lit(self.n))
-        worst = F.when(F.col("rank_hi").isNotNull(), self.appeal.column(F.col("rank_hi"), F.col("sig_lo"), F.coalesce("obj_count", F.lit(1)), level, F.lit(self.n)))
-        bounds = bounds.withColumn("hi", best).withColumn("lo", worst)
-        if self.appeal.zero_is_out:
-            bounds = bounds.where(F.col("hi") != 0).withColumn("lo", F.when(F.col("lo") != 0, F.col("lo")))
-        sure = bounds.where(F.col("lo").isNotNull()).select("lo").orderBy(F.desc("lo")).limit(r).agg(F.count("*").alias("k"), F.min("lo").alias("least"))
-        open_ = bounds.crossJoin(F.broadcast(sure)).where((F.col("k") < r) | (F.col("hi") >= F.col("least"))) if self.cells_on else bounds
-        own = open_.select("mask", *spec.names, "tm", "tt", "rank_lo", "rank_hi", "sig_lo", "sig_hi", "obj_count").limit(DRIVER_CELLS + 1).toArrow()
-        self.counters.jobs += 2
-        cells = self.take(own)
-        exact = []
-        for c, lo, hi, sig_lo, sig_hi, objects in zip(cells, *(own.column(x).to_pylist() for x in ("rank_lo", "rank_hi", "sig_lo", "sig_hi", "obj_count"))):
-            c.tuples, c.state, c.rank_lo, c.guessed = sig_hi, "alive", lo, sig_lo != sig_hi
-            c.objects = objects
-            if lo == hi:
-                exact.append((c, lo, objects))
-        for c, rank, objects in exact:
-            self.add(c, rank, objects, True)
-        if not self.alive():
+        self.n = int(sig_hi[apex[0]])
+        # nulls arrive as not-a-number: no upper bound of a rank, or no known number of objects
+        known = ~np.isnan(hi.astype(float))
+        most = np.where(np.isnan(objects.astype(float)), sig_hi, objects).astype(np.int64)
+        best = self.appeal.many(lo, sig_hi, most, level, self.n)
+        worst = self.appeal.many(np.where(known, hi, 1).astype(np.int64), sig_lo, most, level, self.n)[known]
+        keep = best != 0 if self.appeal.zero_is_out else np.ones(own.num_rows, bool)
+        worst = worst[worst != 0] if self.appeal.zero_is_out else worst
+        if self.cells_on and len(worst) >= self.r:
+            keep &= best >= np.partition(worst, len(worst) - self.r)[len(worst) - self.r]
+        self.counters.cells_in_footprint = own.num_rows
+        self.counters.cells_skipped += int((~keep).sum())
+        self.load(own.filter(pa.array(keep)))
+        cells = self.cells_at(range(int(keep.sum())))
+        for c, rank_lo, rank_hi, a, b, o in zip(cells, *(x[keep].tolist() for x in (lo, hi, sig_lo, sig_hi, most))):
+            c.tuples, c.state, c.rank_lo, c.guessed = b, "alive", rank_lo, a != b
+            c.objects = None if c.guessed else o
+            if rank_lo == rank_hi:
+                self.add(c, rank_lo, o, True)
+        open_ = self.alive()
+        if not open_:
             self.counters.notes.append("answered from the index alone")
             return self.report()
+        self.recode(open_)
         self.prepare()
         # one pass over the rows settles all open cells if they are worth one wave; weights come with it
-        if self.width is None and sum(c.tuples for c in self.alive()) <= self.budget:
-            self.aggregate(self.alive(), final=True)
+        if self.width is None and sum(c.tuples for c in open_) <= self.budget:
+            self.aggregate(open_, final=True)
         else:
             self.count_rows([c for c in self.alive() if c.guessed])
             self.schedule()
         return self.report()
 
+    def undecided(self, bounds: DataFrame) -> pa.Table:
+        """Cells of a very large footprint that can still be a result, and the apex."""
+        level, r = level_column(F.col("mask"), self.spec.d), self.r
+        n = self.index.where("mask = 0").agg(F.max("tuple_count")).first()[0]
+        if n is None:
+            raise Unsafe("more cells than the driver numbers, and no apex in the index")
+        best = self.appeal.column(F.col("rank_lo"), F.col("sig_hi"), F.coalesce("obj_count", "sig_hi"), level, F.lit(n))
+        worst = F.when(F.col("rank_hi").isNotNull(), self.appeal.column(F.col("rank_hi"), F.col("sig_lo"), F.coalesce("obj_count", F.lit(1)), level, F.lit(n)))
+        bounds = bounds.withColumn("hi", best).withColumn("lo", worst)
+        if self.appeal.zero_is_out:
+            bounds = bounds.where("hi != 0 OR mask = 0").withColumn("lo", F.when(F.col("lo") != 0, F.col("lo")))
+        sure = bounds.where("lo IS NOT NULL").select("lo").orderBy(F.desc("lo")).limit(r).agg(F.count("*").alias("k"), F.min("lo").alias("least"))
+        open_ = bounds.crossJoin(F.broadcast(sure)).where(f"k < {r} OR hi >= least OR mask = 0") if self.cells_on else bounds
+        self.counters.jobs += 2
+        return open_.limit(DRIVER_CELLS + 1).toArrow()
+
+    def recode(self, open_: list[Cell]) -> None:
+        """Number only the values of the cells that are still open: rows without
+        any of them need not be expanded."""
+        codes = number_values({(i, v) for c in open_ for i, v in enumerate(c.dims) if c.mask >> i & 1}, self.spec)
+        self.codes, self.by_key = codes, {}
+        for c in open_:
+            c.key = codes.key(c.mask, c.dims)
+            self.by_key[c.key] = c
+        self.table = {(c.mask, c.dims): c for c in open_}
+
     def alive(self, wanted: Iterable[int] | None = None) -> list[Cell]:
         out = []
         wanted = set(wanted) if wanted is not None else None
@@ -545,25 +607,26 @@ class Search:
             if c.state == "alive" and (wanted is None or c.mask in wanted):
                 if self.hopeless(c):
                     if wanted is not None:
-                        c.state = "skipped"
-                        self.counters.cells_skipped += 1
+                        self.skip(c)
                 else:
                     out.append(c)
         return out
 
-    def lowest(self, cells: Sequence[Cell]):
-        values = [c.tm for c in cells]
-        return (min(values) if self.spec.relation[0] == ">" else max(values)) if values else None
+    def lowest(self):
+        """The weakest the target is in any cell that is still open."""
+        made = {c.at for c in self.table.values()}
+        open_ = [c.tm for c in self.table.values() if c.state == "alive" and not self.hopeless(c) or not self.alive_only and c.state != "exact"]
+        open_ += [self.tms[k] for k in (np.flatnonzero(self.open).tolist() if self.alive_only else range(len(self.tms))) if k not in made]
+        return (min(open_) if self.spec.relation[0] == ">" else max(open_)) if open_ else None
 
     def drop_global(self) -> None:
         """Objects whose total cannot beat the target in any cell still open
         leave the base rows, not the rows that cells are counted on."""
         if not self.objects_on or "objects" in self.appeal.reads:
             return
-        open_ = [c for c in self.table.values() if not self.alive_only and c.state != "exact" or c.state in ("unseen", "alive") and not self.hopeless(c)]
-        if self.objects_on == "auto" and sum(c.tuples for c in open_) <= self.budget:
+        if self.objects_on == "auto" and int(self.up[self.open].sum()) <= self.budget:
             return
-        low = self.lowest(open_)
+        low = self.lowest()
         if low is None or low == getattr(self, "dropped_at", None):
             return
         self.dropped_at = low
@@ -604,8 +667,7 @@ class Search:
             m = key_strengths(self.expanded(cells, rows), spec, frame.select("key"), len(cells)).join(frame, "key")
         if wide:
             m = m.persist()
-        other = F.col("obj") != F.lit(self.target)
-        ahead = lambda col: F.sum(F.when(other & beats(spec.relation, F.col("m"), F.col(col)), 1).otherwise(0))
+        ahead = lambda col: F.expr(f"count_if(obj <> {literal(self.target)} AND m {spec.relation} {col})")
         got = m.groupBy("key").agg(ahead("tm").alias("ahead"), F.count("*").alias("objects"), F.sum("c").alias("rows"), *[ahead(p).alias(p) for p in above])
         whole = self.base is self.whole and rows is None
         for row in got.collect():

@@ -47,7 +47,7 @@ def rank_query(name: str, target, agg: str | None = None, relation: str = ">", c
         df, spec = facts(spark, sf_dir, name)
         spec = spec_of(name, relation=relation, **({"agg": agg} if agg else {}))
         out = Q.ranked_footprint(df, spec, [target])
-        out = out.withColumn("gid", L.gid_column(F.col("mask"), spec.d)).withColumn("level", L.level_column(F.col("mask"), spec.d).cast("long"))
+        out = out.withColumn("gid", L.gid_column("mask", spec.d)).withColumn("level", L.level_column(F.col("mask"), spec.d).cast("long"))
         return out.select("gid", *spec.names, *columns)
 
     return run
@@ -79,17 +79,17 @@ def _fp(spark, sf_dir, name="LI4", targets=(TARGET,)):
 
 def fp_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
     fp, spec = _fp(spark, sf_dir)
-    return fp.select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "tm", F.col("tt").alias("n_rows"))
+    return fp.select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "tm", F.col("tt").alias("n_rows"))
 
 
 def fp_subtree_min(spark: SparkSession, sf_dir: str) -> DataFrame:
     fp, spec = _fp(spark, sf_dir)
-    return L.subtree_min(fp, spec).select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "lowest")
+    return L.subtree_min(fp, spec).select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "lowest")
 
 
 def fp_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     fp, spec = _fp(spark, sf_dir)
-    return L.edges(fp, spec).groupBy(L.gid_column(F.col("mask"), spec.d).alias("gid"), L.gid_column(F.col("parent_mask"), spec.d).alias("parent_gid")).agg(F.count("*").alias("n_edges"))
+    return L.edges(fp, spec).groupBy(L.gid_column("mask", spec.d).alias("gid"), L.gid_column("parent_mask", spec.d).alias("parent_gid")).agg(F.count("*").alias("n_edges"))
 
 
 _D4 = ", ".join(O.names("LI4"))
@@ -105,7 +105,7 @@ register("fp_edges", fp_edges, f"{_OWN}, b(bit) AS (VALUES (1), (2), (4), (8)) S
 
 def _pair(spark, sf_dir, op: str) -> DataFrame:
     fp, spec = _fp(spark, sf_dir, targets=(7, 13))
-    a, b = (fp.where(F.col("target") == t).select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names) for t in (7, 13))
+    a, b = (fp.where(F.col("target") == t).select(L.gid_column("mask", spec.d).alias("gid"), *spec.names) for t in (7, 13))
     return {"union": lambda: a.unionByName(b).distinct(), "intersect": lambda: a.intersect(b), "except": lambda: a.exceptAll(b)}[op]()
 
 
@@ -128,7 +128,7 @@ def sig_objects_hll(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = normalize(df, spec)
     fp = L.footprint(rows, spec, [TARGET]).select("mask", *spec.names)
     cells_ = relevant(counted(rows), spec, fp, 10_000)
-    return cells_.groupBy("mask", *spec.names).agg(F.approx_count_distinct("obj", 0.02).alias("obj_count")).select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "obj_count")
+    return cells_.groupBy("mask", *spec.names).agg(F.approx_count_distinct("obj", 0.02).alias("obj_count")).select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "obj_count")
 
 
 register("sig_objects_hll", sig_objects_hll)
@@ -235,7 +235,7 @@ def child_rank_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
     for x in spec.names:
         cond = cond & F.col(x).eqNullSafe(F.col(f"b{x}"))
     out = ranked.join(b, cond, "left")
-    return out.select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "rnk", F.coalesce("bound", F.lit(1)).cast("long").alias("rank_lo"))
+    return out.select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "rnk", F.coalesce("bound", F.lit(1)).cast("long").alias("rank_lo"))
 
 
 register("child_rank_bound", child_rank_bound, f"""WITH {O.cells('LI4', [TARGET])},
@@ -263,7 +263,7 @@ def ancestor_weight_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
     cond = F.col("mask") == F.col("lmask")
     for c in spec.names:
         cond = cond & F.col(c).eqNullSafe(F.col(f"l{c}"))
-    return cells_.join(l, cond).select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "tuple_count", "sig_hi")
+    return cells_.join(l, cond).select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "tuple_count", "sig_hi")
 
 
 register("ancestor_weight_bound", ancestor_weight_bound, f"""WITH {O.cells('LI4', [TARGET])}
@@ -282,7 +282,7 @@ def _index(spark, sf_dir, k, minsig, thin=None):
 def index_rows(k: int, minsig: int, thin: int | None = None) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         index, spec = _index(spark, sf_dir, k, minsig, thin)
-        return index.select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "tuple_count", "obj_count", F.posexplode("strip").alias("at", "e")).select("gid", *spec.names, "tuple_count", "obj_count", F.col("e.r").cast("long").alias("r"), F.col("e.v").alias("v"))
+        return index.select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "tuple_count", "obj_count", F.posexplode("strip").alias("at", "e")).select("gid", *spec.names, "tuple_count", "obj_count", F.col("e.r").cast("long").alias("r"), F.col("e.v").alias("v"))
 
     return run
 
@@ -304,7 +304,7 @@ def index_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
     index, spec = _index(spark, sf_dir, 50, 100, 5)
     fp, _ = _fp(spark, sf_dir)
     out = I.index_bounds(fp, index, spec, 100)
-    return out.select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "rank_lo", "rank_hi", "sig_hi")
+    return out.select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "rank_lo", "rank_hi", "sig_hi")
 
 
 register("index_bounds", index_bounds, f"""WITH {O.cells('LI4', [TARGET])}, s AS (SELECT *, row_number() OVER (PARTITION BY gid, {_D4} ORDER BY m DESC, obj) AS k, COUNT(*) OVER (PARTITION BY gid, {_D4}) AS total FROM a),
@@ -326,7 +326,7 @@ UNION ALL SELECT 'thin_' || t, COUNT(*), SUM(least(o, 48) // (48 // t) + CASE WH
 
 def iceberg(spark: SparkSession, sf_dir: str) -> DataFrame:
     df, spec = facts(spark, sf_dir, "LI4")
-    return I.iceberg_cube(df, spec, 500).select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "obj", "m", "c")
+    return I.iceberg_cube(df, spec, 500).select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "obj", "m", "c")
 
 
 register("iceberg_cube", iceberg, f"WITH {O.cube('LI4')}, w AS (SELECT gid, {_D4} FROM a GROUP BY gid, {_D4} HAVING SUM(c) >= 500) SELECT a.* FROM a JOIN w ON {O.same('LI4', 'a', 'w')}")
@@ -334,7 +334,7 @@ register("iceberg_cube", iceberg, f"WITH {O.cube('LI4')}, w AS (SELECT gid, {_D4
 
 def full_cube_small(spark: SparkSession, sf_dir: str) -> DataFrame:
     df, spec = facts(spark, sf_dir, "PG3")
-    return I.full_cube(df, spec).select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "obj", "m", "c")
+    return I.full_cube(df, spec).select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "obj", "m", "c")
 
 
 register("full_cube_small", full_cube_small, f"WITH {O.cube('PG3', 'count')} SELECT * FROM a")
@@ -436,7 +436,7 @@ def weight_estimate_error(spark: SparkSession, sf_dir: str) -> DataFrame:
         share = rows.groupBy(c).agg((F.count("*") / F.lit(float(n))).alias(f"p{i}")).withColumnRenamed(c, f"v{i}")
         out = out.join(F.broadcast(share), F.col(c) == F.col(f"v{i}"), "left")
         guess = guess * F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, F.col(f"p{i}")).otherwise(F.lit(1.0))
-    return out.select(L.gid_column(F.col("mask"), spec.d).alias("gid"), *spec.names, "tuple_count", F.round(guess, 6).alias("estimate"))
+    return out.select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "tuple_count", F.round(guess, 6).alias("estimate"))
 
 
 register("weight_estimate_error", weight_estimate_error, f"WITH {O.cells('LI4', [TARGET])}, n AS (SELECT COUNT(*)::DOUBLE AS n FROM f), " + ", ".join(f"p{i} AS (SELECT d{i} AS v, COUNT(*) / (SELECT n FROM n) AS p FROM f GROUP BY d{i})" for i in range(4)) + f" SELECT gid, {_D4}, tuple_count, round((SELECT n FROM n)" + "".join(f" * CASE WHEN gid & {1 << 3 - i} = 0 THEN p{i}.p ELSE 1.0::DOUBLE END" for i in range(4)) + ", 6) AS estimate FROM r " + " ".join(f"LEFT JOIN p{i} ON r.d{i} = p{i}.v" for i in range(4)))

@@ -68,6 +68,15 @@ def column(expression: object) -> Column:
     return F.expr(expression) if isinstance(expression, str) else expression
 
 
+def literal(v: object) -> str:
+    """A value in SQL."""
+    if v is None:
+        return "NULL"
+    if isinstance(v, str):
+        return "'" + v.replace("\\", "\\\\").replace("'", "\\'") + "'"
+    return f"{v}L" if isinstance(v, int) and not isinstance(v, bool) else str(v)
+
+
 def normalize(df: DataFrame, spec: CubeSpec) -> DataFrame:
     """Canonical rows; only the columns that the spec names are read. A row
     without a score says nothing about any object and is no fact."""
