@@ -12,9 +12,13 @@ refinement, and reads the repeated intervals off the common prefixes (see
 ``bwt_merge``). Only there are windows judged equal; a context with no rival
 under its anchor is repeated as often as it is counted.
 
-Groups are streamed in blocks. An anchor with more than ``CROWD`` contexts is
-split by a second, independent anchor of each window, which equal windows share
-as well.
+Groups are streamed in blocks. A group of more than ``CROWD`` different contexts
+is split: by a second, independent anchor of each window, which equal windows
+share as well, then by the smallest grams of both halves of the window, of its
+quarters, and by grams that cover all its bytes. After each split equal pieces
+are counted and one of them goes on, so that a group of the last split holds one
+piece, but for windows whose 64-bit hashes meet. No task's share of a line that
+very many documents have grows with their number.
 
 Defined cases: a null or empty text, and one shorter than the window, has
 nothing removed; matches never cross texts; repeated rows are repeats of each
@@ -39,8 +43,15 @@ from nicherank.llm.anchors import GRAM, WINDOW, gram_hashes, passes, runs, slidi
 from nicherank.llm.bwt_merge import repeated
 from nicherank.llm.common import Written, byte_texts, checkpoint, slices, splitmix64
 
-#: Contexts of one anchor beyond which a second anchor splits them.
-CROWD = 4096
+#: Different contexts of one group beyond which it is split.
+CROWD = 512
+#: Parts of the window whose smallest grams split a group, split by split.
+SPLITS = (
+    ((0, WINDOW),),
+    ((0, 104), (96, WINDOW)),
+    ((0, 56), (48, 104), (96, 152), (144, WINDOW)),
+    tuple((a, a + GRAM) for a in range(0, WINDOW - GRAM + 1, (WINDOW - GRAM) // 6)),
+)
 #: Bytes of contexts that are transformed and merged at once, unless one group is larger.
 BLOCK = 60_000
 RECORD = "anchor long, digest long, doc long, tag long, place long"
@@ -80,38 +91,96 @@ def find_runs(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
-def second_anchor(context: bytes) -> np.ndarray:
-    """For each window of a context, its largest remixed gram hash."""
-    h = splitmix64(gram_hashes(np.frombuffer(context, np.uint8)) ^ np.uint64(0x5851F42D4C957F2D))
-    return sliding(h, WINDOW - GRAM + 1, np.maximum)
+def split_keys(context: bytes, split: int) -> np.ndarray:
+    """For each window of a context, the key that ``SPLITS[split]`` gives it."""
+    grams = splitmix64(gram_hashes(np.frombuffer(context, np.uint8)) ^ np.uint64(0x5851F42D4C957F2D + split))
+    count = len(context) - WINDOW + 1
+    key = np.zeros(count, np.uint64)
+    for a, b in SPLITS[split]:
+        key = splitmix64(key ^ sliding(grams, b - a - GRAM + 1, np.minimum)[a : a + count])
+    return key
 
 
-CONTEXT = "grp long, anchor long, digest long, at int, n long, windows int, context binary"
+CHILD = "a long, b long, grp long, digest long, at int, n long, windows int, context binary"
+_CHILD = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("grp", pa.int64()), ("digest", pa.int64()), ("at", pa.int32()), ("n", pa.int64()), ("windows", pa.int32()), ("context", pa.binary())])
 
 
-def cut_contexts(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """``(packed, wanted)`` → the wanted contexts of each text."""
-    import zstandard
+def pieces(a: int, b: int, grp: int, n: int, context: bytes, split: int) -> Iterator[tuple]:
+    """Rows of ``CHILD``: the runs of windows of context ``(a, b)`` with one key."""
+    from xxhash import xxh3_64_intdigest
+
+    key = split_keys(context, split)
+    cuts = [0, *(np.flatnonzero(key[1:] != key[:-1]) + 1).tolist(), len(key)]
+    groups = splitmix64(key ^ np.uint64(grp & (1 << 64) - 1)).view(np.int64)
+    for x, y in zip(cuts, cuts[1:]):
+        piece = context[x : y + WINDOW - 1]
+        yield a, b, int(groups[x]), xxh3_64_intdigest(piece) - (1 << 63), x, n, y - x, piece
+
+
+def _children(rows: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(x, type=f.type) for x, f in zip(zip(*rows), _CHILD)], schema=_CHILD)
 
-    unpack = zstandard.ZstdDecompressor()
-    schema = pa.schema([("grp", pa.int64()), ("anchor", pa.int64()), ("digest", pa.int64()), ("at", pa.int32()), ("n", pa.int64()), ("windows", pa.int32()), ("context", pa.binary())])
-    for part in slices(batches, "packed", 1 << 20):
-        out: list[tuple] = []
-        for packed, wanted in zip(part.column("packed").to_pylist(), part.column("wanted").to_pylist()):
-            text = unpack.decompress(packed)
-            for w in wanted:
-                first, count = w["place"] >> 10, (w["place"] >> 1 & 511) + 1
-                context = text[first : first + count + WINDOW - 1]
-                n = min(w["n"], 1 << 31)
-                if w["rivals"] <= CROWD:
-                    out.append((w["anchor"], w["anchor"], w["digest"], 0, n, count, context))
-                    continue
-                second = second_anchor(context)
-                cuts = [0, *(np.flatnonzero(second[1:] != second[:-1]) + 1).tolist(), count]
-                groups = splitmix64(second ^ np.uint64(w["anchor"] & (1 << 64) - 1)).view(np.int64)
-                out += [(int(groups[a]), w["anchor"], w["digest"], a, n, b - a, context[a : b + WINDOW - 1]) for a, b in zip(cuts, cuts[1:])]
-        if out:
-            yield pa.RecordBatch.from_arrays([pa.array(x, type=f.type) for x, f in zip(zip(*out), schema)], schema=schema)
+
+def cut_contexts(most: int):
+    """``(packed, wanted)`` → the wanted contexts of each text, those of an
+    anchor with more than ``most`` contexts in pieces."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        unpack = zstandard.ZstdDecompressor()
+        for part in slices(batches, "packed", 1 << 20):
+            out: list[tuple] = []
+            for packed, wanted in zip(part.column("packed").to_pylist(), part.column("wanted").to_pylist()):
+                text = unpack.decompress(packed)
+                for w in wanted:
+                    first, count = w["place"] >> 10, (w["place"] >> 1 & 511) + 1
+                    context = text[first : first + count + WINDOW - 1]
+                    n = min(w["n"], 1 << 31)
+                    if w["rivals"] <= most:
+                        out.append((w["anchor"], w["digest"], w["anchor"], w["digest"], 0, n, count, context))
+                    else:
+                        out += pieces(w["anchor"], w["digest"], w["anchor"], n, context, 0)
+            if out:
+                yield _children(out)
+
+    return run
+
+
+def cut_again(split: int):
+    """Contexts ``(grp, digest, n, context)`` → their pieces under a later split."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches, "context", 1 << 20):
+            yield _children([p for row in zip(*(part.column(c).to_pylist() for c in ("grp", "digest", "n", "context"))) for p in pieces(row[0], row[1], row[0], row[2], row[3], split)])
+
+    return run
+
+
+def merged(contexts: DataFrame) -> DataFrame:
+    """``(grp, digest, n, windows, context)`` → ``(grp, digest, lo, hi)``: ranges
+    of repeated windows, by merged transforms."""
+    dealt = contexts.select("grp", "digest", "n", "windows", "context").repartition("grp").sortWithinPartitions("grp")
+    return dealt.mapInArrow(merge_blocks, "grp long, digest long, lo int, hi int")
+
+
+def judged(children: DataFrame, split: int, store: Written) -> DataFrame:
+    """Ranges ``(a, b, lo, hi)`` of repeated windows of the contexts whose pieces
+    under ``SPLITS[split]`` are ``children``. Equal pieces are counted; crowded
+    groups are split again."""
+    distinct = children.groupBy("grp", "digest").agg(F.sum("n").alias("n"), F.first("windows").alias("windows"), F.first("context").alias("context"))
+    distinct = store.table(f"distinct{split}", distinct.withColumn("n", F.least("n", F.lit(1 << 31))))
+    crowd = distinct.groupBy("grp").agg(F.count("*").alias("k")).where(F.col("k") > CROWD).select("grp")
+    if split + 1 < len(SPLITS) and crowd.limit(1).count():
+        again = store.table(f"pieces{split + 1}", distinct.join(crowd, "grp", "left_semi").select("grp", "digest", "n", "context").mapInArrow(cut_again(split + 1), CHILD))
+        deeper = judged(again, split + 1, store).withColumnsRenamed({"a": "grp", "b": "digest"})
+        ranges = merged(distinct.join(crowd, "grp", "left_anti")).unionByName(deeper)
+    else:
+        ranges = merged(distinct)
+    # a second join key makes Spark shuffle both sides anew, so that it can split a piece that very many contexts hold
+    pair = F.xxhash64("grp", "digest").alias("pair")
+    found = children.select("a", "b", "grp", "digest", "at", pair).join(ranges.select("*", pair), ["pair", "grp", "digest"])
+    return found.select("a", "b", (F.col("at") + F.col("lo")).cast("int").alias("lo"), (F.col("at") + F.col("hi")).cast("int").alias("hi"))
 
 
 def merge_blocks(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -121,24 +190,24 @@ def merge_blocks(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     def solve() -> pa.RecordBatch | None:
         found: list[tuple] = []
-        hits = repeated([h[5] for h in held], [h[4] for h in held], [h[3] for h in held], WINDOW)
-        for (_anchor, _digest, at, _n, _windows, _context), hit in zip(held, hits):
+        hits = repeated([h[4] for h in held], [h[3] for h in held], [h[2] for h in held], WINDOW)
+        for (grp, digest, _n, _windows, _context), hit in zip(held, hits):
             edge = np.flatnonzero(np.diff(np.concatenate([[False], hit, [False]]).astype(np.int8)))
-            found += [(_anchor, _digest, at + a, at + b) for a, b in zip(edge[::2].tolist(), edge[1::2].tolist())]
+            found += [(grp, digest, a, b) for a, b in zip(edge[::2].tolist(), edge[1::2].tolist())]
         if not found:
             return None
-        return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*found), (pa.int64(), pa.int64(), pa.int32(), pa.int32()))], names=["anchor", "digest", "lo", "hi"])
+        return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*found), (pa.int64(), pa.int64(), pa.int32(), pa.int32()))], names=["grp", "digest", "lo", "hi"])
 
     last = None
     for batch in batches:
-        for grp, *rest in zip(*(batch.column(c).to_pylist() for c in ("grp", "anchor", "digest", "at", "n", "windows", "context"))):
-            if grp != last and size >= BLOCK:
+        for row in zip(*(batch.column(c).to_pylist() for c in ("grp", "digest", "n", "windows", "context"))):
+            if row[0] != last and size >= BLOCK:
                 if (out := solve()) is not None:
                     yield out
                 held, size = [], 0
-            last = grp
-            held.append(tuple(rest))
-            size += len(rest[5])
+            last = row[0]
+            held.append(row)
+            size += len(row[4])
     if held and (out := solve()) is not None:
         yield out
 
@@ -179,18 +248,25 @@ def with_spans(df: DataFrame, key: str, text: str) -> DataFrame:
     )
     contexts = store.table("contexts", contexts)
     rivals = contexts.groupBy("anchor").agg(F.count("*").alias("rivals"), F.max("twice").alias("any"))
-    judged = contexts.select("*", again).join(rivals.select("*", again), ["anchor", "again"])
+    rated = contexts.select("*", again).join(rivals.select("*", again), ["anchor", "again"])
     open_ = (F.col("rivals") > 1) | (F.col("any") > 0)
-    alone = judged.where(~open_ & (F.col("n") > 1)).select("anchor", "digest", F.lit(0).alias("lo"), place_count(F.col("place")).cast("int").alias("hi"))
-    wanted = judged.where(open_).groupBy("doc", "tag").agg(F.collect_list(F.struct("anchor", "digest", "n", "place", "rivals")).alias("wanted"))
+    alone = rated.where(~open_ & (F.col("n") > 1)).select("anchor", "digest", F.lit(0).alias("lo"), place_count(F.col("place")).cast("int").alias("hi"))
+    wanted = rated.where(open_).groupBy("doc", "tag").agg(F.collect_list(F.struct("anchor", "digest", "n", "place", "rivals")).alias("wanted"))
 
     other = [c for c in df.columns if c != text]
     packed = _packed(keys.select(*other, "__doc", "__tag", "__text"))
     once = packed.select(F.col("__doc").alias("doc"), F.col("__tag").alias("tag"), F.col("__packed").alias("packed"))
-    cut = once.join(wanted, ["doc", "tag"]).select("packed", "wanted").mapInArrow(cut_contexts, CONTEXT)
-    ranges = cut.repartition("grp").sortWithinPartitions("grp").mapInArrow(merge_blocks, "anchor long, digest long, lo int, hi int")
-    ranges = checkpoint(ranges.unionByName(alone))
-    store.drop("contexts")
+    cut = once.join(wanted, ["doc", "tag"]).select("packed", "wanted").mapInArrow(cut_contexts(CROWD), CHILD)
+    if rivals.where(F.col("rivals") > CROWD).limit(1).count():
+        # whole contexts stand for themselves; the pieces of crowded anchors are judged on their own
+        cut = store.table("pieces", cut)
+        whole = (F.col("a") == F.col("grp")) & (F.col("b") == F.col("digest"))
+        ranges = merged(cut.where(whole)).withColumnsRenamed({"grp": "a", "digest": "b"}).unionByName(judged(cut.where(~whole), 0, store))
+    else:
+        ranges = merged(cut).withColumnsRenamed({"grp": "a", "digest": "b"})
+    ranges = checkpoint(ranges.withColumnsRenamed({"a": "anchor", "b": "digest"}).unionByName(alone))
+    for name in ("contexts", "pieces", *(f"{x}{k}" for x in ("pieces", "distinct") for k in range(len(SPLITS)))):
+        store.drop(name)
 
     pair = F.xxhash64("anchor", "digest").alias("pair")
     at = place_first(F.col("place"))

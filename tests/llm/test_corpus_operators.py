@@ -56,12 +56,20 @@ def test_repeat_removal_against_brute_force(spark):
     assert got == want and sum(w[1] for w in want.values()) > 10000
 
 
-def test_repeat_removal_with_crowds_and_odd_ids(spark, monkeypatch):
-    monkeypatch.setattr(suffix_dedup, "CROWD", 2)  # every group is split by a second anchor
-    rows = [(None if i % 9 == 0 else i % 50, t) for i, t in corpus(2)]
+@pytest.mark.parametrize("crowd", [2, 0])
+def test_repeat_removal_with_crowds_and_odd_ids(spark, monkeypatch, crowd):
+    monkeypatch.setattr(suffix_dedup, "CROWD", crowd)  # with 0 every group is split as often as it can be
+    made = []
+    table = suffix_dedup.Written.table
+    monkeypatch.setattr(suffix_dedup.Written, "table", lambda self, name, df: made.append(name) or table(self, name, df))
+    rng = random.Random(12)
+    line = words(rng, 70)
+    # windows that hold most of one line, with little of each text round it
+    rows = [(None if i % 9 == 0 else i % 50, t) for i, t in corpus(2)] + [(100 + k, f"{words(rng, 30)}{'xyz'[k % 3]}{line[: 150 + k % 40]}{'xyz'[k % 2]}{words(rng, 30)}") for k in range(30)]
     want = Counter(removal([(t or "").encode() for _, t in rows]))
     got = Counter((r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix_dedup.repeat_digests(docs(spark, rows)).collect())
     assert got == want
+    assert "pieces" in made and (crowd or {"pieces1", "pieces2", "pieces3"} <= set(made))
     df = docs(spark, rows)
     kept = suffix_dedup.remove_repeats(df)
     assert kept.columns == df.columns and kept.count() == len(rows)
