@@ -21,6 +21,11 @@ FACTS = {
     "ORD5": ([_B("year(o_orderdate)"), "o_orderstatus", "o_orderpriority", "c_mktsegment", "n_name"], "o_custkey", "CAST(round(o_totalprice * 100) AS BIGINT)", "orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey"),
     "EV6": (["event_type", "CAST(CAST(ts AS DATE) AS VARCHAR)", _B(f"{_K} < 10"), _B(f"{_K} >= 90"), _B(f"{_K} % 3 = 0"), _B(f"{_K} % 7 = 0")], "user_id", "1", "events"),
     "DOC6": (["lang", _B("n_chars // 1000"), *(_B(f"list_contains(string_split(lower(text), ' '), '{w}')") for w in ("that", "with", "this", "from"))], "source", "1", "documents"),
+    "SKEW": (_LI4, "(100000 // (1 + (l_orderkey * 7919 + l_linenumber * 104729) % 100000))::BIGINT", "1", "lineitem"),
+    "NET4": (_LI4, "l_suppkey", f"{_PRICE} - 3000000", "lineitem"),
+    "GAPS": (_LI4, "l_suppkey", f"CASE WHEN l_linenumber % 3 = 0 OR l_suppkey % 4 = 0 AND l_tax > 0.02 THEN NULL ELSE {_PRICE} END", "lineitem"),
+    "LI2": (_LI6[:2], "l_suppkey", _PRICE, "lineitem"),
+    "BAND": ([*_LI6, _B("CAST(floor(l_extendedprice / 20000) AS INT)")], "l_suppkey", _PRICE, "lineitem"),
     "PG3": (["regexp_extract(url, '^([a-z]+)://', 1)", _B("length(html) // 2000"), "regexp_extract(html, '<html lang=\"([a-z]+)\"', 1)"], "regexp_extract(url, '^[a-z]+://([^/?#]*)', 1)", "1", "pages"),
     "CONST": (_LI4, "l_suppkey", "CAST(round((s_acctbal + 1000) * 100) AS BIGINT)", "lineitem JOIN supplier ON l_suppkey = s_suppkey"),
     "CONV": (["role", _B("turn"), _B("(conv_id * 7919 + turn * 104729) % 100"), _B("conv_id % 12")], "conv_id", "length(text)", "conversations"),
@@ -76,3 +81,13 @@ def topk(spec: str, target, r: int, appeal: str, agg: str = "sum", relation: str
 
 def ranks(spec: str, target, agg: str = "sum", relation: str = ">", columns: str = "rnk, obj_count, tuple_count") -> str:
     return f"WITH {cells(spec, [target], agg, relation)} SELECT gid, {', '.join(names(spec))}, {columns} FROM r"
+
+
+def many_topk(spec: str, targets: list, r: int, appeal: str, agg: str = "sum", zero_out: bool = False) -> str:
+    """The best cells of several targets."""
+    expr, d = appeal.replace("n //", "(SELECT COUNT(*) FROM f) //"), ", ".join(names(spec))
+    return (
+        f"WITH {cells(spec, targets, agg)}, p AS (SELECT *, {expr} AS appeal FROM r), "
+        f"q AS (SELECT *, row_number() OVER (PARTITION BY target ORDER BY {order(spec)})::BIGINT AS place FROM p {'WHERE appeal <> 0' if zero_out else ''}) "
+        f"SELECT target, place, gid, {d}, rnk, obj_count, tuple_count, round(appeal, 9) AS appeal FROM q WHERE place <= {r}"
+    )

@@ -15,7 +15,7 @@ from nicherank.operators import index as I
 from nicherank.operators import lattice as L
 from nicherank.operators import screening as S
 from nicherank.operators import search as Q
-from nicherank.operators.aggregate import base_cuboid, counted, rank_cells, relevant, strengths
+from nicherank.operators.aggregate import base_cuboid, counted, rank_cells, relevant, sized, strengths
 from nicherank.schema import CubeSpec, normalize
 from nicherank.sources.tables import facts
 
@@ -178,6 +178,16 @@ both("topk_prune_cells_objects", "LI4", TARGET, 10, _ICE, "prune_cells_objects")
 both("topk_alive_only", "EV6", TARGET, 10, _ICE, "prune_cells_objects", alive_only=True)
 both("topk_best_first", "LI4", TARGET, 10, P1, "prune_cells_objects", order="best_first")
 both("topk_bottom_up", "LI4", TARGET, 10, P1, "prune_cells", order="bottom_up")
+both("topk_alive_off", "EV6", TARGET, 10, _ICE, "prune_cells_objects", alive_only=False)
+both("topk_narrow_waves", "LI4", TARGET, 10, _ICE, "prune_cells_objects", wave_width=2)
+#: Scores below zero and missing ones: the first are searched exhaustively, rows of the second are no facts.
+for _name in ("NET4", "GAPS"):
+    both(f"topk_{_name.lower()}_scan_all", _name, TARGET, 10, P1)
+    both(f"topk_{_name.lower()}_pruned", _name, TARGET, 10, P1, "prune_cells_objects", order="best_first")
+    both(f"topk_{_name.lower()}_iceberg", _name, TARGET, 10, _ICE, "prune_cells_objects")
+#: Counts of objects with a long tail: most objects leave at the first step.
+for _method in ("scan_all", "prune_cells", "prune_objects", "prune_cells_objects"):
+    both(f"topk_skew_{_method}", "SKEW", 10, 10, P3, _method)
 both("topk_dfs_narrow", "PG3", "m.ththth.example.net", 5, M.inverse_rank(), "prune_cells_objects", wave_width=1)
 
 
@@ -186,14 +196,45 @@ def estimated(spark: SparkSession, sf_dir: str) -> DataFrame:
     return Q.prune_cells_objects(df, spec, TARGET, 10, P1, weight="estimate")
 
 
-register("topk_estimated_weight", estimated)
+#: Ranks are exact, weights the product of the values' shares; a cell has no fewer rows than the target alone.
+_SHARES = ", ".join(f"p{i} AS (SELECT d{i} AS v, COUNT(*) / (SELECT n FROM n) AS p FROM f GROUP BY d{i})" for i in range(4))
+_GUESS = "(SELECT n FROM n)" + "".join(f" * CASE WHEN gid & {1 << 3 - i} = 0 THEN p{i}.p ELSE 1.0::DOUBLE END" for i in range(4))
+_GUESSED = " ".join(f"LEFT JOIN p{i} ON r.d{i} = p{i}.v" for i in range(4))
+
+
+def estimated_sql(r: int) -> str:
+    d = ", ".join("r." + c for c in O.names("LI4"))
+    return (
+        f"WITH {O.cells('LI4', [TARGET])}, n AS (SELECT COUNT(*)::DOUBLE AS n FROM f), {_SHARES}, own AS (SELECT gid, {_D4}, c AS tt FROM a WHERE obj = {TARGET}), "
+        f"e AS (SELECT r.gid, {d}, r.rnk, r.obj_count, r.tuple_count AS exact, CASE WHEN r.gid = 15 THEN r.tuple_count ELSE greatest(tt, round({_GUESS.replace('gid', 'r.gid')})::BIGINT) END AS tuple_count FROM r JOIN own ON {O.same('LI4', 'r', 'own')} {_GUESSED}), "
+        f"p AS (SELECT *, {P1.sql.replace('n //', '(SELECT COUNT(*) FROM f) //')} AS appeal, {P1.sql.replace('n //', '(SELECT COUNT(*) FROM f) //').replace('tuple_count', 'exact')} AS true_appeal FROM e)"
+        f", best AS (SELECT * FROM p ORDER BY {O.order('LI4', 'p.appeal DESC, rnk, tuple_count DESC')} LIMIT {r}), truly AS (SELECT * FROM p ORDER BY {O.order('LI4', 'true_appeal DESC, rnk, exact DESC')} LIMIT {r}) "
+    )
+
+
+register("topk_estimated_weight", estimated, estimated_sql(10) + f"SELECT gid, {_D4}, rnk, obj_count, tuple_count, round(appeal, 9) AS appeal FROM best")
+
+
+def weight_estimate_top(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many of the best R cells stay the same when weights are estimated."""
+    df, spec = facts(spark, sf_dir, "LI4")
+    rows = []
+    for r in (3, 10, 20):
+        exact, guess = ({tuple(x)[: spec.d + 1] for x in Q.prune_cells_objects(df, spec, TARGET, r, P1, weight=w).collect()} for w in ("exact", "estimate"))
+        rows.append((r, len(exact & guess)))
+    return spark.createDataFrame(rows, "r long, same long")
+
+
+register("weight_estimate_top", weight_estimate_top, " UNION ALL ".join(f"SELECT * FROM ({estimated_sql(r)} SELECT {r}::BIGINT AS r, COUNT(*)::BIGINT AS same FROM best JOIN truly ON {O.same('LI4', 'best', 'truly')})" for r in (3, 10, 20)))
 
 
 def with_index(name: str, target, r: int, appeal: Appeal, k: int, minsig: int, thin: int | None = None, weight: str = "index") -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         df, spec = facts(spark, sf_dir, name)
         index = I.build_index(df, spec, k, minsig, thin).persist()
-        return Q.indexed(df, spec, target, r, appeal, index, minsig, weight)
+        out = Q.indexed(df, spec, target, r, appeal, index, minsig, weight)
+        index.unpersist()
+        return out
 
     return run
 
@@ -223,7 +264,7 @@ def child_rank_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
             if x != c:
                 cond = cond & F.col(x).eqNullSafe(F.col(f"x{x}"))
         ahead = F.sum(F.when((F.col("m") > F.col("tm")) & (F.col("obj") != TARGET), 1).otherwise(0)) + 1
-        per = child.join(F.broadcast(up), cond).groupBy("pmask", "mask", *spec.names).agg(ahead.alias("bound"))
+        per = child.join(sized(up, n), cond).groupBy("pmask", "mask", *spec.names).agg(ahead.alias("bound"))
         parts.append(per.select("pmask", *[F.lit(None).cast("string").alias(x) if x == c else F.col(x) for x in spec.names], "bound"))
     bounds = parts[0]
     for p in parts[1:]:
@@ -347,7 +388,7 @@ def multi_target(spark: SparkSession, sf_dir: str) -> DataFrame:
     return Q.multi_target(df, spec, FIVE, 3, _ICE).withColumn("place", F.col("place").cast("long"))
 
 
-register("multi_target", multi_target, f"WITH {O.cells('LI4', FIVE)}, p AS (SELECT *, round({_ICE.sql}, 9) AS appeal FROM r), q AS (SELECT *, row_number() OVER (PARTITION BY target ORDER BY {O.order('LI4')})::BIGINT AS place FROM p WHERE appeal <> 0) SELECT target, place, gid, {_D4}, rnk, obj_count, tuple_count, appeal FROM q WHERE place <= 3")
+register("multi_target", multi_target, O.many_topk("LI4", FIVE, 3, _ICE.sql, "sum", True))
 
 
 def group_query(combine: str, cells_: str = "union") -> Query:
@@ -360,8 +401,8 @@ def group_query(combine: str, cells_: str = "union") -> Query:
 
 def group_sql(value: str, having: str = "") -> str:
     return (
-        f"WITH {O.cells('LI4', FIVE)}, g AS (SELECT target, rnk AS g FROM r WHERE gid = 15), p AS (SELECT gid, {_D4}, COUNT(*)::BIGINT AS members, first(tuple_count) AS tuple_count, round({value}, 9) AS value FROM r JOIN g USING (target) WHERE tuple_count >= 50 GROUP BY gid, {_D4} {having}) "
-        f"SELECT * FROM p ORDER BY {O.order('LI4', 'value DESC, members DESC, tuple_count DESC')} LIMIT 8"
+        f"WITH {O.cells('LI4', FIVE)}, g AS (SELECT target, rnk AS g FROM r WHERE gid = 15), p AS (SELECT gid, {_D4}, COUNT(*)::BIGINT AS members, first(tuple_count) AS tuple_count, {value} AS exact FROM r JOIN g USING (target) WHERE tuple_count >= 50 GROUP BY gid, {_D4} {having}) "
+        f"SELECT gid, {_D4}, members, tuple_count, round(exact, 9) AS value FROM p ORDER BY {O.order('LI4', 'exact DESC, members DESC, tuple_count DESC')} LIMIT 8"
     )
 
 
@@ -421,8 +462,32 @@ def screen_dims(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(r["dim"], r["theta"], round(r["f"], 6), r["keep"]) for r in report], "dim string, theta long, f double, keep boolean")
 
 
-#: Critical values at a level of 0.05 for the dimensions' degrees of freedom fall with the sample; the decision needs only bounds that hold at every size here.
-register("screen_dims", screen_dims, f"SELECT dim, theta, f, CASE dim WHEN 'role' THEN f >= 3.03 WHEN 'turn' THEN f >= 2.1 ELSE f >= 2.0 END AS keep FROM ({anova_sql('CONV', _CONV)})")
+#: The critical value of F for many rows is the 0.95 quantile of chi-square over its degrees of
+#: freedom, here by the cube-root normal approximation: independent of the engine's own numeric code.
+_DF = "(theta - 1)"
+_CRITICAL = f"pow(1 - 2.0 / (9 * {_DF}) + 1.6448536 * sqrt(2.0 / (9 * {_DF})), 3)"
+register("screen_dims", screen_dims, f"SELECT dim, theta, f, f >= {_CRITICAL} AS keep FROM ({anova_sql('CONV', _CONV)})")
+
+
+def screen_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The dimensions of the order lines, and a price band that cannot fail to matter."""
+    df, spec = facts(spark, sf_dir, "BAND")
+    _, report = S.screen_dimensions(df, spec, auto_unit=False)
+    return spark.createDataFrame([(r["dim"], r["theta"], round(r["f"], 6), r["keep"]) for r in report], "dim string, theta long, f double, keep boolean")
+
+
+_BAND = ["shipdate", "quantity", "discount", "tax", "linenumber", "returnflag", "band"]
+register("screen_lineitem", screen_lineitem, f"SELECT dim, theta, f, f >= {_CRITICAL} AS keep FROM ({anova_sql('BAND', _BAND)})")
+
+
+def screen_objects(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A dimension that is a property of the object is judged on objects' totals."""
+    df, spec = facts(spark, sf_dir, "ORD5")
+    _, report = S.screen_dimensions(df, spec)
+    return spark.createDataFrame([(r["dim"], r["theta"], r["n"], round(r["f"], 6)) for r in report if r["dim"] in ("segment", "nation")], "dim string, theta long, n long, f double")
+
+
+register("screen_objects", screen_objects, f"SELECT * FROM ({anova_sql('ORD5', _ORD, unit='object')}) WHERE dim IN ('segment', 'nation')")
 
 
 def weight_estimate_error(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -434,16 +499,16 @@ def weight_estimate_error(spark: SparkSession, sf_dir: str) -> DataFrame:
     guess = F.lit(float(n))
     for i, c in enumerate(spec.names):
         share = rows.groupBy(c).agg((F.count("*") / F.lit(float(n))).alias(f"p{i}")).withColumnRenamed(c, f"v{i}")
-        out = out.join(F.broadcast(share), F.col(c) == F.col(f"v{i}"), "left")
+        out = out.join(share, F.col(c) == F.col(f"v{i}"), "left")
         guess = guess * F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, F.col(f"p{i}")).otherwise(F.lit(1.0))
     return out.select(L.gid_column("mask", spec.d).alias("gid"), *spec.names, "tuple_count", F.round(guess, 6).alias("estimate"))
 
 
-register("weight_estimate_error", weight_estimate_error, f"WITH {O.cells('LI4', [TARGET])}, n AS (SELECT COUNT(*)::DOUBLE AS n FROM f), " + ", ".join(f"p{i} AS (SELECT d{i} AS v, COUNT(*) / (SELECT n FROM n) AS p FROM f GROUP BY d{i})" for i in range(4)) + f" SELECT gid, {_D4}, tuple_count, round((SELECT n FROM n)" + "".join(f" * CASE WHEN gid & {1 << 3 - i} = 0 THEN p{i}.p ELSE 1.0::DOUBLE END" for i in range(4)) + ", 6) AS estimate FROM r " + " ".join(f"LEFT JOIN p{i} ON r.d{i} = p{i}.v" for i in range(4)))
+register("weight_estimate_error", weight_estimate_error, f"WITH {O.cells('LI4', [TARGET])}, n AS (SELECT COUNT(*)::DOUBLE AS n FROM f), {_SHARES} SELECT gid, {_D4}, tuple_count, round({_GUESS}, 6) AS estimate FROM r {_GUESSED}")
 
 # --- workloads ---------------------------------------------------------------
 
-for _c in CUSTOMERS[:3]:
+for _c in CUSTOMERS:
     both(f"case_orders_{_c}", "ORD5", _c, 3, P1)
 both("case_events_p1", "EV6", TARGET, 3, P1)
 both("case_events_p2", "EV6", TARGET, 3, P2)
@@ -455,3 +520,67 @@ both("lineitem_partkey", "LI6P", TARGET, 10, P1, "prune_cells_objects", order="b
 both("lineitem_low_card", "LILOW", TARGET, 10, P1, "prune_cells_objects", order="best_first")
 both("lineitem_high_card", "LIHIGH", TARGET, 10, P1, "prune_cells_objects", order="best_first")
 both("lineitem_d8", "LI8", TARGET, 10, P3, "prune_cells_objects")
+#: With the index, and exhaustively beside the pruned ones.
+for _key, _spec in (("partkey", "LI6P"), ("low_card", "LILOW"), ("high_card", "LIHIGH")):
+    both(f"lineitem_{_key}_scan_all", _spec, TARGET, 10, P1)
+    register(f"lineitem_{_key}_indexed", with_index(_spec, TARGET, 10, P1, 96, 100, 8), top_sql(_spec, TARGET, 10, P1))
+#: Fewer and more dimensions; 2^10 cuboids are beyond what one statement can check, tests hold them against the exhaustive search.
+both("lineitem_d2", "LI2", TARGET, 10, P3, "prune_cells_objects")
+both("lineitem_d4", "LI4", TARGET, 10, P3, "prune_cells_objects")
+register("lineitem_d10", top_query("LI10", TARGET, 10, P3, "prune_cells_objects"))
+
+TEN = [7, 19, 33, 48, 60, 77, 91, 104, 120, 139]
+
+
+def experiment(name: str, targets: list, r: int, appeal: Appeal, method: str, k: int = 0, minsig: int = 0, thin: int | None = None, order: str = "dfs") -> Query:
+    """The best cells of every target by one method; the index is built once."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        df, spec = facts(spark, sf_dir, name)
+        if method == "exhaustive":
+            return Q.multi_target(df, spec, targets, r, appeal).withColumn("place", F.col("place").cast("long"))
+        index = I.build_index(df, spec, k, minsig, thin).persist() if method == "indexed" else None
+        rows = []
+        for t in targets:
+            s = Q.Search(df, spec, t, r, appeal, order=order, objects="auto", index=index, minsig=minsig, weight="index" if index is not None else "exact")
+            out = s.run()
+            rows += [(t, place, *x) for place, x in enumerate(out.collect(), 1)]
+        if index is not None:
+            index.unpersist()
+        return spark.createDataFrame(rows, f"target {dict(df.select(spec.obj).dtypes).popitem()[1]}, place long, {Q.answer_schema(spec)}")
+
+    return run
+
+
+#: The time experiments: ten users of the events over R and both measures, five suppliers of the order lines.
+for _m, _appeal, _order in (("p2", P2, "dfs"), ("p1", P1, "best_first")):
+    for _r in (1, 10, 20):
+        for _method in ("exhaustive", "pruned", "indexed"):
+            register(f"exp_events_{_m}_r{_r}_{_method}", experiment("EV6", TEN, _r, _appeal, _method, 10, 100, 10, _order), O.many_topk("EV6", TEN, _r, _appeal.sql, "count", _appeal.zero_is_out))
+for _r in (1, 30):
+    for _method in ("exhaustive", "pruned", "indexed"):
+        register(f"exp_lineitem_p1_r{_r}_{_method}", experiment("LI6", FIVE, _r, P1, _method, 96, 100, 8, "best_first"), O.many_topk("LI6", FIVE, _r, P1.sql))
+
+
+def exp_index_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    df, spec = facts(spark, sf_dir, "LI6")
+    return I.index_sizes(df, spec, 96, 100, (2, 4, 8, 16, 32))
+
+
+def exp_index_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Indexes of five sizes give one answer."""
+    df, spec = facts(spark, sf_dir, "LI6")
+    rows = []
+    for thin in (2, 4, 8, 16, 32):
+        index = I.build_index(df, spec, 96, 100, thin).persist()
+        rows += [(thin, *x) for x in Q.indexed(df, spec, TARGET, 10, P2, index, 100).collect()]
+        index.unpersist()
+    return spark.createDataFrame(rows, f"thin long, {Q.answer_schema(spec)}")
+
+
+_D6 = ", ".join(O.names("LI6"))
+_KEPT = "SUM(least(o, 96) // (96 // t) + CASE WHEN least(o, 96) % (96 // t) <> 0 THEN 1 ELSE 0 END)"
+register("exp_index_sizes", exp_index_sizes, f"""WITH {O.cube('LI6')}, w AS (SELECT gid, {_D6}, COUNT(*) AS o FROM a GROUP BY gid, {_D6} HAVING SUM(c) >= 100), k(t) AS (VALUES (2), (4), (8), (16), (32))
+SELECT 'iceberg' AS structure, COUNT(*) AS cells, SUM(o)::BIGINT AS entries, (8 * SUM(o))::BIGINT AS bytes FROM w
+UNION ALL SELECT 'thin_' || t, COUNT(*), {_KEPT}::BIGINT, (8 * {_KEPT})::BIGINT FROM w, k GROUP BY t""")
+register("exp_index_answers", exp_index_answers, f"SELECT * FROM (VALUES (2::BIGINT), (4), (8), (16), (32)) k(thin), ({top_sql('LI6', TARGET, 10, P2)})")

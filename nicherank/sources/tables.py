@@ -5,6 +5,7 @@ column pruning reach the scans."""
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -91,6 +92,19 @@ def table(name: str) -> Callable[[SparkSession, str], DataFrame]:
     return lambda spark, sf_dir: load(spark, sf_dir, name)
 
 
+def control_dims(keys: tuple[str, ...], values: int = 100, month: str | None = None) -> tuple[tuple[str, str], ...]:
+    """Dimensions that can have nothing to do with a score, as controls of the
+    screening: one of ``values`` arbitrary values for each row, by arithmetic on
+    its keys, and a month."""
+    factors = (7919, 104729, 1299709, 15485863)
+    mixed = " + ".join(f"{k} * {f}" for k, f in zip(keys, factors))
+    return (("control", f"({mixed}) % {values}"), *((("month", month),) if month else ()))
+
+
+def with_control_dims(spec: CubeSpec, keys: tuple[str, ...], values: int = 100, month: str | None = None) -> CubeSpec:
+    return replace(spec, dims=(*spec.dims, *control_dims(keys, values, month)))
+
+
 _PRICE = cents("l_extendedprice")
 _LI4 = (("returnflag", "l_returnflag"), ("linenumber", "l_linenumber"), ("tax", hundredths("l_tax")), ("discount", hundredths("l_discount")))
 _LI6 = (
@@ -112,9 +126,14 @@ SPECS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], CubeSpec]] = {
     "ORD5": (orders_star, CubeSpec((("year", "year(o_orderdate)"), ("status", "o_orderstatus"), ("priority", "o_orderpriority"), ("segment", "c_mktsegment"), ("nation", "n_name")), "o_custkey", cents("o_totalprice"))),
     "EV6": (table("events"), CubeSpec((("type", "event_type"), ("day", "cast(ts as date)"), ("low", f"{_K} < 10"), ("high", f"{_K} >= 90"), ("third", f"{_K} % 3 = 0"), ("seventh", f"{_K} % 7 = 0")), "user_id", None, "count")),
     "DOC6": (table("documents"), CubeSpec((("lang", "lang"), ("band", "cast(floor(n_chars / 1000) as int)"), *((w, f"array_contains(split(lower(text), ' '), '{w}')") for w in ("that", "with", "this", "from"))), "source", None, "count")),
+    "SKEW": (lineitem, CubeSpec(_LI4, "100000 div (1 + (l_orderkey * 7919 + l_linenumber * 104729) % 100000)", None, "count")),
+    "NET4": (lineitem, CubeSpec(_LI4, "l_suppkey", "cast(round(l_extendedprice * 100) as bigint) - 3000000")),
+    "GAPS": (lineitem, CubeSpec(_LI4, "l_suppkey", "case when l_linenumber % 3 = 0 or l_suppkey % 4 = 0 and l_tax > 0.02 then null else cast(round(l_extendedprice * 100) as bigint) end")),
+    "LI2": (lineitem, CubeSpec(_LI6[:2], "l_suppkey", _PRICE)),
+    "BAND": (lineitem, CubeSpec((*_LI6, ("band", "cast(floor(l_extendedprice / 20000) as int)")), "l_suppkey", _PRICE)),
     "PG3": (table("pages"), CubeSpec((("scheme", "regexp_extract(url, '^([a-z]+)://', 1)"), ("band", "cast(floor(length(html) / 2000) as int)"), ("lang", "regexp_extract(html, '<html lang=\"([a-z]+)\"', 1)")), "regexp_extract(url, '^[a-z]+://([^/?#]*)', 1)", None, "count")),
     "CONST": (lineitem_supplier, CubeSpec(_LI4, "l_suppkey", "cast(round((s_acctbal + 1000) * 100) as bigint)", "const")),
-    "CONV": (table("conversations"), CubeSpec((("role", "role"), ("turn", "turn"), ("control", "(conv_id * 7919 + turn * 104729) % 100"), ("month", "conv_id % 12")), "conv_id", "length(text)")),
+    "CONV": (table("conversations"), CubeSpec((("role", "role"), ("turn", "turn"), *control_dims(("conv_id", "turn"), 100, "conv_id % 12")), "conv_id", "length(text)")),
 }
 
 
