@@ -12,10 +12,12 @@ Candidates are not all paired: in each bucket the members are first held
 against the smallest one, by exact intersections of full sets, and verified
 links are contracted by union-find. Only members of one bucket that are still in
 different components are compared after that, again on full sets, inside their
-bucket and in chunks of bounded rows and shingles: first each chunk with itself,
-which settles every bucket of one chunk; then, after another contraction,
-chunks of larger buckets with each other, but for chunks of one component. A
-pair that shares several buckets is compared in the first of them. Every pair of
+bucket and in chunks of bounded rows and shingles, with a contraction after each
+round: first every document in one of its buckets only, which connects most
+that belong together while a set travels once; then each chunk of every bucket
+with itself, which settles buckets of one chunk; then chunks of larger buckets
+with each other, but for chunks of one component. In the last two rounds a pair
+that shares several buckets is compared in the first of them. Every pair of
 one bucket is therefore either verified, or refuted, or already connected.
 
 With 24 bands of 3 slots two documents at similarity 0.75 share no band with
@@ -168,6 +170,8 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
 #: Documents of one chunk of a bucket, and shingles of one, about. One task holds two chunks.
 CHUNK, CHUNK_SHINGLES = 512, 1 << 20
+#: Ids that are sent to every task to pick their texts, at most (8 bytes each).
+PICKED = 1_000_000
 
 
 def with_sets(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -177,13 +181,13 @@ def with_sets(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield record(schema, rep=part.column("key"), bands=list(band_hashes(superminhash(sets))), shingles=[s.view(np.int64) for s in sets])
 
 
-def link_block(rows: pa.Table) -> pa.Table:
+def link_block(rows: pa.Table, first_only: bool) -> pa.Table:
     """Verified links that connect components within one block of a bucket.
 
     Rows of the lower chunk are held against those of the higher one (or the
     rows after them in the same chunk) that are in another component by now and
-    share no bucket of an earlier band; intersections are counted for all of
-    them at once.
+    (``first_only``) share no bucket of an earlier band; intersections are
+    counted for all of them at once.
     """
     bucket, lo, hi = (rows.column(c)[0].as_py() for c in ("bucket", "lo", "hi"))
     chunk = rows.column("chunk").to_numpy()
@@ -202,7 +206,8 @@ def link_block(rows: pa.Table) -> pa.Table:
     for x in range(split if lo != hi else n):
         first = x + 1 if lo == hi else split
         y = first + np.flatnonzero((comp[first:] != comp[x]) & (100 * np.minimum(sizes[first:], sizes[x]) >= PERCENT * np.maximum(sizes[first:], sizes[x])))
-        y = y[bands[x][(bands[y] == bands[x]).argmax(1)] == bucket]
+        if first_only:
+            y = y[bands[x][(bands[y] == bands[x]).argmax(1)] == bucket]
         if not len(y):
             continue
         own = word[ends[x] - sizes[x] : ends[x]]
@@ -217,11 +222,11 @@ def link_block(rows: pa.Table) -> pa.Table:
     return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
 
 
-def mixed_members(shared: DataFrame, roots: DataFrame) -> DataFrame:
-    """``bucket, rep, n, comp`` of the members (but the pivots, which were held
-    against all) of buckets that hold several components, with the number of
-    ``chunks`` that their bucket needs."""
-    placed = shared.where(F.col("rep") != F.col("pivot")).join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", "n", F.coalesce("root", "rep").alias("comp"))
+def mixed_members(members: DataFrame, roots: DataFrame) -> DataFrame:
+    """``bucket, rep, n, comp`` of the ``members`` (``bucket, rep, n``) of buckets
+    that hold several components, with the number of ``chunks`` that their
+    bucket needs."""
+    placed = members.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "rep", "n", F.coalesce("root", "rep").alias("comp"))
     tag = F.col("bucket").bitwiseXOR(F.lit(1)).alias("tag")
     chunks = F.ceil(F.greatest(F.count("*") / CHUNK, F.sum("n") / CHUNK_SHINGLES)).alias("chunks")
     mixed = placed.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), chunks).where(F.col("lo") != F.col("hi"))
@@ -229,28 +234,37 @@ def mixed_members(shared: DataFrame, roots: DataFrame) -> DataFrame:
     return placed.select("*", tag).join(mixed.select("bucket", "chunks", tag), ["bucket", "tag"]).drop("tag")
 
 
-def linked(blocks: DataFrame, texts: DataFrame) -> DataFrame:
-    """Links found in blocks ``bucket, lo, hi, chunk, rep, comp``. A set is
-    computed once for each document and copied to the document's blocks."""
-    sets = texts.join(blocks.select(F.col("rep").alias("key")).distinct(), "key").select("key", "text").mapInArrow(with_sets, "rep long, bands array<long>, shingles array<long>")
-    return blocks.join(sets, "rep").groupBy("bucket", "lo", "hi").applyInArrow(link_block, "a long, b long")
+def linked(blocks: DataFrame, sets: DataFrame, first_only: bool) -> DataFrame:
+    """Links found in blocks ``bucket, lo, hi, chunk, rep, comp``."""
+    return blocks.join(sets, "rep").groupBy("bucket", "lo", "hi").applyInArrow(lambda rows: link_block(rows, first_only), "a long, b long")
 
 
 def settle(shared: DataFrame, links: DataFrame, texts: DataFrame) -> DataFrame:
     """``(node, root)`` after all members of one bucket are compared that the
-    stars left in different components."""
+    stars left in different components (the pivots were held against all)."""
     roots = connected_components(links)
-    open_ = checkpoint(mixed_members(shared, roots))
+    open_ = checkpoint(mixed_members(shared.where(F.col("rep") != F.col("pivot")).select("bucket", "rep", "n"), roots))
+    picked = open_.select(F.col("rep").alias("key")).distinct()
+    if not (count := picked.count()):
+        return roots
+    sets = texts.join(F.broadcast(picked) if count <= PICKED else picked, "key").select("key", "text").mapInArrow(with_sets, "rep long, bands array<long>, shingles array<long>")
+    sets = checkpoint(sets)
+
+    def within(members: DataFrame) -> DataFrame:
+        chunk = F.pmod(F.xxhash64("rep"), F.col("chunks")).alias("chunk")
+        return members.select("bucket", "rep", "comp", chunk).select("*", F.col("chunk").alias("lo"), F.col("chunk").alias("hi"))
+
+    one = open_.groupBy("rep", "comp").agg(F.min(F.struct("bucket", "chunks")).alias("at")).select("rep", "comp", "at.bucket", "at.chunks")
+    links = checkpoint(links.unionByName(linked(within(one), sets, False)))
+    roots = connected_components(links)
+    open_ = checkpoint(mixed_members(open_.select("bucket", "rep", "n"), roots))
     if not open_.limit(1).count():
         return roots
-    chunk = F.pmod(F.xxhash64("rep"), F.col("chunks")).alias("chunk")
-    within = open_.select("bucket", "rep", "comp", chunk).select("*", F.col("chunk").alias("lo"), F.col("chunk").alias("hi"))
-    links = checkpoint(links.unionByName(linked(within, texts)))
+    links = checkpoint(links.unionByName(linked(within(open_), sets, True)))
     roots = connected_components(links)
     if not open_.where("chunks > 1").limit(1).count():
         return roots
-    large = open_.where("chunks > 1").select("bucket").distinct()
-    open_ = checkpoint(mixed_members(shared.join(large, "bucket", "left_semi"), roots))
+    open_ = checkpoint(mixed_members(open_.where("chunks > 1").select("bucket", "rep", "n"), roots))
     if not open_.limit(1).count():
         return roots
     # small components share chunks; one that is larger than a chunk has chunks of its own, which need not meet
@@ -264,7 +278,7 @@ def settle(shared: DataFrame, links: DataFrame, texts: DataFrame) -> DataFrame:
     others = dealt.groupBy("bucket", F.col("chunk").alias("other")).agg(F.first("owner").alias("other_owner")).select("*", tag)
     pairs = dealt.select("*", tag).join(others, ["bucket", "tag"]).where(F.col("owner").isNull() | F.col("other_owner").isNull() | (F.col("owner") != F.col("other_owner")))
     blocks = pairs.select("bucket", "rep", "comp", "chunk", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"))
-    return connected_components(links.unionByName(linked(blocks, texts)))
+    return connected_components(links.unionByName(linked(blocks, sets, True)))
 
 
 def group_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
