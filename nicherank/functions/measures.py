@@ -5,11 +5,13 @@ and a SQL form for oracles; all compute the same double."""
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Arguments of a measure, as Columns or numbers: rank, tuple count, object count, stars, rows in all.
 Measure = Callable[[object, object, object, object, object], object]
@@ -102,6 +104,15 @@ def product(name: str, f: tuple[Callable, Callable, str], g: tuple[Callable, Cal
     )
 
 
+def arrow(appeal: Appeal) -> Appeal:
+    """The measure with its Python form run on Arrow batches, for users' own
+    functions that have no Column form. Slower than a Column."""
+    def run(r: pd.Series, t: pd.Series, o: pd.Series, level: pd.Series, n: pd.Series) -> pd.Series:
+        return pd.Series([appeal.python(*x) for x in zip(r, t, o, level, n)], dtype="float64")
+
+    return replace(appeal, column=lambda *columns: F.pandas_udf(run, T.DoubleType())(*columns))
+
+
 def with_top_pct(df, rank: str = "rnk", objects: str = "obj_count"):
     """The share of the cell's objects that rank no worse, in hundredths."""
     return df.withColumn("top_pct", F.round(F.lit(100.0) * F.col(rank) / F.col(objects), 9))

@@ -42,7 +42,7 @@ def heavy_cells(base: DataFrame, spec: CubeSpec, minsig: int) -> DataFrame:
     return out
 
 
-def heavy_keys(base: DataFrame, codes: Codes, minsig: int) -> tuple[DataFrame, int, list[int]]:
+def heavy_keys(base: DataFrame, codes: Codes, minsig: int, held: list[DataFrame]) -> tuple[DataFrame, int, list[int]]:
     """Keys of all cells of at least ``minsig`` rows, their number and cuboids,
     level by level on coded rows: a cell is counted only if the cell without its
     last dimension is heavy."""
@@ -60,6 +60,7 @@ def heavy_keys(base: DataFrame, codes: Codes, minsig: int) -> tuple[DataFrame, i
         rows = base.select(F.explode(pairs).alias("p"), "c").select("p.key", "p.up", "c")
         rows = rows.join(sized(level.withColumnRenamed("key", "up"), n), "up", "left_semi")
         level = rows.groupBy("key").agg(F.sum("c").alias("t")).where(F.col("t") >= minsig).select("key").persist()
+        held.append(level)
         found = level.groupBy(codes.mask_of("key").alias("mask")).count().collect()
         n, wanted = sum(r["count"] for r in found), sorted(r["mask"] for r in found)
         cuboids += wanted
@@ -67,16 +68,19 @@ def heavy_keys(base: DataFrame, codes: Codes, minsig: int) -> tuple[DataFrame, i
     return out, every, cuboids
 
 
-def iceberg_keys(df: DataFrame, spec: CubeSpec, minsig: int) -> tuple[Codes, DataFrame] | None:
+def iceberg_keys(df: DataFrame, spec: CubeSpec, minsig: int, held: list[DataFrame] | None = None) -> tuple[Codes, DataFrame] | None:
     """Codes, and ``key, obj, m, c`` of every object in every heavy cell;
-    ``None`` if the values do not fit one key."""
+    ``None`` if the values do not fit one key. Frames that stay in memory for it
+    are added to ``held``."""
+    held = [] if held is None else held
     rows = normalize(spread(df), spec)
     codes = codes_of_all(rows, spec)
     if codes is None:
         return None
     s = F.min("s") if spec.agg == "min" else F.max("s") if spec.agg in ("max", "const") else F.sum("s")
     base = codes.encode(counted(rows)).groupBy("packed", "obj").agg(s.alias("s"), F.sum("c").alias("c")).persist()
-    keys, n, cuboids = heavy_keys(base, codes, minsig)
+    held.append(base)
+    keys, n, cuboids = heavy_keys(base, codes, minsig, held)
     expanded = codes.expand(base, cuboids).join(sized(keys, n), "key", "left_semi")
     return codes, expanded.groupBy("key", "obj").agg(strength_of(spec).alias("m"), F.sum("c").alias("c"))
 
@@ -122,11 +126,19 @@ def strip_cells(m: DataFrame, spec: CubeSpec, k: int, thin: int | None = None, b
 
 
 def build_index(df: DataFrame, spec: CubeSpec, k: int, minsig: int, thin: int | None = None) -> DataFrame:
-    """``mask, d.., tuple_count, obj_count, strip`` of the heavy cells."""
-    if (coded := iceberg_keys(df, spec, minsig)) is not None:
+    """``mask, d.., tuple_count, obj_count, strip`` of the heavy cells, kept in
+    memory (spilling); what it was made from is released."""
+    held: list[DataFrame] = []
+    if (coded := iceberg_keys(df, spec, minsig, held)) is not None:
         codes, m = coded
-        return codes.decode(strip_cells(m.persist(), spec, k, thin, ["key"]))
-    return strip_cells(iceberg_cube(df, spec, minsig), spec, k, thin)
+        held.append(m.persist())
+        out = codes.decode(strip_cells(held[-1], spec, k, thin, ["key"])).persist()
+    else:
+        out = strip_cells(iceberg_cube(df, spec, minsig), spec, k, thin).persist()
+    out.count()
+    for frame in held:
+        frame.unpersist()
+    return out
 
 
 def save_index(index: DataFrame, path: str) -> None:
@@ -182,4 +194,14 @@ def refresh_strengths(state: DataFrame, new_rows: DataFrame, spec: CubeSpec) ->
     return state.unionByName(fresh).groupBy("mask", *spec.names, "obj").agg(merge("m").alias("m"), F.sum("c").alias("c"))
 
 
-__all__ = ["build_index", "full_cube", "heavy_cells", "iceberg_cube", "index_bounds", "index_sizes", "kept_ranks", "load_index", "ranked_window", "refresh_strengths", "save_index", "strip_cells"]
+def refresh_index(index: DataFrame, state: DataFrame, new_rows: DataFrame, spec: CubeSpec, k: int, minsig: int, thin: int | None = None) -> DataFrame:
+    """The index after more base rows. ``state`` holds the refreshed strengths of
+    all cells; only strips of cells that a new row falls in are built anew."""
+    rows = normalize(new_rows, spec).select(*spec.names).distinct()
+    touched = explode_cells(rows, spec.d, masks(spec.d)).distinct().selectExpr("mask as t_mask", *[f"{c} as t_{c}" for c in spec.names])
+    cond = F.expr(" AND ".join(["mask = t_mask", *(f"{c} <=> t_{c}" for c in spec.names)]))
+    fresh = strip_cells(state.join(touched, cond, "left_semi"), spec, k, thin).where(F.col("tuple_count") >= minsig)
+    return index.join(touched, cond, "left_anti").unionByName(fresh)
+
+
+__all__ = ["build_index", "full_cube", "heavy_cells", "iceberg_cube", "index_bounds", "index_sizes", "kept_ranks", "load_index", "ranked_window", "refresh_index", "refresh_strengths", "save_index", "strip_cells"]

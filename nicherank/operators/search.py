@@ -303,12 +303,21 @@ class Search:
         try:
             if not self.spec.prunable:
                 raise Unsafe("aggregate and relation give no bounds")
+            if self.spec.agg == "sum" and self.spark.conf.get("spark.sql.ansi.enabled") != "true":
+                # without checked arithmetic a sum that leaves 64 bits goes unnoticed
+                n, low, high = profile(normalize(self.df, self.spec), self.spec)
+                if fitted(self.spec, n, low, high) != self.spec:
+                    raise Unsafe("sums may leave 64 bits")
             if self.weights is not None and (low := self.weights.agg(F.min("w")).first()[0]) is not None and low < 0:
                 raise Unsafe("negative factors")
             out = self.from_index() if self.index is not None and self.weight == "index" and self.weights is None else None
             return self.online() if out is None else out
         except Unsafe as why:
             return self.exhaustive(str(why))
+        except Exception as failure:
+            if "ARITHMETIC_OVERFLOW" not in str(failure):
+                raise
+            return self.exhaustive("sums leave 64 bits")
         finally:
             for frame in (self.base, self.whole):
                 if frame is not None:

@@ -141,13 +141,23 @@ for _key, _appeal in (("iceberg", M.iceberg(100)), ("percentile", M.percentile()
     both(f"appeal_{_key}", "LI4", TARGET, 12, _appeal)
 
 
+both("appeal_custom_arrow", "LI4", TARGET, 12, M.arrow(CUSTOM))
+
+
 def appeal_weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
     df, spec = facts(spark, sf_dir, "LI4")
     weights = spark.createDataFrame([(1, f, None, None, None, w) for f, w in (("A", 2.0), ("N", 0.5))], "mask int, d0 string, d1 string, d2 string, d3 string, w double")
     return Q.scan_all(df, spec, TARGET, 12, M.inverse_rank(), weights)
 
 
-register("appeal_weighted", appeal_weighted, O.topk("LI4", TARGET, 12, "1.0::DOUBLE / rnk * CASE WHEN gid = 7 AND d0 = 'A' THEN 2.0 WHEN gid = 7 AND d0 = 'N' THEN 0.5 ELSE 1.0 END"))
+def appeal_weighted_pruned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    df, spec = facts(spark, sf_dir, "LI4")
+    weights = spark.createDataFrame([(1, f, None, None, None, w) for f, w in (("A", 2.0), ("N", 0.5))], "mask int, d0 string, d1 string, d2 string, d3 string, w double")
+    return Q.prune_cells_objects(df, spec, TARGET, 12, M.inverse_rank(), weights=weights)
+
+
+for _query in (appeal_weighted, appeal_weighted_pruned):
+    register(_query.__name__, _query, O.topk("LI4", TARGET, 12, "1.0::DOUBLE / rnk * CASE WHEN gid = 7 AND d0 = 'A' THEN 2.0 WHEN gid = 7 AND d0 = 'N' THEN 0.5 ELSE 1.0 END"))
 
 
 def global_rank(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,7 +3,7 @@ aggregates, windows, set operations, time windows, and work counters."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from nicherank import oracles as O
@@ -95,7 +95,32 @@ def join_merge(spark: SparkSession, sf_dir: str) -> DataFrame:
     return li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority", "l_returnflag").agg(F.count("*").alias("n"))
 
 
-register("join_merge", join_merge, "SELECT o_orderpriority, l_returnflag, COUNT(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2")
+_JOINED = "SELECT o_orderpriority, l_returnflag, COUNT(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2"
+register("join_merge", join_merge, _JOINED)
+
+
+def join_shuffle_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    li, o = load(spark, sf_dir, "lineitem"), load(spark, sf_dir, "orders").hint("shuffle_hash")
+    return li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority", "l_returnflag").agg(F.count("*").alias("n"))
+
+
+register("join_shuffle_hash", join_shuffle_hash, _JOINED)
+
+
+def observed_work(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cells and objects aggregated by an exhaustive search, observed while its
+    result is written: no job of their own."""
+    df, spec = facts(spark, sf_dir, "LI4")
+    held: list[DataFrame] = []
+    watch = Observation("work")
+    ranked = Q.ranked_footprint(df, spec, [TARGET], held=held)
+    ranked.observe(watch, F.count("*").alias("cells"), F.sum("obj_count").alias("objects")).write.format("noop").mode("overwrite").save()
+    for frame in held:
+        frame.unpersist()
+    return spark.createDataFrame([(watch.get["cells"], watch.get["objects"])], "cells long, objects long")
+
+
+register("observed_work", observed_work, f"WITH {O.cells('LI4', [TARGET])} SELECT COUNT(*) AS cells, SUM(obj_count)::BIGINT AS objects FROM r")
 
 
 def _apex(spark, sf_dir):
@@ -108,7 +133,7 @@ def semi_footprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows of other objects that fall in the target's finest cells."""
     rows, spec, _ = _apex(spark, sf_dir)
     own = rows.where(F.col("obj") == TARGET).select(*[F.col(c).alias(f"x{c}") for c in spec.names]).distinct()
-    cond = Q._all([F.col(c).eqNullSafe(F.col(f"x{c}")) for c in spec.names])
+    cond = F.expr(" AND ".join(f"{c} <=> x{c}" for c in spec.names))
     return rows.join(own, cond, "left_semi").groupBy("obj").agg(F.count("*").alias("n"))
 
 

@@ -224,3 +224,109 @@ def test_entry(spark):
     out = entry.entry(spark)
     assert out.count() == 10 and out.columns[0] == "gid"
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def odd_rows(seed, low=-20, nulls=True, n=250):
+    rng = random.Random(seed)
+    return [(rng.choice([None, "p", "q"]), rng.choice("xyz"), rng.choice([None, "k", "l"]), rng.randrange(8), None if nulls and rng.random() < 0.15 else rng.randrange(low, 20)) for _ in range(n)]
+
+
+@pytest.mark.parametrize("low", [-20, 0])
+def test_negative_and_null_scores(spark, low):
+    data = odd_rows(41, low)
+    df = spark.createDataFrame(data, SCHEMA)
+    facts_ = [r for r in data if r[4] is not None]
+    for appeal in (M.rank_minus_penalty(), M.iceberg(15)):
+        want = expected(facts_, 3, 6, appeal)
+        for kw in ({}, {"order": "best_first"}, {"wave_width": 2}):
+            s = search.Search(df, SPEC, 3, 6, appeal, **kw)
+            assert answer(s.run()) == want, kw
+            assert any("negative" in x for x in s.counters.notes) == (low < 0)
+
+
+def test_sums_beyond_64_bits(spark):
+    data = [("p", "x", "k", o, (1 << 61) + o) for o in range(4) for _ in range(6)]
+    df = spark.createDataFrame(data, SCHEMA)
+    for out in (search.scan_all(df, SPEC, 1, 3, M.inverse_rank()), search.prune_cells_objects(df, SPEC, 1, 3, M.inverse_rank())):
+        assert [r[4] for r in answer(out)] == [3, 3, 3]
+
+
+def test_factors_hold_in_every_path(spark, monkeypatch):
+    data = rows(11)
+    df = spark.createDataFrame(data, SCHEMA)
+    w = spark.createDataFrame([(2, None, v, None, f) for v, f in (("x", 40.0), ("y", 30.0))], "mask int, d0 string, d1 string, d2 string, w double")
+    want = answer(search.scan_all(df, SPEC, 4, 6, M.inverse_rank(), w))
+    assert want != answer(search.scan_all(df, SPEC, 4, 6, M.inverse_rank()))
+    index = I.build_index(df, SPEC, 4, 5)
+    for kw in ({}, {"order": "best_first"}, {"index": index, "minsig": 5, "weight": "index"}):
+        assert answer(search.Search(df, SPEC, 4, 6, M.inverse_rank(), weights=w, **kw).run()) == want, kw
+    below = w.withColumn("w", -F.col("w"))
+    assert answer(search.Search(df, SPEC, 4, 6, M.inverse_rank(), weights=below).run()) == answer(search.scan_all(df, SPEC, 4, 6, M.inverse_rank(), below))
+    monkeypatch.setattr(search, "DRIVER_CELLS", 1)
+    assert answer(search.Search(df, SPEC, 4, 6, M.inverse_rank(), weights=w).run()) == want
+
+
+def test_index_bounds_beyond_the_drivers_cap(spark, monkeypatch):
+    data = rows(12)
+    df = spark.createDataFrame(data, SCHEMA)
+    index = I.build_index(df, SPEC, 4, 5)
+    for appeal in (M.inverse_rank(), M.iceberg(20), M.rank_minus_penalty()):
+        want = expected(data, 4, 2, appeal)
+        s = search.Search(df, SPEC, 4, 2, appeal, index=index, minsig=5, weight="index")
+        assert answer(s.run()) == want
+        monkeypatch.setattr(search, "DRIVER_CELLS", s.counters.cells_in_footprint - 1)
+        assert answer(search.Search(df, SPEC, 4, 2, appeal, index=index, minsig=5, weight="index").run()) == want
+        monkeypatch.undo()
+
+
+def test_long_tail_drops_most_objects_at_the_first_step(spark):
+    df, spec = tables.facts(spark, "/root/testdata/sf0.01", "SKEW")
+    objects = df.select(F.expr(spec.obj)).distinct().count()
+    p3 = M.iceberg(1000)
+    s = search.Search(df, spec, 10, 10, p3)
+    assert answer(s.run()) == answer(search.scan_all(df, spec, 10, 10, p3))
+    assert s.counters.objects_dropped > objects / 2
+    plain = search.Search(df, spec, 10, 10, p3, objects=False)
+    plain.run()
+    assert s.counters.objects_aggregated < 0.8 * plain.counters.objects_aggregated
+
+
+def test_order_uses_the_exact_appeal(spark):
+    fine = M.Appeal("fine", lambda r, t, o, level, n: F.lit(1e-12) * t / r, lambda r, t, o, level, n: 1e-12 * t / r, "")
+    df = spark.createDataFrame(rows(13), SCHEMA)
+    got = answer(search.scan_all(df, SPEC, 4, 8, fine))
+    assert got == answer(search.prune_cells_objects(df, SPEC, 4, 8, fine))
+    exact = [r[6] / r[4] for r in got]
+    assert exact == sorted(exact, reverse=True) and len({r[7] for r in got}) == 1
+
+
+def test_index_refresh_rebuilds_touched_strips(spark):
+    old, new = rows(21, 200), rows(22, 12)
+    a, b = spark.createDataFrame(old, SCHEMA), spark.createDataFrame(new, SCHEMA)
+    base = I.full_cube(a, SPEC)
+    state = I.refresh_strengths(base, b, SPEC)
+    got = I.refresh_index(I.build_index(a, SPEC, 5, 10, 3), state, b, SPEC, 5, 10, 3)
+    want = I.build_index(a.unionByName(b), SPEC, 5, 10, 3)
+    as_set = lambda x: {(r.mask, r.d0, r.d1, r.d2, r.tuple_count, r.obj_count, tuple((e.r, e.v) for e in r.strip)) for r in x.collect()}
+    assert as_set(got) == as_set(want)
+
+
+def test_strips_against_a_grouped_python_aggregate(spark):
+    import pandas as pd
+
+    df = spark.createDataFrame(rows(23), SCHEMA)
+    cube = I.full_cube(df, SPEC)
+
+    @F.pandas_udf("array<long>")
+    def top(m: pd.Series) -> list:
+        return sorted(m.tolist(), reverse=True)[:4]
+
+    want = {tuple(r)[:4]: list(r[4]) for r in cube.groupBy("mask", *SPEC.names).agg(top("m")).collect()}
+    got = {(r.mask, r.d0, r.d1, r.d2): [e.v for e in r.strip] for r in I.strip_cells(cube, SPEC, 4).collect()}
+    assert got == want
+
+
+def test_ten_dimensions(spark):
+    df, spec = tables.facts(spark, "/root/testdata/sf0.001", "LI10")
+    p = M.iceberg(200)
+    assert answer(search.prune_cells_objects(df, spec, 7, 10, p)) == answer(search.scan_all(df, spec, 7, 10, p))
