@@ -211,7 +211,8 @@ def test_multi_index_recall_ties_and_bad_vectors(spark):
     assert hits / (10 * len(want)) >= 0.9
     assert [found[100][k + 1][0] for k in range(10)] == list(range(101, 111))  # ties by id, all at distance 0
     assert all(found[q][k][1] <= found[q][k + 1][1] for q in found for k in range(1, 10))
-    few = multi_index.MultiIndex(df.limit(4)).search(df.where("vec_id = 0"))
+    named = df.limit(4).selectExpr("*", "1 as block", "2 as part", "3 as slice", "4 as cell", "5 as query_id", "6 as rank", "7 as score")
+    few = multi_index.MultiIndex(named).search(named.where("vec_id = 0"))
     assert few.count() == 3
     assert multi_index.MultiIndex(df.limit(0)).search(ask).count() == 0
 
@@ -251,3 +252,29 @@ def test_pipeline_stages(spark, sf, tmp_path):
             assert all(abs(n - gone - m) <= 6 for (n, gone, _, _), m in zip(want, left))
             assert all(r.n_chars == len(r.text) for r in docs_.collect())
     assert sizes[0] > sizes[1] >= sizes[2] >= sizes[3] == sizes[4] > 0 and sizes[5] >= sizes[4]
+
+
+def test_pipeline_stages_on_odd_tables(spark, sf):
+    import corpus_pipeline
+
+    schema = "doc_id long, text string, lang string, source string, n_chars int, key string, body string, row string, __text string"
+    rng = random.Random(31)
+    good = [" ".join("".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 7))) for _ in range(90)) for _ in range(3)]
+    rows = [(1, good[0]), (1, good[0]), (2, good[0]), (None, good[1]), (None, None), (4, None), (5, ""), (6, good[2])]
+    df = spark.createDataFrame([(i, t, None, None, None, "k", "b", "r", "x") for i, t in rows], schema)
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, df, sf)
+        if name == "packing":
+            pieces = out.collect()
+            assert {r.doc_id for r in pieces} == {1, None, 4, 5, 6, 2}
+            assert sum(r.length for r in pieces if r.doc_id == 5) == 1
+        else:
+            assert out.columns == df.columns
+            left = [(r.doc_id, r.text) for r in out.collect()]
+            if name == "quality_rules":
+                assert sorted(left, key=str) == sorted([r for r in rows if r[1]], key=str)
+            if name == "near_duplicates":
+                assert sorted(left, key=str) == sorted([(1, good[0]), (None, good[1]), (None, None), (4, None), (5, ""), (6, good[2])], key=str)
+            if name == "repeated_strings":
+                assert sorted(left, key=str) == sorted([(i, "" if t == good[0] or not t else t) for i, t in rows], key=str)
+        assert stage(spark, df.limit(0), sf).count() == 0
