@@ -267,12 +267,15 @@ def settle(shared: DataFrame, links: DataFrame, texts: DataFrame) -> DataFrame:
     open_ = checkpoint(mixed_members(open_.where("chunks > 1").select("bucket", "rep", "n"), roots))
     if not open_.limit(1).count():
         return roots
-    # small components share chunks; one that is larger than a chunk has chunks of its own, which need not meet
+    # small components share chunks, as many as they fill; one that is larger than a chunk has chunks of its own, which need not meet
     parts = F.ceil(F.greatest(F.count("*") / CHUNK, F.sum("n") / CHUNK_SHINGLES)).alias("parts")
-    own = open_.groupBy("bucket", "comp").agg(parts)
+    own = open_.groupBy("bucket", "comp").agg(parts, F.count("*").alias("docs"), F.sum("n").alias("n"))
+    shared_by = F.ceil(F.greatest(F.sum("docs") / CHUNK, F.sum("n") / CHUNK_SHINGLES)).alias("shared_by")
+    small = own.where("parts = 1").groupBy("bucket").agg(shared_by)
+    own = own.select("bucket", "comp", "parts").join(small, "bucket", "left")
     open_ = open_.join(own, ["bucket", "comp"])
     alone = F.col("parts") > 1
-    label = F.when(alone, F.xxhash64("comp", F.pmod(F.xxhash64("rep"), F.col("parts")))).otherwise(F.xxhash64(F.lit(0), F.pmod(F.xxhash64("comp"), F.col("chunks"))))
+    label = F.when(alone, F.xxhash64("comp", F.pmod(F.xxhash64("rep"), F.col("parts")))).otherwise(F.xxhash64(F.lit(0), F.pmod(F.xxhash64("comp"), F.col("shared_by"))))
     dealt = checkpoint(open_.select("bucket", "rep", "comp", label.alias("chunk"), F.when(alone, F.col("comp")).alias("owner")))
     tag = F.col("bucket").bitwiseXOR(F.lit(1)).alias("tag")
     others = dealt.groupBy("bucket", F.col("chunk").alias("other")).agg(F.first("owner").alias("other_owner")).select("*", tag)
