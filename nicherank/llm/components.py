@@ -4,7 +4,8 @@ Edges are dealt by node; each task contracts its edges with a union-find whose
 roots are the smallest ids, and a join then points every node to the root of
 its root. This goes on until every node has one root that has none itself. The
 work of a round is a few shuffles of two-column rows; nothing is collected, and
-lineage is cut by a reliable checkpoint in each round.
+lineage is cut by a reliable checkpoint in each round. A short list of edges is
+contracted in one task, which needs no rounds.
 """
 
 from __future__ import annotations
@@ -19,6 +20,8 @@ from pyspark.sql import functions as F
 from nicherank.llm.common import checkpoint
 
 DDL = "node long, root long"
+#: Edges that one task contracts alone, at most (16 bytes each); more are dealt and take rounds.
+FEW_EDGES = 1 << 15
 
 
 class UnionFind:
@@ -52,8 +55,11 @@ def _contract(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """``(node, root)`` of every node whose component has a smaller id; edges
-    with a null end and loops are ignored."""
+    with a null end and loops are ignored. The edges are read twice or more:
+    hand in a checkpoint of what is costly."""
     stars = edges.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("node"), F.least(a, b).alias("root"))
+    if stars.count() <= FEW_EDGES:
+        return checkpoint(stars.coalesce(1).mapInArrow(_contract, DDL))
     while True:
         local = stars.repartition("node").mapInArrow(_contract, DDL)
         local = checkpoint(local)

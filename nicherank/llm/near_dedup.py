@@ -281,7 +281,7 @@ def settle(shared: DataFrame, links: DataFrame, texts: DataFrame) -> DataFrame:
     others = dealt.groupBy("bucket", F.col("chunk").alias("other")).agg(F.first("owner").alias("other_owner")).select("*", tag)
     pairs = dealt.select("*", tag).join(others, ["bucket", "tag"]).where(F.col("owner").isNull() | F.col("other_owner").isNull() | (F.col("owner") != F.col("other_owner")))
     blocks = pairs.select("bucket", "rep", "comp", "chunk", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"))
-    return connected_components(links.unionByName(linked(blocks, sets, True)))
+    return connected_components(checkpoint(links.unionByName(linked(blocks, sets, True))))
 
 
 def group_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
