@@ -1,10 +1,10 @@
 """Merging Burrows-Wheeler transforms of shards by interleave refinement.
 
-Strings are read as words of ``STRIDE`` bytes: the suffix at byte ``i`` has the
-word at ``i`` as its first symbol and the suffix at ``i + STRIDE`` as its rest, so
-that ``STRIDE`` interleaved symbol sequences stand for one string and a prefix of
-``depth * STRIDE`` bytes is ``depth`` symbols long. Symbols are exact ranks of
-words.
+Strings are read as words of ``stride`` bytes: the suffix at byte ``i`` has the
+word at ``i`` as its first symbol and the suffix at ``i + stride`` as its rest, so
+that ``stride`` interleaved symbol sequences stand for one string and a prefix of
+``depth * stride`` bytes is ``depth`` symbols long. Symbols are exact ranks of
+words, those of long words being ranks of pairs of ranks of shorter ones.
 
 Every shard has the sorted order of its own suffixes and, in that order, the
 symbol before each suffix: its transform. Shards are merged without comparing a
@@ -13,14 +13,16 @@ One round reads the shards' transforms through the interleave and distributes
 the slots stably by symbol, which makes an interleave that is right for one
 symbol more. Slots whose prefixes begin to differ in a round get their common
 prefix length from it. After ``depth`` rounds, slots with no boundary between
-them share ``depth * STRIDE`` bytes: a repeated interval.
+them share ``depth * stride`` bytes: a repeated interval.
 """
 
 from __future__ import annotations
 
 import numpy as np
 
+#: Bytes of a short word, and how many make the word of a window that they divide.
 STRIDE = 8
+LONG = 5
 
 
 class Shard:
@@ -34,31 +36,50 @@ class Shard:
         self.order, self.before, self.empty = order, before, empty
 
 
-def symbols(data: np.ndarray, ends_at: np.ndarray) -> np.ndarray:
-    """Rank (from 1) of the word at every position that has a whole one, else
-    0. ``ends_at`` is the end of the string of each position."""
-    n = len(data)
-    padded = np.concatenate([data, np.zeros(STRIDE - 1, np.uint8)])
-    words = np.lib.stride_tricks.sliding_window_view(padded, STRIDE).copy().view(np.uint64).reshape(-1)
-    whole = np.arange(STRIDE, n + STRIDE) <= ends_at
-    values, ranks = np.unique(words[whole], return_inverse=True)
+def numbered(words: np.ndarray, at: np.ndarray, n: int) -> np.ndarray:
+    """Ranks (from 1) of the words at some of ``n`` places, and 0 elsewhere."""
+    values, ranks = np.unique(words, return_inverse=True)
     out = np.zeros(n, np.uint16 if len(values) < (1 << 16) - 1 else np.uint32)
-    out[whole] = ranks + 1
+    out[at] = ranks + 1
     return out
 
 
-def build_shard(ranks: np.ndarray, starts_at: np.ndarray, ends_at: np.ndarray, depth: int, offset: int = 0) -> Shard:
+def symbols(data: np.ndarray, ends_at: np.ndarray, words: int = 1) -> np.ndarray:
+    """Rank (from 1) of the ``words`` short words at every position that has them
+    whole, else 0. ``ends_at`` is the end of the string of each position."""
+    n = len(data)
+    left = ends_at - np.arange(n)
+    padded = np.concatenate([data, np.zeros(STRIDE - 1, np.uint8)])
+    short = np.lib.stride_tricks.sliding_window_view(padded, STRIDE).copy().view(np.uint64).reshape(-1)
+    at = np.flatnonzero(left >= STRIDE)
+    power = numbered(short[at], at, n)
+    out, have, size = None, 0, 1
+    while True:
+        if words & size:
+            if out is None:
+                out = power
+            else:
+                at = np.flatnonzero(left >= (have + size) * STRIDE)
+                out = numbered(out[at].astype(np.uint64) << np.uint64(32) | power[at + have * STRIDE], at, n)
+            have += size
+        if have == words:
+            return out
+        at = np.flatnonzero(left >= 2 * size * STRIDE)
+        power = numbered(power[at].astype(np.uint64) << np.uint64(32) | power[at + size * STRIDE], at, n)
+        size *= 2
+
+
+def build_shard(ranks: np.ndarray, starts_at: np.ndarray, ends_at: np.ndarray, depth: int, offset: int = 0, stride: int = STRIDE) -> Shard:
     """Sort one shard's suffixes by ``depth`` symbols, last symbol first, and
     read off its transform."""
-    n = len(ranks)
-    padded = np.concatenate([ranks, np.zeros(STRIDE * depth, ranks.dtype)])
+    padded = np.concatenate([ranks, np.zeros(stride * depth, ranks.dtype)])
     order = np.flatnonzero(ranks)
-    last = order[np.where(order + STRIDE < ends_at[order], padded[order + STRIDE], 0) == 0]
+    last = order[np.where(order + stride < ends_at[order], padded[order + stride], 0) == 0]
     for h in range(depth - 1, -1, -1):
-        place = order + h * STRIDE
+        place = order + h * stride
         key = np.where(place < ends_at[order], padded[place], 0) if h else ranks[order]
         order = order[np.argsort(key, kind="stable")]
-    previous = order - STRIDE
+    previous = order - stride
     before = np.where(previous >= starts_at[order], ranks[np.maximum(previous, 0)], 0)
     return Shard(np.concatenate([np.full(len(last), -1), order + offset]), np.concatenate([ranks[last], before]).astype(ranks.dtype), len(last))
 
@@ -97,19 +118,21 @@ def repeated(texts: list[bytes], starts_of: list[int], weights: list[int], windo
     among all these windows, counted with their texts' weights, twice or more."""
     if window % STRIDE:
         raise ValueError("the window must be a multiple of the stride")
-    depth = window // STRIDE
+    words = LONG if window % (LONG * STRIDE) == 0 else 1
+    stride = words * STRIDE
+    depth = window // stride
     sizes = np.array([len(t) for t in texts])
     ends = np.cumsum(sizes)
     starts = ends - sizes
     data = np.frombuffer(b"".join(texts), np.uint8)
     starts_at, ends_at = np.repeat(starts, sizes), np.repeat(ends, sizes)
-    ranks = symbols(data, ends_at)
+    ranks = symbols(data, ends_at, words)
     cuts = np.searchsorted(ends, np.linspace(0, len(data), min(shards, len(texts)) + 1)[1:-1], side="right")
     bounds = np.unique([0, *cuts, len(texts)]).tolist()
     parts = []
     for a, b in zip(bounds, bounds[1:]):
         lo, hi = int(starts[a]), int(ends[b - 1])
-        parts.append(build_shard(ranks[lo:hi], starts_at[lo:hi] - lo, ends_at[lo:hi] - lo, depth, lo))
+        parts.append(build_shard(ranks[lo:hi], starts_at[lo:hi] - lo, ends_at[lo:hi] - lo, depth, lo, stride))
     order, common = merge(parts, depth)
     weight = np.zeros(len(data) + 1, np.int64)  # the last entry is for empty suffixes
     for s, n, w in zip(starts.tolist(), starts_of, weights):

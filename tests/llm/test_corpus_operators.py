@@ -278,3 +278,20 @@ def test_pipeline_stages_on_odd_tables(spark, sf):
             if name == "repeated_strings":
                 assert sorted(left, key=str) == sorted([(i, "" if t == good[0] or not t else t) for i, t in rows], key=str)
         assert stage(spark, df.limit(0), sf).count() == 0
+
+
+@pytest.mark.parametrize("window,rounds", [(200, 5), (80, 2), (48, 6)])
+def test_long_windows_are_merged_in_few_rounds(monkeypatch, window, rounds):
+    """Symbols of five words where they divide the window, and the windows that a plain count finds."""
+    depths, plain = [], bwt_merge.merge
+    monkeypatch.setattr(bwt_merge, "merge", lambda shards, depth: depths.append(depth) or plain(shards, depth))
+    rng = random.Random(window)
+    core = bytes(rng.choice(b"ab") for _ in range(window + 30))
+    texts = [core + b"x" * 70, b"y" * 13 + core[7:], b"z" * (2 * window), bytes(rng.choice(b"ab") for _ in range(window)), core[: window - 1] + b"q" + core]
+    got = bwt_merge.repeated(texts, [len(t) - window + 1 for t in texts], [1, 1, 1, 2, 1], window)
+    count = {}
+    for t, n in zip(texts, [1, 1, 1, 2, 1]):
+        for i in range(len(t) - window + 1):
+            count[t[i : i + window]] = count.get(t[i : i + window], 0) + n
+    assert [g.tolist() for g in got] == [[count[t[i : i + window]] > 1 for i in range(len(t) - window + 1)] for t in texts]
+    assert depths == [rounds]
